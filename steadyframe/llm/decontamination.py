@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .binfiles import Part, read_range
 from .bytewords import ALNUM, text_slices, words_of
 from .fm_index import FmIndex
-from .shared import shared_root
+from .shared import extended, shared_root
 
 
 @dataclass
@@ -171,8 +171,14 @@ def contamination(
             part.close()
             sent.append((part.uri, 0, len(data)))
     rows = docs.select(*keep, F.col(text).cast("string").alias("__sf_text"))
-    kinds = ", ".join(f"`{c}` {t}" for c, t in rows.dtypes[:-1])
-    return rows.mapInArrow(_matcher(sent, shard_words), f"{kinds}, {SPAN}")
+    return rows.mapInArrow(_matcher(sent, shard_words), extended(rows, 1, SPAN))
+
+
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text: str = "text", **how) -> DataFrame:
+    """``docs`` without the rows that hold any window of the benchmark; all columns are kept."""
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__sf_doc"), F.col(f"`{text}`").alias("__sf_own"))
+    found = contamination(whole, benchmark, text="__sf_own", keep=("__sf_doc",), **how)
+    return found.where("NOT contaminated").select("__sf_doc.*")
 
 
 def cut_spans(text: str, spans: list[tuple[int, int]]) -> str:

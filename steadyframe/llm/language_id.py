@@ -18,6 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .shared import extended
+
 #: A word: a run of letters.
 WORD = re.compile(r"[^\W\d_]+")
 UNDETERMINED = "und"
@@ -165,8 +167,14 @@ def predict(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str,
     """Columns ``keep`` with lang_pred and score of each row's whole text."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
     rows = docs.select(*keep, F.col(text).cast("string").alias("__sf_text"))
-    kinds = ", ".join(f"`{c}` {t}" for c, t in rows.dtypes[:-1])
-    return rows.mapInArrow(_predictor(sent), f"{kinds}, lang_pred string, score double")
+    return rows.mapInArrow(_predictor(sent), extended(rows, 1, "lang_pred string, score double"))
+
+
+def drop_undetermined(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
+    """``docs`` without rows of no determinable language (null, or no letter); all columns are kept."""
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__sf_doc"), F.col(f"`{text}`").alias("__sf_own"))
+    found = predict(whole, model, text="__sf_own", keep=("__sf_doc",))
+    return found.where(F.col("lang_pred") != UNDETERMINED).select("__sf_doc.*")
 
 
 def held_out(doc_id: str = "doc_id"):

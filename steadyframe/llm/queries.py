@@ -6,8 +6,10 @@ from .chat_format import op10_chat_format
 from .decontamination import OP1_SQL, op1_decontamination
 from .exact_dedup import OP2_SQL, op2_exact_dedup
 from .html_extract import op6_html_extract
+from .jaccard_join import op7_jaccard_join
 from .language_id import op8_language_id
 from .packing import op4_packing
+from .quality import op5_quality
 from .token_counts import op3_token_counts
 from .token_output import op9_token_output
 
@@ -16,7 +18,9 @@ QUERIES = {
     "op2_exact_dedup": op2_exact_dedup,
     "op3_token_counts": op3_token_counts,
     "op4_packing": op4_packing,
+    "op5_quality": op5_quality,
     "op6_html_extract": op6_html_extract,
+    "op7_jaccard_join": op7_jaccard_join,
     "op8_language_id": op8_language_id,
     "op9_token_output": op9_token_output,
     "op10_chat_format": op10_chat_format,

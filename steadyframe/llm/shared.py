@@ -7,6 +7,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql.types import StructType
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -37,6 +38,11 @@ def materialise(df: DataFrame, name: str, partition_by: tuple[str, ...] = ()) ->
     return spark.read.schema(df.schema).parquet(path)
 
 
+def extended(df: DataFrame, drop_last: int, ddl: str) -> StructType:
+    """Schema of ``df`` without its last columns and with those of ``ddl``; names may hold anything."""
+    return StructType([*df.schema.fields[: len(df.schema.fields) - drop_last], *StructType.fromDDL(ddl).fields])
+
+
 def tasks_for(spark: SparkSession, rows: int, rows_per_task: int, least: int = 1) -> int:
     """Number of partitions so that each holds about ``rows_per_task`` rows."""
     return max(least, -(-int(rows) // int(rows_per_task)))
