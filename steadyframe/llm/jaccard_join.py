@@ -7,7 +7,8 @@ frequent are put last in the order, which affects cost and not the result. Entri
 task multiplies its part: it sorts its entries by column and, for each column, pairs each
 row with the column's first row; columns of three rows or more are also kept as postings.
 
-Pairs are then verified exactly: the sets of both sides meet in one task, overlaps are accumulated over the
+Pairs that sizes or parity sketches of the sets rule out (bounds that no link fails) are dropped. The others are
+verified exactly: the sets of both sides meet in one task, overlaps are accumulated over the
 shared columns, and a pair is dropped as soon as the sizes rule it out. Linked rows are joined to components. A posting
 whose rows are in one component by then needs no more work; of the others all pairs between
 different components go through the same verification. So no link between components is lost,
@@ -58,8 +59,9 @@ def _profile(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Record
     all_hashes: list[np.ndarray] = []
     docs = 0
 
-    def batch(kind, doc, n, key) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array([kind] * len(n), pa.int32()), doc, pa.array(n, pa.int64()), pa.array(key.view(np.int64))], names=["kind", "doc_id", "n", "key"])
+    def batch(kind, doc, n, key, sketches=None) -> pa.RecordBatch:
+        found = pa.array(sketches, pa.binary()) if sketches else pa.nulls(len(n), pa.binary())
+        return pa.RecordBatch.from_arrays([pa.array([kind] * len(n), pa.int32()), doc, pa.array(n, pa.int64()), pa.array(key.view(np.int64)), found], names=["kind", "doc_id", "n", "key", "sketch"])
 
     def frequent() -> Iterator[pa.RecordBatch]:
         if all_hashes:
@@ -76,8 +78,9 @@ def _profile(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Record
         for lo, hi, raw, offsets in text_slices(b, "__sf_text"):
             h, counts = shingle_sets(raw, offsets, size)
             keys = set_keys(h, counts)
-            yield batch(0, b.column(0).slice(lo, hi - lo), counts, keys)
             begin = np.concatenate([[0], np.cumsum(counts)])
+            sketches = [parity_sketch(h[begin[i] : begin[i + 1]]) for i in range(len(counts))]
+            yield batch(0, b.column(0).slice(lo, hi - lo), counts, keys, sketches)
             fresh = np.zeros(len(keys), dtype=bool)
             for i, k in enumerate(keys.tolist()):
                 if k and k not in seen:
@@ -86,7 +89,6 @@ def _profile(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Record
             all_hashes.append(h[np.repeat(fresh, counts)])
             held += len(all_hashes[-1])
             docs += int(fresh.sum())
-            del begin
             if held > 6_000_000:
                 yield from frequent()
                 all_hashes, held, docs, seen = [], 0, 0, set()
@@ -234,6 +236,42 @@ def _sets(bitmap, size: int, bits: int):
     return emit
 
 
+def parity_sketch(h: np.ndarray) -> bytes:
+    """A bit per slot, the parity of the hashes that fall there; at least two slots per hash."""
+    if not len(h):
+        return b""
+    slots = max(64, 1 << (2 * len(h) - 1).bit_length())
+    return np.packbits((np.bincount(((h >> U64(7)) & U64(slots - 1)).astype(np.int64), minlength=slots) & 1).astype(bool), bitorder="little").tobytes()
+
+
+def least_difference(a: bytes, b: bytes) -> int:
+    """A lower bound of the symmetric difference of two sets: slots of unequal parity. The longer sketch is folded."""
+    x, y = np.frombuffer(a, dtype=np.uint8), np.frombuffer(b, dtype=np.uint8)
+    if len(x) < len(y):
+        x, y = y, x
+    if len(x) > len(y):
+        x = np.bitwise_xor.reduce(x.reshape(-1, len(y)), axis=0)
+    return int(np.bitwise_count(x ^ y).sum())
+
+
+def least_overlap(n: int, m: int, t_num: int, t_den: int) -> int:
+    """What two sets of n and m must share to be linked."""
+    return -(-t_num * (n + m) // (t_num + t_den))
+
+
+def _sieve(t_num: int, t_den: int):
+    """Pairs whose sizes and parity sketches allow a link."""
+
+    def sieve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            a, b, n, m = (batch.column(i).to_pylist() for i in range(4))
+            x, y = batch.column(4), batch.column(5)
+            ok = [i for i in range(batch.num_rows) if least_difference(x[i].as_py(), y[i].as_py()) <= n[i] + m[i] - 2 * least_overlap(n[i], m[i], t_num, t_den)]
+            yield batch.select(["a", "b"]).take(pa.array(ok, pa.int64()))
+
+    return sieve
+
+
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
     """Size of the intersection of two sorted sets."""
     at = np.searchsorted(a, b)
@@ -285,8 +323,18 @@ class JaccardJoin:
     def _scan(self, function, schema: str) -> DataFrame:
         return self.rows.mapInArrow(function, schema)
 
-    def _verify(self, pairs: DataFrame) -> DataFrame:
+    def _possible(self, pairs: DataFrame, docs: DataFrame) -> DataFrame:
+        """The pairs that sketches allow: bounds on sizes and parities, which no link fails."""
+        keys = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
+        found = docs.join(keys, "key", "left_semi").groupBy("key").agg(F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"))
+        found = materialise(found, "sketches")
+        x, y = (found.select(F.col("key").alias(k), F.col("n").alias(f"n{k}"), F.col("sketch").alias(f"s{k}")) for k in "ab")
+        met = pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "sa", "sb")
+        return materialise(met.mapInArrow(_sieve(self.t_num, self.t_den), "a long, b long"), "possible")
+
+    def _verify(self, pairs: DataFrame, docs: DataFrame) -> DataFrame:
         """The pairs (a, b), distinct, that are links."""
+        pairs = self._possible(pairs, docs)
         keys = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
         bitmap = self.spark.sparkContext.broadcast(_bitmap(keys, self.bits))
         sets = self._scan(_sets(bitmap, self.size, self.bits), "key long, shingles binary")
@@ -303,8 +351,8 @@ class JaccardJoin:
     def components(self) -> DataFrame:
         """doc_id, n_shingles, component_id, class_key, class_size of every row."""
         size, t = self.size, (self.t_num, self.t_den)
-        profile = materialise(self._scan(lambda it: _profile(it, size), "kind int, doc_id long, n long, key long"), "profile")
-        docs = profile.where("kind = 0").select("doc_id", F.col("n").alias("n_shingles"), "key")
+        profile = materialise(self._scan(lambda it: _profile(it, size), "kind int, doc_id long, n long, key long, sketch binary"), "profile")
+        docs = profile.where("kind = 0").select("doc_id", F.col("n").alias("n_shingles"), "key", "sketch")
         top = profile.where("kind = 1").groupBy("key").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "key").limit(self.max_frequent).toPandas()
         rare = self.spark.sparkContext.broadcast(Rare(top["key"].to_numpy(dtype=np.int64).view(U64), top["n"].to_numpy(dtype=np.int64)))
         total = docs.agg(F.sum("n_shingles")).first()[0] or 0
@@ -312,12 +360,12 @@ class JaccardJoin:
         entries = self._scan(_prefixes(rare, size, *t, blocks), "block int, entries binary")
         product = materialise(entries.repartitionById(blocks, F.col("block")).mapInArrow(_product(*t), "kind int, a long, b long, n long"), "product")
         pairs = materialise(product.where("kind = 0").select("a", "b").distinct(), "pairs")
-        links = materialise(self._verify(pairs), "links")
+        links = materialise(self._verify(pairs, docs), "links")
         labels = connected(links)
         postings = product.where("kind = 1").select(F.col("a").alias("posting"), F.col("b").alias("key"), "n").distinct()
         extra = materialise(self._open_pairs(postings, labels, pairs), "open_pairs")
         if extra.limit(1).count():
-            links = links.unionByName(self._verify(extra))
+            links = links.unionByName(self._verify(extra, docs))
             labels = connected(materialise(links, "all_links"))
         classes = docs.where("key <> 0").groupBy("key").agg(F.min("doc_id").alias("least"), F.count("*").alias("class_size"))
         grouped = classes.join(labels, classes["key"] == labels["node"], "left").select(classes["key"], "least", "class_size", F.coalesce("label", classes["key"]).alias("label"))
