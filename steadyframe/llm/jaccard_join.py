@@ -353,8 +353,8 @@ class JaccardJoin:
         size, t = self.size, (self.t_num, self.t_den)
         profile = materialise(self._scan(lambda it: _profile(it, size), "kind int, doc_id long, n long, key long, sketch binary"), "profile")
         docs = profile.where("kind = 0").select("doc_id", F.col("n").alias("n_shingles"), "key", "sketch")
-        top = profile.where("kind = 1").groupBy("key").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "key").limit(self.max_frequent).toPandas()
-        rare = self.spark.sparkContext.broadcast(Rare(top["key"].to_numpy(dtype=np.int64).view(U64), top["n"].to_numpy(dtype=np.int64)))
+        top = profile.where("kind = 1").groupBy("key").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "key").limit(self.max_frequent).toArrow()
+        rare = self.spark.sparkContext.broadcast(Rare(top["key"].to_numpy().view(U64), top["n"].to_numpy()))
         total = docs.agg(F.sum("n_shingles")).first()[0] or 0
         blocks = max(8, int(total * (self.t_den - self.t_num) // self.t_den // self.per_block))
         entries = self._scan(_prefixes(rare, size, *t, blocks), "block int, entries binary")

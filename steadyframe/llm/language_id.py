@@ -30,20 +30,22 @@ class Model:
     """Per-language log probabilities of words and of n-grams, each table of bounded size."""
 
     languages: list[str]
-    words: dict[str, np.ndarray]
-    grams: dict[str, np.ndarray]
+    words: list[str]
+    word_table: np.ndarray
+    grams: list[str]
+    gram_table: np.ndarray
     floor: np.ndarray
     longest: int
 
-    def gram_score(self, word: str) -> np.ndarray:
+    def gram_score(self, word: str, index: dict[str, int]) -> np.ndarray:
         """Mean score of the longest known n-gram that begins at each place of the padded word."""
         padded = f" {word} "
         total, n = np.zeros(len(self.languages)), 0
         for i in range(len(padded) - 1):
             for size in range(min(self.longest, len(padded) - i), 0, -1):
-                found = self.grams.get(padded[i : i + size])
+                found = index.get(padded[i : i + size])
                 if found is not None:
-                    total += found
+                    total += self.gram_table[found]
                     break
             else:
                 total += self.floor
@@ -52,9 +54,10 @@ class Model:
 
     def scorer(self, keep: int = 200_000):
         """A function from text to (language, confidence); scores of unseen words are kept for reuse."""
-        known, cache = self.words, {}
-        index = {w: i for i, w in enumerate(known)}
-        table = np.array(list(known.values())) if known else np.zeros((0, len(self.languages)))
+        cache: dict[str, np.ndarray] = {}
+        index = {w: i for i, w in enumerate(self.words)}
+        grams = {g: i for i, g in enumerate(self.grams)}
+        table = self.word_table
 
         def score(text: str | None) -> tuple[str, float]:
             counts = Counter(WORD.findall(text.lower())) if text else None
@@ -70,7 +73,7 @@ class Model:
                     continue
                 s = cache.get(w)
                 if s is None:
-                    s = self.gram_score(w)
+                    s = self.gram_score(w, grams)
                     if len(cache) >= keep:
                         cache.clear()
                     cache[w] = s
@@ -121,7 +124,7 @@ def _rows(words: dict[str, Counter], longest: int) -> Iterator[pa.RecordBatch]:
 
 
 def fit(
-    docs: DataFrame, text: str = "text", lang: str = "lang", sample_rows: int = 40_000, seed: int = 8, max_words: int = 200_000, max_grams: int = 200_000,
+    docs: DataFrame, text: str = "text", lang: str = "lang", sample_rows: int = 40_000, seed: int = 8, max_words: int = 100_000, max_grams: int = 100_000,
     longest: int = 4, alpha: float = 0.5,
 ) -> Model:
     """Learns from rows with text and language; texts without letters teach nothing.
@@ -142,14 +145,15 @@ def fit(
         size = {(r["is_word"], r["lang"]): r["n"] for r in totals}
         tables = []
         for is_word, most in ((True, max_words), (False, max_grams)):
-            top = by_item.where(F.col("is_word") == is_word).orderBy(F.desc("total"), "item").limit(most).select("item", "by_lang").toPandas()
-            v = max(1, len(top))
-            base = np.array([math.log(size.get((is_word, x), 0) + alpha * v) for x in languages])
-            tables.append({w: np.array([math.log((m.get(x) or 0) + alpha) for x in languages]) - base for w, m in zip(top["item"], top["by_lang"].map(dict), strict=True)})
+            n_of = [F.coalesce(F.element_at("by_lang", F.lit(x)), F.lit(0)).alias(f"n{i}") for i, x in enumerate(languages)]
+            top = by_item.where(F.col("is_word") == is_word).orderBy(F.desc("total"), "item").limit(most).select("item", *n_of).toArrow()
+            base = np.array([math.log(size.get((is_word, x), 0) + alpha * max(1, top.num_rows)) for x in languages])
+            table = np.stack([top.column(f"n{i}").to_numpy() for i in range(len(languages))], axis=1) if languages else np.zeros((0, 0))
+            tables += [top.column("item").to_pylist(), (np.log(table + alpha) - base).astype(np.float32)]
             floor = math.log(alpha) - base if languages else np.zeros(0)
     finally:
         by_item.unpersist()
-    return Model(languages, tables[0], tables[1], floor, longest)
+    return Model(languages, *tables, floor, longest)
 
 
 def _predictor(model):

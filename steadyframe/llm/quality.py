@@ -117,10 +117,10 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str = "d
     n = known.count()
     if n > sample_rows:
         known = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int((1 << 20) * sample_rows / n))
-    table = known.toPandas()
+    table = known.toArrow().to_pandas()
     chosen = docs.sparkSession.sparkContext.broadcast(table["doc_id"].to_numpy(dtype=np.int64))
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("__sf_text")).where("doc_id IS NOT NULL")
-    found = rows.mapInArrow(_sampler(chosen), "doc_id long, ids binary").toPandas().drop_duplicates("doc_id").merge(table, on="doc_id").sort_values("doc_id")
+    found = rows.mapInArrow(_sampler(chosen), "doc_id long, ids binary").toArrow().to_pandas().drop_duplicates("doc_id").merge(table, on="doc_id").sort_values("doc_id")
     parts = [np.frombuffer(x, dtype=np.int32) for x in found["ids"]]
     ids = np.concatenate(parts).astype(np.int64) if parts else np.zeros(0, dtype=np.int64)
     counts = np.array([len(x) for x in parts], dtype=np.int64)
