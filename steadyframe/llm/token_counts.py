@@ -111,4 +111,5 @@ def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     sizes = listed.select(F.regexp_extract("path", r"[^/]+$", 0).alias("name"), F.col("length").alias("bytes"))
     files = manifest.select("file").distinct().withColumn("name", F.regexp_extract("file", r"[^/]+$", 0)).join(sizes, "name").select("file", "bytes")
     counts = scan_token_files(spark, files)
-    return manifest.join(counts, ["file", "ordinal"]).select("doc_id", F.regexp_extract("file", r"tokens-\d+", 0).alias("file"), "ordinal", "start", "n_tokens", "ended")
+    # The manifest compresses so well that its size on disk would pass for small: no broadcast.
+    return manifest.hint("merge").join(counts, ["file", "ordinal"]).select("doc_id", F.regexp_extract("file", r"tokens-\d+", 0).alias("file"), "ordinal", "start", "n_tokens", "ended")
