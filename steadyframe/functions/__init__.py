@@ -1,0 +1 @@
+"""Column-level and array-level building blocks."""

@@ -1,0 +1 @@
+"""Shape-hiding primitives and relational operators."""
