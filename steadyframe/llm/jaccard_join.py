@@ -89,7 +89,7 @@ def _profile(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Record
             all_hashes.append(h[np.repeat(fresh, counts)])
             held += len(all_hashes[-1])
             docs += int(fresh.sum())
-            if held > 6_000_000:
+            if held > 2_000_000:
                 yield from frequent()
                 all_hashes, held, docs, seen = [], 0, 0, set()
     yield from frequent()
@@ -134,7 +134,7 @@ def _prefixes(rare, size: int, t_num: int, t_den: int, blocks: int):
                     first = own[:most]
                     parts.append((first, np.full(len(first), k, dtype=U64), np.full(len(first), n, dtype=np.int64)))
                     held += len(first)
-                if held > 1_000_000:
+                if held > 400_000:
                     yield flush()
                     parts, held = [], 0
                 if len(seen) > 1_000_000:
@@ -213,14 +213,15 @@ def _sets(bitmap, size: int, bits: int):
     """The sets whose keys may be asked for, each once per task."""
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        flags = np.unpackbits(bitmap.value).astype(bool)
+        flags = bitmap.value
         seen: set[int] = set()
         for b in batches:
             for _, _, raw, offsets in text_slices(b, "__sf_text"):
                 h, counts = shingle_sets(raw, offsets, size)
                 keys = set_keys(h, counts)
                 begin = np.concatenate([[0], np.cumsum(counts)])
-                want = np.flatnonzero(flags[(keys & U64((1 << bits) - 1)).astype(np.int64)] & (keys != 0))
+                low = (keys & U64((1 << bits) - 1)).astype(np.int64)
+                want = np.flatnonzero(((flags[low >> 3] >> (7 - (low & 7)).astype(np.uint8)) & 1 == 1) & (keys != 0))
                 out = []
                 for i in want.tolist():
                     k = int(keys[i])
