@@ -10,13 +10,14 @@ has moved, so it is at G1 as well unless all columns go through the network (``l
 from __future__ import annotations
 
 import hashlib
+import os
+import tempfile
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -87,8 +88,19 @@ class SteadyTable:
 
 
 def keep(df: DataFrame) -> DataFrame:
-    """Held for the passes to come; lost parts are computed again from their lineage."""
-    return df.persist(StorageLevel.MEMORY_AND_DISK)
+    """Written to the checkpoint folder that executors share: passes to come read it, and its lineage ends here.
+
+    A lost executor costs its running tasks and no more. The folder is the session's; a local one is set only where there is none.
+    """
+    spark = df.sparkSession
+    if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
+        root = spark.conf.get("spark.checkpoint.dir", None)
+        if not root:
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+            root = os.path.join(tempfile.gettempdir(), "steadyframe-checkpoints")
+        spark.sparkContext.setCheckpointDir(root)
+    return df.checkpoint(eager=True)
 
 
 def shape_for(spark: SparkSession, n: int, block_rows: int = 1 << 22) -> tuple[int, int]:

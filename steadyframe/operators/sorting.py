@@ -57,7 +57,7 @@ def fixed_sort(t: SteadyTable, keys: list[str], method: str | None = None, seed:
         out = _plain(tied, by)
     else:
         raise ValueError(f"no such sort: {method}")
-    return replace(out, df=out.df.drop("_tie"), sorted_by=tuple(keys))
+    return replace(out, df=out.df.drop("_tie"), n=t.n, sorted_by=tuple(keys))
 
 
 def _plain(t: SteadyTable, by: list[str]) -> SteadyTable:

@@ -1,0 +1 @@
+"""Plans, costs, audits, and the queries built on the operators."""

@@ -3,9 +3,15 @@
 from __future__ import annotations
 
 
+def _modules() -> list:
+    from . import ext_queries, op_queries, workloads
+
+    return [op_queries, workloads, ext_queries]
+
+
 def queries() -> dict:
-    return {}
+    return {k: v for m in _modules() for k, v in m.QUERIES.items()}
 
 
 def sql() -> dict:
-    return {}
+    return {k: v for m in _modules() for k, v in m.SQL.items()}

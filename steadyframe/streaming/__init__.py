@@ -1,0 +1 @@
+"""Operators over micro-batches."""
