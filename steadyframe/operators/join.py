@@ -187,6 +187,6 @@ def join_native(t0: DataFrame, t1: DataFrame, on: list[str] | str) -> DataFrame:
 def join_explained(t0: DataFrame, t1: DataFrame, key: str, order0: str, order1: str) -> DataFrame:
     """The plain twin that shows each step: counts, copies, slots; (key, order0, order1, slot)."""
     w0, w1 = Window.partitionBy(key).orderBy(order0), Window.partitionBy(key).orderBy(order1)
-    a = t0.select(key, order0).withColumn("c", F.row_number().over(w0) - 1)
-    b = t1.select(key, order1).withColumn("r", F.row_number().over(w1) - 1).withColumn("b", F.count("*").over(Window.partitionBy(key)))
-    return a.join(b, key).select(key, order0, order1, (F.col("c") * F.col("b") + F.col("r")).alias("slot"))
+    a = t0.select(key, order0).withColumn("_c", F.row_number().over(w0) - 1)
+    b = t1.select(key, order1).withColumn("_r", F.row_number().over(w1) - 1).withColumn("_b", F.count("*").over(Window.partitionBy(key)))
+    return a.join(b, key).select(key, order0, order1, (F.col("_c") * F.col("_b") + F.col("_r")).alias("slot"))
