@@ -175,7 +175,12 @@ def predict(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str,
 
 
 def drop_undetermined(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
-    """``docs`` without rows of no determinable language (null, or no letter); all columns are kept."""
+    """``docs`` without rows of no determinable language (null, or no letter); all columns are kept.
+
+    A model that has learned no language rejects by letters alone.
+    """
+    if not model.languages:
+        return docs.where(F.coalesce(F.col(f"`{text}`").cast("string").rlike(r"\p{L}"), F.lit(False)))
     whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__sf_doc"), F.col(f"`{text}`").alias("__sf_own"))
     found = predict(whole, model, text="__sf_own", keep=("__sf_doc",))
     return found.where(F.col("lang_pred") != UNDETERMINED).select("__sf_doc.*")
