@@ -5,14 +5,16 @@ Rows of the incidence matrix are classes of documents with equal shingle sets, c
 ``n - ceil(t n) + 1`` of each side, in any fixed order of shingles, so only those entries are kept; shingles found
 frequent are put last in the order, which affects cost and not the result. Entries are dealt to blocks by column. A block
 task multiplies its part: it sorts its entries by column and, for each column, pairs each
-row with the column's first row; columns of three rows or more are also kept as postings.
+row with one leader of the column (wide columns draw leaders by one of ``ORDERS`` orders of rows, so that a large group meets several);
+columns of three rows or more are also kept as postings. Two rounds before
+that only count: columns of more than ``wide`` rows join the frequent shingles, and documents choose their first ones anew.
 
 Pairs that sizes or parity sketches of the sets rule out (bounds that no link fails) are dropped. The others are
 verified exactly: the sets of both sides meet in one task, overlaps are accumulated over the
 shared columns, and a pair is dropped as soon as the sizes rule it out. Linked rows are joined to components. A posting
-whose rows are in one component by then needs no more work; of the others all pairs between
-different components go through the same verification. So no link between components is lost,
-and a group of k near copies costs about k pairs, not k squared.
+whose rows are in one component by then needs no more work; the rows of the others meet with their sketches, in tasks of bounded
+size, and those pairs between different components that sketches allow go through the same verification. So no link between components
+is lost, and a group of k near copies gives about k pairs, not k squared.
 """
 
 from __future__ import annotations
@@ -30,6 +32,8 @@ from .components import connected
 from .shared import materialise
 
 U64 = np.uint64
+#: Orders of rows from which wide columns draw their leaders.
+ORDERS = 16
 
 
 class Rare:
@@ -150,7 +154,27 @@ def _entries(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return np.frombuffer(blob, U64, n), np.frombuffer(blob, U64, n, 8 * n), np.frombuffer(blob, "<u4", n, 16 * n).astype(np.int64)
 
 
-def _product(t_num: int, t_den: int):
+def _widths(wide: int):
+    """A block's columns of more than ``wide`` rows, and how many those are."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found = [_entries(x)[:2] for b in batches for x in b.column(1).to_pylist()]
+        if not found:
+            return
+        h, k = (np.concatenate(x) for x in zip(*found, strict=True))
+        del found
+        by = np.argsort(h)
+        h, k = h[by], k[by]
+        start = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+        size = np.diff(np.append(start, len(h)))
+        # A class can come from several tasks; only columns that look wide are counted apart.
+        out = [(int(h[a]), n) for a, z in ((start[i], start[i] + size[i]) for i in np.flatnonzero(size > wide).tolist()) if (n := len(np.unique(k[a:z]))) > wide]
+        yield pa.RecordBatch.from_arrays([pa.array(np.array([x[0] for x in out], dtype=U64).view(np.int64)), pa.array([x[1] for x in out], pa.int64())], names=["key", "n"])
+
+    return count
+
+
+def _product(t_num: int, t_den: int, wide: int):
     """A block's pairs with the first row of each column (kind 0) and its columns of three rows or more (kind 1)."""
 
     def multiply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -167,22 +191,27 @@ def _product(t_num: int, t_den: int):
         start = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
         size = np.diff(np.append(start, len(h)))
         column = np.repeat(np.arange(len(start)), size)
-        rest = np.ones(len(h), dtype=bool)
-        rest[start] = False
-        lead = start[column]
+        order = np.where(size > wide, mix(h[start]) % U64(ORDERS), U64(0))
+        drawn = mix(k ^ (order[column] * U64(0x632BE59BD9B4E019)))
+        least = np.minimum.reduceat(drawn, start)
+        lead = np.zeros(len(start), dtype=np.int64)
+        own = np.flatnonzero(drawn == least[column])
+        lead[column[own[::-1]]] = own[::-1]
+        lead = lead[column]
+        rest = lead != np.arange(len(h))
         near = rest & (n[lead] * t_den >= n * t_num) & (n * t_den >= n[lead] * t_num)
-        pairs = np.unique(np.stack([k[lead[near]], k[near]], axis=1), axis=0)
+        pairs = np.unique(np.stack([np.minimum(k[lead[near]], k[near]), np.maximum(k[lead[near]], k[near])], axis=1), axis=0)
         zero = np.zeros(len(pairs), dtype=np.int64)
         yield _rows(0, pairs[:, 0], pairs[:, 1], zero)
-        wide = np.flatnonzero(size >= 3)
-        if len(wide):
+        several = np.flatnonzero(size >= 3)
+        if len(several):
             # Columns with the very same rows are one posting.
             member = size[column] >= 3
             sums = np.add.reduceat(mix(k), start)
             mark = mix(sums + size.astype(U64) * U64(0x9E3779B97F4A7C15))
-            once = np.unique(mark[wide], return_index=True)[1]
+            once = np.unique(mark[several], return_index=True)[1]
             chosen = np.zeros(len(start), dtype=bool)
-            chosen[wide[once]] = True
+            chosen[several[once]] = True
             member &= chosen[column]
             yield _rows(1, mark[column[member]], k[member], n[member])
 
@@ -204,8 +233,9 @@ def _bitmap(keys: DataFrame, bits: int) -> np.ndarray:
     low = F.col("key").bitwiseAND(F.lit((1 << bits) - 1))
     at = keys.select(low.alias("low")).distinct().select(F.shiftright("low", 15).alias("chunk"), F.col("low").bitwiseAND(F.lit(chunk - 1)).alias("low"))
     out = np.zeros((1 << bits) // 8, dtype=np.uint8)
-    for r in at.groupBy("chunk").applyInPandas(gather, "chunk long, data binary").toLocalIterator():
-        out[r["chunk"] * chunk // 8 : (r["chunk"] + 1) * chunk // 8] = np.frombuffer(r["data"], dtype=np.uint8)
+    found = at.groupBy("chunk").applyInPandas(gather, "chunk long, data binary").toArrow()
+    for c, data in zip(found["chunk"].to_pylist(), found["data"], strict=True):
+        out[c * chunk // 8 : (c + 1) * chunk // 8] = np.frombuffer(data.as_py(), dtype=np.uint8)
     return out
 
 
@@ -273,6 +303,67 @@ def _sieve(t_num: int, t_den: int):
     return sieve
 
 
+def _meet(t_num: int, t_den: int):
+    """Streams rows of postings (sorted by posting and chunk pair); gives the pairs between labels that sizes and sketches allow."""
+
+    def compare(rows: list[tuple]) -> set[tuple[int, int]]:
+        if len(rows) < 2 or rows[0][5] == rows[-1][5]:
+            return set()
+        i, j = rows[0][1], rows[0][2]
+        own, key, label, n = (np.array([r[c] for r in rows], dtype=np.int64) for c in (3, 4, 5, 6))
+        # Sketches of one length each; the longer ones are folded for the shorter, level by level.
+        lengths = np.array([len(r[7]) for r in rows])
+        out: set[tuple[int, int]] = set()
+        folded: dict[int, np.ndarray] = {}
+        for size in np.unique(lengths).tolist():
+            at = np.flatnonzero(lengths >= size)
+            folded[size] = np.zeros((len(rows), size), dtype=np.uint8)
+            for k in at.tolist():
+                folded[size][k] = np.bitwise_xor.reduce(np.frombuffer(rows[k][7], dtype=np.uint8).reshape(-1, size), axis=0)
+        for x in range(len(rows) - 1):
+            y = np.arange(x + 1, len(rows))
+            ok = (label[y] != label[x]) & (n[y] * t_den >= n[x] * t_num) & (n[x] * t_den >= n[y] * t_num)
+            if i != j:
+                ok &= own[y] != own[x]
+            y = y[ok]
+            if not len(y):
+                continue
+            allowed = n[y] + n[x] - 2 * -(-t_num * (n[y] + n[x]) // (t_num + t_den))
+            for size in np.unique(np.minimum(lengths[y], lengths[x])).tolist():
+                z = np.minimum(lengths[y], lengths[x]) == size
+                m = folded[size]
+                apart = np.bitwise_count(m[y[z]] ^ m[x]).sum(axis=1)
+                for b in key[y[z][apart <= allowed[z]]].tolist():
+                    a = int(key[x])
+                    # Keys are ordered as the product orders them: without sign.
+                    out.add((a, b) if a & _MASK < b & _MASK else (b, a))
+        return out
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple] = []
+        out: set[tuple[int, int]] = set()
+        for batch in batches:
+            for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if held and held[-1][:3] != row[:3]:
+                    out |= compare(held)
+                    held = []
+                    if len(out) > 100_000:
+                        yield _pair_batch(out)
+                        out = set()
+                held.append(row)
+        out |= compare(held)
+        yield _pair_batch(out)
+
+    return meet
+
+
+_MASK = (1 << 64) - 1
+
+
+def _pair_batch(pairs: set[tuple[int, int]]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([p[0] for p in pairs], pa.int64()), pa.array([p[1] for p in pairs], pa.int64())], names=["a", "b"])
+
+
 def overlap(a: np.ndarray, b: np.ndarray) -> int:
     """Size of the intersection of two sorted sets."""
     at = np.searchsorted(a, b)
@@ -315,11 +406,11 @@ class JaccardJoin:
     equal sets are of one class. Rows of a null id take part; a component's id is its least non-null one.
     """
 
-    def __init__(self, docs: DataFrame, text: str = "text", doc_id: str = "doc_id", size: int = 5, threshold: tuple[int, int] = (75, 100), max_frequent: int = 1 << 18, bitmap_bits: int = 27, entries_per_block: int = 1_000_000) -> None:
+    def __init__(self, docs: DataFrame, text: str = "text", doc_id: str = "doc_id", size: int = 5, threshold: tuple[int, int] = (75, 100), max_frequent: int = 1 << 20, bitmap_bits: int = 27, entries_per_block: int = 1_000_000, wide: int = 16, rounds: int = 2, chunk: int = 4096) -> None:
         self.spark: SparkSession = docs.sparkSession
         self.rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("__sf_text"))
         self.size, (self.t_num, self.t_den) = size, threshold
-        self.max_frequent, self.bits, self.per_block = max_frequent, bitmap_bits, entries_per_block
+        self.max_frequent, self.bits, self.per_block, self.wide, self.rounds, self.chunk = max_frequent, bitmap_bits, entries_per_block, wide, rounds, chunk
 
     def _scan(self, function, schema: str) -> DataFrame:
         return self.rows.mapInArrow(function, schema)
@@ -333,9 +424,8 @@ class JaccardJoin:
         met = pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "sa", "sb")
         return materialise(met.mapInArrow(_sieve(self.t_num, self.t_den), "a long, b long"), "possible")
 
-    def _verify(self, pairs: DataFrame, docs: DataFrame) -> DataFrame:
+    def _verify(self, pairs: DataFrame) -> DataFrame:
         """The pairs (a, b), distinct, that are links."""
-        pairs = self._possible(pairs, docs)
         keys = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
         bitmap = self.spark.sparkContext.broadcast(_bitmap(keys, self.bits))
         sets = self._scan(_sets(bitmap, self.size, self.bits), "key long, shingles binary")
@@ -349,24 +439,49 @@ class JaccardJoin:
         met = own.unionByName(other).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
         return met.select("a", "b", "shingles").mapInArrow(_verifier(self.t_num, self.t_den), "a long, b long")
 
+    def _most(self, counts: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+        """The most frequent shingles, at most ``max_frequent``: all of the order that travels to tasks."""
+        top = counts.orderBy(F.desc("n"), "key").limit(self.max_frequent).toArrow()
+        return top["key"].to_numpy().view(U64), top["n"].to_numpy()
+
+    def _merged(self, a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        h, n = np.concatenate([a[0], b[0]]), np.concatenate([a[1], b[1]])
+        by = np.lexsort((-n, h))
+        h, n = h[by], n[by]
+        first = np.ones(len(h), dtype=bool)
+        first[1:] = h[1:] != h[:-1]
+        h, n = h[first], n[first]
+        top = np.argsort(-n, kind="stable")[: self.max_frequent]
+        return h[top], n[top]
+
     def components(self) -> DataFrame:
         """doc_id, n_shingles, component_id, class_key, class_size of every row."""
         size, t = self.size, (self.t_num, self.t_den)
         profile = materialise(self._scan(lambda it: _profile(it, size), "kind int, doc_id long, n long, key long, sketch binary"), "profile")
         docs = profile.where("kind = 0").select("doc_id", F.col("n").alias("n_shingles"), "key", "sketch")
-        top = profile.where("kind = 1").groupBy("key").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "key").limit(self.max_frequent).toArrow()
-        rare = self.spark.sparkContext.broadcast(Rare(top["key"].to_numpy().view(U64), top["n"].to_numpy()))
+        frequent = self._most(profile.where("kind = 1").groupBy("key").agg(F.sum("n").alias("n")))
         total = docs.agg(F.sum("n_shingles")).first()[0] or 0
         blocks = max(8, int(total * (self.t_den - self.t_num) // self.t_den // self.per_block))
-        entries = self._scan(_prefixes(rare, size, *t, blocks), "block int, entries binary")
-        product = materialise(entries.repartitionById(blocks, F.col("block")).mapInArrow(_product(*t), "kind int, a long, b long, n long"), "product")
+
+
+        def dealt() -> DataFrame:
+            rare = self.spark.sparkContext.broadcast(Rare(*frequent))
+            return self._scan(_prefixes(rare, size, *t, blocks), "block int, entries binary").repartitionById(blocks, F.col("block"))
+
+        for _ in range(self.rounds):
+            more = self._most(dealt().mapInArrow(_widths(self.wide), "key long, n long"))
+            known = len(frequent[0])
+            frequent = self._merged(frequent, more)
+            if len(frequent[0]) == known:
+                break
+        product = materialise(dealt().mapInArrow(_product(*t, self.wide), "kind int, a long, b long, n long"), "product")
         pairs = materialise(product.where("kind = 0").select("a", "b").distinct(), "pairs")
-        links = materialise(self._verify(pairs, docs), "links")
+        links = materialise(self._verify(self._possible(pairs, docs)), "links")
         labels = connected(links)
-        postings = product.where("kind = 1").select(F.col("a").alias("posting"), F.col("b").alias("key"), "n").distinct()
-        extra = materialise(self._open_pairs(postings, labels, pairs), "open_pairs")
+        postings = product.where("kind = 1").select(F.col("a").alias("posting"), F.col("b").alias("key")).distinct()
+        extra = materialise(self._open_pairs(postings, labels, pairs, docs), "open_pairs")
         if extra.limit(1).count():
-            links = links.unionByName(self._verify(extra, docs))
+            links = links.unionByName(self._verify(extra))
             labels = connected(materialise(links, "all_links"))
         classes = docs.where("key <> 0").groupBy("key").agg(F.min("doc_id").alias("least"), F.count("*").alias("class_size"))
         grouped = classes.join(labels, classes["key"] == labels["node"], "left").select(classes["key"], "least", "class_size", F.coalesce("label", classes["key"]).alias("label"))
@@ -376,16 +491,22 @@ class JaccardJoin:
         out = docs.join(by_key, "key", "left")
         return out.select("doc_id", "n_shingles", F.when(F.col("key") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), F.col("key").alias("class_key"), F.coalesce("class_size", F.lit(1)).alias("class_size"))
 
-    def _open_pairs(self, postings: DataFrame, labels: DataFrame, done: DataFrame) -> DataFrame:
-        """Pairs of one posting in different components, of sizes that allow a link, not yet verified."""
-        known = postings.join(labels, postings["key"] == labels["node"], "left").select("posting", "key", "n", F.coalesce("label", "key").alias("label"))
-        mixed = known.groupBy("posting").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("posting")
-        rest = materialise(known.join(mixed, "posting"), "open_postings")
-        a, b = rest.select("posting", F.col("key").alias("a"), F.col("n").alias("na"), F.col("label").alias("la")), rest.select("posting", F.col("key").alias("b"), F.col("n").alias("nb"), F.col("label").alias("lb"))
-        fits = (F.col("a") < F.col("b")) & (F.col("la") != F.col("lb")) & (F.col("na") * self.t_den >= F.col("nb") * self.t_num) & (F.col("nb") * self.t_den >= F.col("na") * self.t_num)
-        found = a.join(b, "posting").where(fits).select("a", "b").distinct()
-        either = done.unionByName(done.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        return found.join(either, ["a", "b"], "left_anti")
+    def _open_pairs(self, postings: DataFrame, labels: DataFrame, done: DataFrame, docs: DataFrame) -> DataFrame:
+        """Pairs of one posting in different components that sizes and sketches allow, not yet verified.
+
+        A posting's rows are cut into chunks; a task gets one chunk, or two to compare with each other, so what it holds is
+        bounded however large the posting is.
+        """
+        known = postings.join(labels, postings["key"] == labels["node"], "left").select("posting", "key", F.coalesce("label", "key").alias("label"))
+        mixed = known.groupBy("posting").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.count("*").alias("rows")).where("x <> y").select("posting", "rows")
+        rest = materialise(known.join(mixed, "posting").withColumn("chunks", (1 + F.floor((F.col("rows") - 1) / self.chunk)).cast("int")), "open_postings")
+        found = docs.join(rest.select("key").distinct(), "key", "left_semi").groupBy("key").agg(F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"))
+        own = F.pmod(F.xxhash64("key", "posting"), F.col("chunks")).cast("int")
+        dealt = rest.select("posting", "key", "label", "chunks", own.alias("own")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+        dealt = dealt.select("posting", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "key", "label").join(found, "key")
+        met = dealt.repartition("posting", "i", "j").sortWithinPartitions("posting", "i", "j", "label", "key")
+        pairs = met.select("posting", "i", "j", "own", "key", "label", "n", "sketch").mapInArrow(_meet(self.t_num, self.t_den), "a long, b long").distinct()
+        return pairs.join(done, ["a", "b"], "left_anti")
 
 
 def near_duplicate_groups(docs: DataFrame, **how) -> DataFrame:

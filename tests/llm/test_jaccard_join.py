@@ -63,7 +63,7 @@ def corpus():
     return rows
 
 
-@pytest.mark.parametrize("how", [{}, {"max_frequent": 0}, {"entries_per_block": 50}])
+@pytest.mark.parametrize("how", [{}, {"max_frequent": 0}, {"entries_per_block": 50}, {"wide": 2, "chunk": 4}])
 def test_components_are_those_of_brute_force(spark, how):
     rows = corpus()
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("key", F.lit("clash")).repartition(4)
