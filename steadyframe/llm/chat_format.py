@@ -20,6 +20,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .shared import tidy
+
 #: The marks of the template.
 BEGIN, END, TURN, CLOSE = "<s>", "</s>", "[INST:", "[/INST]"
 _MARK = re.compile(r"<s>|</s>|\[INST:|\[/INST\]")
@@ -96,7 +98,7 @@ def format_turns(conversations: DataFrame, conv_id: str = "conv_id", turn: str =
         F.col(conv_id).cast("long").alias("conv_id"), F.col(turn).cast("long").alias("turn"),
         F.coalesce(F.col(role).cast("string"), F.lit("")).alias("role"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"),
     )
-    return rows.mapInArrow(_render, "conv_id long, turn long, rendered string")
+    return rows.mapInArrow(tidy(_render), "conv_id long, turn long, rendered string")
 
 
 def _digester(loss_role: str):
@@ -144,7 +146,7 @@ def formatted_digests(rendered: DataFrame, loss_role: str = "assistant") -> Data
     conversation. No rows give no conversations.
     """
     ordered = rendered.repartition("conv_id").sortWithinPartitions(F.col("conv_id").asc_nulls_first(), F.col("turn").asc_nulls_first(), "rendered")
-    return ordered.select("conv_id", "rendered").mapInArrow(_digester(loss_role), DIGEST)
+    return ordered.select("conv_id", "rendered").mapInArrow(tidy(_digester(loss_role)), DIGEST)
 
 
 def formatted_texts(rendered: DataFrame) -> DataFrame:

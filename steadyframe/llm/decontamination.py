@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .binfiles import Part, read_range
 from .bytewords import ALNUM, text_slices, words_of
 from .fm_index import FmIndex
-from .shared import extended, shared_root
+from .shared import extended, shared_root, tidy
 
 
 @dataclass
@@ -171,7 +171,7 @@ def contamination(
             part.close()
             sent.append((part.uri, 0, len(data)))
     rows = docs.select(*keep, F.col(text).cast("string").alias("__sf_text"))
-    return rows.mapInArrow(_matcher(sent, shard_words), extended(rows, 1, SPAN))
+    return rows.mapInArrow(tidy(_matcher(sent, shard_words)), extended(rows, 1, SPAN))
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text: str = "text", **how) -> DataFrame:

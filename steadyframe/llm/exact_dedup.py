@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import materialise
+from .shared import materialise, tidy
 
 #: Fixed value: the white space that makes texts equal when each run of it is one space.
 SPACE_RUN = r"[\x20\x09-\x0D]+"
@@ -85,7 +85,7 @@ def _merged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _merge(df: DataFrame) -> DataFrame:
     ordered = df.sortWithinPartitions("at", *KEY, F.col("keep_id").asc_nulls_last(), "keep_row")
-    return ordered.mapInArrow(_merged, df.schema)
+    return ordered.mapInArrow(tidy(_merged), df.schema)
 
 
 def _rounds(rows: int, fan_in: int, per_task: int) -> int:

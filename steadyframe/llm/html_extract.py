@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import extended
+from .shared import extended, tidy
 
 #: Fixed values of HTML: elements without content, with raw text, and those that begin a block.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -236,7 +236,7 @@ def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def extract_pages(pages: DataFrame, html_column: str = "html", keep: tuple[str, ...] = ("page_id", "url")) -> DataFrame:
     """Columns ``keep``, text, n_chars of every row; a null page has the empty text. Rows are independent: no shuffle."""
     rows = pages.select(*keep, F.col(html_column).cast("string").alias("__sf_html"))
-    return rows.mapInArrow(_extract, extended(rows, 1, "text string, n_chars long"))
+    return rows.mapInArrow(tidy(_extract), extended(rows, 1, "text string, n_chars long"))
 
 
 def op6_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:

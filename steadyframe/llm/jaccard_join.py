@@ -28,8 +28,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bytewords import mix, set_keys, shingle_sets, text_slices
-from .components import connected
-from .shared import materialise
+from .components import connected, merged
+from .shared import materialise, tidy
 
 U64 = np.uint64
 #: Orders of rows from which wide columns draw their leaders.
@@ -99,8 +99,8 @@ def _profile(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.Record
     yield from frequent()
 
 
-def _prefixes(rare, size: int, t_num: int, t_den: int, blocks: int):
-    """Entries of the incidence matrix that can show a link, as one binary table per block and task."""
+def _prefixes(rare, size: int, t_num: int, t_den: int, blocks: int, count_only: bool = False):
+    """Entries of the incidence matrix that can show a link, as one binary table per block and task; to count, columns alone."""
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order: Rare = rare.value
@@ -115,6 +115,9 @@ def _prefixes(rare, size: int, t_num: int, t_den: int, blocks: int):
             h, k, n, block = h[by], k[by], n[by], block[by]
             start = np.flatnonzero(np.concatenate([[True], block[1:] != block[:-1]]))
             stop = np.append(start[1:], len(h))
+            if count_only:
+                data = [h[a:z].tobytes() for a, z in zip(start, stop, strict=True)]
+                return pa.RecordBatch.from_arrays([pa.array(block[start], pa.int32()), pa.array(data, pa.binary())], names=["block", "entries"])
             data = [h[a:z].tobytes() + k[a:z].tobytes() + n[a:z].astype("<u4").tobytes() for a, z in zip(start, stop, strict=True)]
             return pa.RecordBatch.from_arrays([pa.array(block[start], pa.int32()), pa.array(data, pa.binary())], names=["block", "entries"])
 
@@ -155,21 +158,19 @@ def _entries(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def _widths(wide: int):
-    """A block's columns of more than ``wide`` rows, and how many those are."""
+    """A block's columns of more than ``wide`` rows, and how many those are. A class counts once in each task that has it."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        found = [_entries(x)[:2] for b in batches for x in b.column(1).to_pylist()]
+        found = [np.frombuffer(x, dtype=U64) for b in batches for x in b.column(1).to_pylist()]
         if not found:
             return
-        h, k = (np.concatenate(x) for x in zip(*found, strict=True))
+        h = np.concatenate(found)
         del found
-        by = np.argsort(h)
-        h, k = h[by], k[by]
+        h.sort()
         start = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
         size = np.diff(np.append(start, len(h)))
-        # A class can come from several tasks; only columns that look wide are counted apart.
-        out = [(int(h[a]), n) for a, z in ((start[i], start[i] + size[i]) for i in np.flatnonzero(size > wide).tolist()) if (n := len(np.unique(k[a:z]))) > wide]
-        yield pa.RecordBatch.from_arrays([pa.array(np.array([x[0] for x in out], dtype=U64).view(np.int64)), pa.array([x[1] for x in out], pa.int64())], names=["key", "n"])
+        many = size > wide
+        yield pa.RecordBatch.from_arrays([pa.array(h[start[many]].view(np.int64)), pa.array(size[many], pa.int64())], names=["key", "n"])
 
     return count
 
@@ -413,7 +414,7 @@ class JaccardJoin:
         self.max_frequent, self.bits, self.per_block, self.wide, self.rounds, self.chunk = max_frequent, bitmap_bits, entries_per_block, wide, rounds, chunk
 
     def _scan(self, function, schema: str) -> DataFrame:
-        return self.rows.mapInArrow(function, schema)
+        return self.rows.mapInArrow(tidy(function), schema)
 
     def _possible(self, pairs: DataFrame, docs: DataFrame) -> DataFrame:
         """The pairs that sketches allow: bounds on sizes and parities, which no link fails."""
@@ -422,7 +423,7 @@ class JaccardJoin:
         found = materialise(found, "sketches")
         x, y = (found.select(F.col("key").alias(k), F.col("n").alias(f"n{k}"), F.col("sketch").alias(f"s{k}")) for k in "ab")
         met = pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "sa", "sb")
-        return materialise(met.mapInArrow(_sieve(self.t_num, self.t_den), "a long, b long"), "possible")
+        return materialise(met.mapInArrow(tidy(_sieve(self.t_num, self.t_den)), "a long, b long"), "possible")
 
     def _verify(self, pairs: DataFrame) -> DataFrame:
         """The pairs (a, b), distinct, that are links."""
@@ -437,7 +438,7 @@ class JaccardJoin:
         own = load.join(sets, load["a"] == sets["key"]).select("a", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(None).cast("long").alias("b"), "shingles")
         other = dealt.join(sets, dealt["b"] == sets["key"]).select("a", "part", "b", "shingles")
         met = own.unionByName(other).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
-        return met.select("a", "b", "shingles").mapInArrow(_verifier(self.t_num, self.t_den), "a long, b long")
+        return met.select("a", "b", "shingles").mapInArrow(tidy(_verifier(self.t_num, self.t_den)), "a long, b long")
 
     def _most(self, counts: DataFrame) -> tuple[np.ndarray, np.ndarray]:
         """The most frequent shingles, at most ``max_frequent``: all of the order that travels to tasks."""
@@ -464,25 +465,24 @@ class JaccardJoin:
         blocks = max(8, int(total * (self.t_den - self.t_num) // self.t_den // self.per_block))
 
 
-        def dealt() -> DataFrame:
+        def dealt(count_only: bool = False) -> DataFrame:
             rare = self.spark.sparkContext.broadcast(Rare(*frequent))
-            return self._scan(_prefixes(rare, size, *t, blocks), "block int, entries binary").repartitionById(blocks, F.col("block"))
+            return self._scan(_prefixes(rare, size, *t, blocks, count_only), "block int, entries binary").repartitionById(blocks, F.col("block"))
 
         for _ in range(self.rounds):
-            more = self._most(dealt().mapInArrow(_widths(self.wide), "key long, n long"))
+            more = self._most(dealt(True).mapInArrow(tidy(_widths(self.wide)), "key long, n long"))
             known = len(frequent[0])
             frequent = self._merged(frequent, more)
             if len(frequent[0]) == known:
                 break
-        product = materialise(dealt().mapInArrow(_product(*t, self.wide), "kind int, a long, b long, n long"), "product")
+        product = materialise(dealt().mapInArrow(tidy(_product(*t, self.wide)), "kind int, a long, b long, n long"), "product")
         pairs = materialise(product.where("kind = 0").select("a", "b").distinct(), "pairs")
         links = materialise(self._verify(self._possible(pairs, docs)), "links")
         labels = connected(links)
         postings = product.where("kind = 1").select(F.col("a").alias("posting"), F.col("b").alias("key")).distinct()
         extra = materialise(self._open_pairs(postings, labels, pairs, docs), "open_pairs")
         if extra.limit(1).count():
-            links = links.unionByName(self._verify(extra))
-            labels = connected(materialise(links, "all_links"))
+            labels = merged(labels, materialise(self._verify(extra), "more_links"))
         classes = docs.where("key <> 0").groupBy("key").agg(F.min("doc_id").alias("least"), F.count("*").alias("class_size"))
         grouped = classes.join(labels, classes["key"] == labels["node"], "left").select(classes["key"], "least", "class_size", F.coalesce("label", classes["key"]).alias("label"))
         component = grouped.groupBy("label").agg(F.min("least").alias("component_id"))
@@ -505,7 +505,7 @@ class JaccardJoin:
         dealt = rest.select("posting", "key", "label", "chunks", own.alias("own")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
         dealt = dealt.select("posting", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "key", "label").join(found, "key")
         met = dealt.repartition("posting", "i", "j").sortWithinPartitions("posting", "i", "j", "label", "key")
-        pairs = met.select("posting", "i", "j", "own", "key", "label", "n", "sketch").mapInArrow(_meet(self.t_num, self.t_den), "a long, b long").distinct()
+        pairs = met.select("posting", "i", "j", "own", "key", "label", "n", "sketch").mapInArrow(tidy(_meet(self.t_num, self.t_den)), "a long, b long").distinct()
         return pairs.join(done, ["a", "b"], "left_anti")
 
 

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import extended
+from .shared import extended, tidy
 
 #: A word: a run of letters.
 WORD = re.compile(r"[^\W\d_]+")
@@ -100,7 +100,7 @@ def _counter(longest: int):
             for lang, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 if text:
                     words.setdefault(lang, Counter()).update(WORD.findall(text.lower()))
-            if sum(map(len, words.values())) > 1_000_000:
+            if sum(map(len, words.values())) > 300_000:
                 yield from _rows(words, longest)
                 words = {}
         yield from _rows(words, longest)
@@ -137,7 +137,7 @@ def fit(
     n = rows.count()
     if n > sample_rows:
         rows = rows.where(F.pmod(F.xxhash64(F.col("text"), F.lit(seed)), F.lit(1 << 20)) < int((1 << 20) * sample_rows / n))
-    counts = rows.mapInArrow(_counter(longest), "lang string, is_word boolean, item string, n long").groupBy("lang", "is_word", "item").agg(F.sum("n").alias("n"))
+    counts = rows.mapInArrow(tidy(_counter(longest)), "lang string, is_word boolean, item string, n long").groupBy("lang", "is_word", "item").agg(F.sum("n").alias("n"))
     by_item = counts.groupBy("is_word", "item").agg(F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("by_lang"), F.sum("n").alias("total")).persist()
     try:
         totals = by_item.select("is_word", F.explode("by_lang").alias("lang", "n")).groupBy("is_word", "lang").agg(F.sum("n").alias("n")).collect()
@@ -171,7 +171,7 @@ def predict(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str,
     """Columns ``keep`` with lang_pred and score of each row's whole text."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
     rows = docs.select(*keep, F.col(text).cast("string").alias("__sf_text"))
-    return rows.mapInArrow(_predictor(sent), extended(rows, 1, "lang_pred string, score double"))
+    return rows.mapInArrow(tidy(_predictor(sent)), extended(rows, 1, "lang_pred string, score double"))
 
 
 def drop_undetermined(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:

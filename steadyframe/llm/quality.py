@@ -16,7 +16,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bytewords import ALNUM, text_slices, words_of
-from .shared import materialise
+from .shared import materialise, tidy
 
 WORDS = 1 << 18
 SHAPES, LEVELS = 9, 16
@@ -120,7 +120,7 @@ def fit(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str = "d
     table = known.toArrow().to_pandas()
     chosen = docs.sparkSession.sparkContext.broadcast(table["doc_id"].to_numpy(dtype=np.int64))
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("__sf_text")).where("doc_id IS NOT NULL")
-    found = rows.mapInArrow(_sampler(chosen), "doc_id long, ids binary").toArrow().to_pandas().drop_duplicates("doc_id").merge(table, on="doc_id").sort_values("doc_id")
+    found = rows.mapInArrow(tidy(_sampler(chosen)), "doc_id long, ids binary").toArrow().to_pandas().drop_duplicates("doc_id").merge(table, on="doc_id").sort_values("doc_id")
     parts = [np.frombuffer(x, dtype=np.int32) for x in found["ids"]]
     ids = np.concatenate(parts).astype(np.int64) if parts else np.zeros(0, dtype=np.int64)
     counts = np.array([len(x) for x in parts], dtype=np.int64)
@@ -171,7 +171,7 @@ def hierarchical_quality(docs: DataFrame, weights: np.ndarray, text: str = "text
         F.col(doc_id).cast("long").alias("doc_id"), F.coalesce(host.cast("string"), F.lit("")).alias("host"), F.coalesce(path.cast("string"), F.lit("")).alias("path"),
         F.col(text).cast("string").alias("__sf_text"),
     )
-    found = materialise(rows.mapInArrow(_scorer(sent), "doc_id long, host string, path string, good double, bad double"), "scores")
+    found = materialise(rows.mapInArrow(tidy(_scorer(sent)), "doc_id long, host string, path string, good double, bad double"), "scores")
     paths = found.groupBy("host", "path").agg(F.count("*").alias("n"), F.sum("good").alias("good"), F.sum("bad").alias("bad")).persist()
     try:
         hosts = paths.groupBy("host").agg(F.sum("n").alias("n"), F.sum("good").alias("good"), F.sum("bad").alias("bad"))

@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
+
+import pyarrow as pa
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.types import StructType
@@ -43,6 +48,23 @@ def extended(df: DataFrame, drop_last: int, ddl: str) -> StructType:
     return StructType([*df.schema.fields[: len(df.schema.fields) - drop_last], *StructType.fromDDL(ddl).fields])
 
 
+def tidy(function: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The function for mapInArrow, in a worker that gives memory back to the system at the end of each task: workers live on."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pa.set_memory_pool(pa.system_memory_pool())
+        try:
+            yield from function(batches)
+        finally:
+            gc.collect()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):  # another C library: nothing to give back
+                pass
+
+    return run
+
+
 def tasks_for(spark: SparkSession, rows: int, rows_per_task: int, least: int = 1) -> int:
     """Number of partitions so that each holds about ``rows_per_task`` rows."""
     return max(least, -(-int(rows) // int(rows_per_task)))

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .binfiles import Part, read_range
-from .shared import materialise, shared_root
+from .shared import materialise, shared_root, tidy
 from .tokens import default_vocabulary, encoder
 
 
@@ -49,7 +49,7 @@ def write_token_files(docs: DataFrame, folder: str, text: str = "text", doc_id:
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     write = _writer(folder, vocabulary or default_vocabulary(), end_id, dtype)
-    return materialise(rows.mapInArrow(write, "doc_id long, file string, ordinal long"), "manifest")
+    return materialise(rows.mapInArrow(tidy(write), "doc_id long, file string, ordinal long"), "manifest")
 
 
 def _searcher(end_id: int, dtype: str):
@@ -82,7 +82,7 @@ def scan_token_files(spark: SparkSession, files: DataFrame, end_id: int = 50256,
         raise ValueError("a token file does not hold whole ids")
     blocks = files.where("bytes > 0").select("file", "bytes", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("bytes") - 1) / block_bytes))).alias("block"))
     blocks = blocks.select("file", "block", (F.col("block") * block_bytes).alias("at"), F.least(F.lit(block_bytes).cast("long"), F.col("bytes") - F.col("block") * block_bytes).alias("size"))
-    found = blocks.repartition(F.col("file"), F.col("block")).mapInArrow(_searcher(end_id, dtype), "file string, block long, stop long, ends array<long>")
+    found = blocks.repartition(F.col("file"), F.col("block")).mapInArrow(tidy(_searcher(end_id, dtype)), "file string, block long, stop long, ends array<long>")
     order = Window.partitionBy("file").orderBy("block")
     before = order.rowsBetween(Window.unboundedPreceding, -1)
     stitched = found.select(

@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .binfiles import Part, read_range
 from .binpack import best_fit_decreasing, offsets_in_bins
-from .shared import materialise, shared_root
+from .shared import materialise, shared_root, tidy
 from .tokens import default_vocabulary, encoder
 
 INDEX = "doc_id long, start long, length long, doc_tokens long, sequence long, offset long, ids_file string, cuts_file string, resets_file string, cuts_at long"
@@ -95,7 +95,7 @@ def write_packed(
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     pack = _packer(folder, vocabulary or default_vocabulary(), end_id, pad_id, width, run_tokens, dtype)
-    return materialise(rows.mapInArrow(pack, INDEX), "index")
+    return materialise(rows.mapInArrow(tidy(pack), INDEX), "index")
 
 
 def _reader(width: int, dtype: str, rows_at_once: int = 256):
@@ -127,7 +127,7 @@ READ = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, f
 def read_packed(index: DataFrame, width: int = 2048, dtype: str = "<u2") -> DataFrame:
     """Each piece as the files have it: the checksum of its ids, and whether positions restart at its head alone."""
     ordered = index.repartition("ids_file").sortWithinPartitions("ids_file", "sequence", "offset")
-    return ordered.mapInArrow(_reader(width, dtype), READ)
+    return ordered.mapInArrow(tidy(_reader(width, dtype)), READ)
 
 
 def op9_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
