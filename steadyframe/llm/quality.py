@@ -1,6 +1,6 @@
 """Quality by hierarchical empirical Bayes: document evidence with host and path posteriors.
 
-A logistic model over hashed words and shape features gives each document a chance of being good and one of
+A logistic model over hashed words (those that tell by more than chance) and shape features gives each document a chance of being good and one of
 being toxic. Per host and per path of a host these are summed; a host's rate is shrunk toward the global rate and
 a path's toward its host's, with a weight that the spread between sites sets (method of moments), so sites
 of few documents say little. A document's odds are then multiplied by its path's odds over the global odds.
@@ -62,22 +62,32 @@ def features(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return ids[order], np.bincount(all_of, minlength=rows)
 
 
-def train(ids: np.ndarray, counts: np.ndarray, target: np.ndarray, rounds: int = 80, rate: float = 0.3, ridge: float = 1e-4) -> np.ndarray:
-    """Weights and, last, the bias of a logistic model over binary features, by full-batch adaptive steps."""
+def telling(ids: np.ndarray, at: np.ndarray, target: np.ndarray, least_rows: int, least_z: float) -> np.ndarray:
+    """Features whose presence goes with the target by more than chance: words of too few rows would be learned by heart. Shapes always count."""
+    seen = np.bincount(ids, minlength=FEATURES)
+    share = target.mean()
+    z = (np.bincount(ids, weights=target[at], minlength=FEATURES) - seen * share) / np.sqrt(np.maximum(seen * share * (1 - share), 1e-9))
+    keep = (seen >= least_rows) & (np.abs(z) >= least_z)
+    keep[WORDS:] = True
+    return keep
+
+
+def train(ids: np.ndarray, counts: np.ndarray, target: np.ndarray, rounds: int = 200, rate: float = 0.3, ridge: float = 0.1, least_rows: int = 5, least_z: float = 5.0) -> np.ndarray:
+    """Weights and, last, the bias of a logistic model over the telling binary features, by full-batch adaptive steps."""
     w = np.zeros(FEATURES + 1)
     n = len(counts)
     if not n:
         return w
-    begin = np.concatenate([[0], np.cumsum(counts)])[:-1]
-    scale = 1 / np.sqrt(np.maximum(counts, 1))
     at = np.repeat(np.arange(n), counts)
+    keep = telling(ids, at, target, least_rows, least_z)[ids]
+    ids, at = ids[keep], at[keep]
     total = np.full(FEATURES + 1, 1e-8)
     positive = min(max(target.mean(), 1e-3), 1 - 1e-3)
     w[-1] = np.log(positive / (1 - positive))
     for _ in range(rounds):
-        z = np.add.reduceat(w[ids], begin) * scale + w[-1]
+        z = np.bincount(at, weights=w[ids], minlength=n) + w[-1]
         error = (1 / (1 + np.exp(-z)) - target) / n
-        g = np.append(np.bincount(ids, weights=(error * scale)[at], minlength=FEATURES), error.sum()) + ridge * np.append(w[:-1], 0) / n
+        g = np.append(np.bincount(ids, weights=error[at], minlength=FEATURES), error.sum()) + ridge * np.append(w[:-1], 0) / n
         total += g * g
         w -= rate * g / np.sqrt(total)
     return w
@@ -86,7 +96,7 @@ def train(ids: np.ndarray, counts: np.ndarray, target: np.ndarray, rounds: int =
 def scores(ids: np.ndarray, counts: np.ndarray, weights: np.ndarray) -> np.ndarray:
     """Chance per row and model; weights: a column per model."""
     begin = np.concatenate([[0], np.cumsum(counts)])[:-1]
-    z = np.add.reduceat(weights[ids], begin, axis=0) / np.sqrt(np.maximum(counts, 1))[:, None] + weights[-1]
+    z = np.add.reduceat(weights[ids], begin, axis=0) + weights[-1]
     return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
 

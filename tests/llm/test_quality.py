@@ -11,7 +11,8 @@ def test_held_out_labels(spark):
     weights = quality.fit(docs, labels.where(~out))
     got = quality.hierarchical_quality(docs, weights).join(labels.where(out).withColumnRenamed("quality", "q").withColumnRenamed("toxic", "t"), "doc_id").toPandas()
     assert ((got["quality"] >= 0.5) == (got["q"] == 1)).mean() > 0.95
-    assert ((got["toxic"] >= 0.5) == (got["t"] == 1)).mean() > 0.9
+    assert ((got["toxic"] >= 0.5) == (got["t"] == 1)).mean() > 0.96
+    assert (got[got["q"] == 0]["quality"] < 0.5).mean() > 0.9 and (got[got["t"] == 1]["toxic"] >= 0.5).mean() > 0.75
     clean = got[(got["q"] == 1) & (got["t"] == 0)]
     assert clean["kept"].mean() > 0.97
 
