@@ -494,12 +494,15 @@ class JaccardJoin:
     def _open_pairs(self, postings: DataFrame, labels: DataFrame, done: DataFrame, docs: DataFrame) -> DataFrame:
         """Pairs of one posting in different components that sizes and sketches allow, not yet verified.
 
-        A posting's rows are cut into chunks; a task gets one chunk, or two to compare with each other, so what it holds is
-        bounded however large the posting is.
+        Postings with the same least component meet as one group, for near copies share many of them and each pair should
+        come up once. A group's rows are cut into chunks; a task gets one chunk, or two to compare with each other, so what it
+        holds is bounded however large the group is.
         """
         known = postings.join(labels, postings["key"] == labels["node"], "left").select("posting", "key", F.coalesce("label", "key").alias("label"))
-        mixed = known.groupBy("posting").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.count("*").alias("rows")).where("x <> y").select("posting", "rows")
-        rest = materialise(known.join(mixed, "posting").withColumn("chunks", (1 + F.floor((F.col("rows") - 1) / self.chunk)).cast("int")), "open_postings")
+        mixed = known.groupBy("posting").agg(F.min("label").alias("least"), F.max("label").alias("most")).where("least <> most").select("posting", "least")
+        rest = materialise(known.join(mixed, "posting").select(F.col("least").alias("posting"), "key", "label").distinct(), "open_groups")
+        sizes = rest.groupBy("posting").agg(F.count("*").alias("rows"))
+        rest = rest.join(sizes, "posting").withColumn("chunks", (1 + F.floor((F.col("rows") - 1) / self.chunk)).cast("int"))
         found = docs.join(rest.select("key").distinct(), "key", "left_semi").groupBy("key").agg(F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"))
         own = F.pmod(F.xxhash64("key", "posting"), F.col("chunks")).cast("int")
         dealt = rest.select("posting", "key", "label", "chunks", own.alias("own")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
