@@ -77,7 +77,7 @@ def group_agg(
         kept, n = number_rows(mixed.df.where(REAL).drop(POS))
         return place(kept, n, t.blocks, t.block_rows, t.trace, t.published).publish("group", n)
     front, n = compact(shaped, F.lit(True))
-    return cut_to(front, n, pad, "group")
+    return cut_to(replace(front, n=t.n), n, pad, "group")
 
 
 def distinct_rows(t: SteadyTable, by: list[str], **how) -> SteadyTable:

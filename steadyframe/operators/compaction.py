@@ -60,7 +60,7 @@ def compact(t: SteadyTable, mark: Column, offset: int = 0, method: str = "networ
         count = sum(collect_nodes(marked, lambda x: int(_marks(x).sum())))
         first = marked.with_columns(_first=F.when(F.col(MARK), 0).otherwise(1), _was=F.col(POS))
         out = fixed_sort(first, ["_first", "_was"])
-        return replace(out, df=out.df.drop("_first", "_was", MARK), sorted_by=()), count
+        return replace(out, df=out.df.drop("_first", "_was", MARK), n=t.size, sorted_by=()), count
     counts = collect_nodes(marked, lambda x: int(_marks(x).sum()))
     before = np.concatenate([[0], np.cumsum(counts)])
     rows, blocks = t.block_rows, t.blocks
@@ -89,7 +89,8 @@ def compact(t: SteadyTable, mark: Column, offset: int = 0, method: str = "networ
         out = to_blocks(replace(marked, df=df))
     else:
         out = replace(marked, df=keep(df))
-    return replace(out, df=out.df.drop(MARK), sorted_by=()), int(before[-1])
+    # Unmarked rows may lie anywhere behind, so all slots count as rows.
+    return replace(out, df=out.df.drop(MARK), n=t.size, sorted_by=()), int(before[-1])
 
 
 def _native(t: SteadyTable) -> tuple[SteadyTable, int]:

@@ -48,7 +48,7 @@ def select_rows(
     marked = replace(t, df=t.df.withColumn("_hit", F.col(REAL) & F.coalesce(pred, F.lit(False))))
     front, n = compact(marked, F.col("_hit"), method="sort" if method == "sort" else "network", level=level)
     out = replace(front, df=front.df.withColumn(REAL, F.col(REAL) & F.coalesce(F.col("_hit"), F.lit(False))).drop("_hit"))
-    return cut_to(out, n, pad, "filter")
+    return cut_to(replace(out, n=t.n), n, pad, "filter")
 
 
 def real_count(t: SteadyTable) -> int:

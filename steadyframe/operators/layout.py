@@ -142,6 +142,7 @@ def place(df: DataFrame, n: int, blocks: int, block_rows: int, trace: Trace, pub
     cols = [POS, REAL, *[c for c in df.columns if c not in (POS, REAL)]]
     fill = spark.range(n, blocks * block_rows).select(F.col("id").alias(POS), F.lit(False).alias(REAL), *[F.lit(None).cast(df.schema[c].dataType).alias(c) for c in cols[2:]])
     full = df.select(*cols).unionByName(fill)
+    trace.note("blocks", blocks, block_rows)
     t = SteadyTable(full, n, blocks, block_rows, trace, (), published)
     return to_blocks(t, "place")
 

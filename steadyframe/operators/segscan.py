@@ -128,7 +128,7 @@ def local_suffix(v: np.ndarray, tag: np.ndarray, op: Monoid) -> np.ndarray:
 
 def _values(table: pa.Table, column: str | None, op: Monoid) -> np.ndarray:
     if op.name == "count" or column is None:
-        return np.ones(table.num_rows, dtype=np.int64)
+        return table.column(REAL).to_numpy(zero_copy_only=False).astype(np.int64)
     col = table.column(column)
     if op.name == "custom":
         return np.array([op.zero if x is None else x for x in col.to_pylist()], dtype=object)
@@ -163,7 +163,7 @@ def collect_nodes(t: SteadyTable, function: Callable[[pa.Table], object]) -> lis
             at = int(table.column(POS)[0].as_py())
             yield pa.RecordBatch.from_arrays([pa.array([at], pa.int64()), pa.array([pickle.dumps(function(table))], pa.binary())], names=["at", "node"])
 
-    t.trace.note("nodes", t.blocks)
+    t.trace.note("nodes", t.blocks, t.block_rows)
     return [pickle.loads(r["node"]) for r in sorted(t.df.mapInArrow(run, "at long, node binary").collect(), key=lambda r: r["at"])]
 
 

@@ -157,7 +157,7 @@ def sets(s, d):
 
 @ext("ext_pivot", "SELECT o_orderstatus, CAST(count(*) FILTER (WHERE o_orderpriority = '1-URGENT') AS BIGINT) AS urgent, CAST(count(*) FILTER (WHERE o_orderpriority = '5-LOW') AS BIGINT) AS low FROM orders GROUP BY 1")
 def pivot(s, d):
-    p = table(s, d, "orders").groupBy("o_orderstatus").pivot("o_orderpriority", ["1-URGENT", "5-LOW"]).agg(F.count("*"))
+    p = table(s, d, "orders").groupBy("o_orderstatus").pivot("o_orderpriority", ["1-URGENT", "5-LOW"]).agg(F.count(F.lit(1)))
     return p.select("o_orderstatus", F.coalesce(F.col("`1-URGENT`"), F.lit(0)).alias("urgent"), F.coalesce(F.col("`5-LOW`"), F.lit(0)).alias("low"))
 
 
