@@ -75,7 +75,8 @@ add(
 )
 
 # Compaction of purchases.
-_PURCHASE = F.col("event_type") == "purchase"
+def _purchase():
+    return F.col("event_type") == "purchase"
 
 
 def _events(spark: SparkSession, d: str, **how) -> SteadyTable:
@@ -84,7 +85,7 @@ def _events(spark: SparkSession, d: str, **how) -> SteadyTable:
 
 def _compacted(spark: SparkSession, d: str, method: str, level: str = "G1") -> DataFrame:
     t = _events(spark, d)
-    t = t.with_columns(is_purchase=_PURCHASE).select("event_id", "is_purchase")
+    t = t.with_columns(is_purchase=_purchase()).select("event_id", "is_purchase")
     out, n = compact(t, F.col("is_purchase"), method=method, level=level)
     return out.df.where((F.col(POS) < n) & F.col("is_purchase")).select(F.col(POS).alias("new_pos"), "event_id")
 
@@ -96,15 +97,15 @@ add("op_compact_g2", _COMPACT, lambda s, d: _compacted(s, d, "network", "G2"))
 
 
 def _offset(spark: SparkSession, d: str) -> DataFrame:
-    out, _ = compact(_events(spark, d, blocks=4), _PURCHASE, offset=17)
-    return out.df.where(_PURCHASE).select(F.col(POS).alias("new_pos"), "event_id")
+    out, _ = compact(_events(spark, d, blocks=4), _purchase(), offset=17)
+    return out.df.where(_purchase()).select(F.col(POS).alias("new_pos"), "event_id")
 
 
 _PADDED = "(SELECT 4 * greatest(32, CAST(pow(2, ceil(log2(count(*) / 4.0))) AS BIGINT)) FROM events)"
 add("op_compact_offset", f"SELECT (17 + row_number() OVER (ORDER BY event_id) - 1) % {_PADDED} AS new_pos, event_id FROM events WHERE event_type = 'purchase'", _offset)
 add(
     "op_compact_back", "SELECT event_id FROM events WHERE event_type = 'purchase'",
-    lambda s, d: (lambda t: (lambda out, n: out.df.where((F.col(POS) >= n) & _PURCHASE).select("event_id"))(*compact(t, _PURCHASE, side="back")))(_events(s, d)),
+    lambda s, d: (lambda t: (lambda out, n: out.df.where((F.col(POS) >= n) & _purchase()).select("event_id"))(*compact(t, _purchase(), side="back")))(_events(s, d)),
 )
 
 
