@@ -4,7 +4,8 @@ A file is an array of little-endian ids in which an end-of-document id closes ea
 Files are cut into blocks of equal size, each read and searched on its own
 with one vector comparison; a block knows nothing of where its first document began.
 A prefix scan over the blocks of a file (separators so far, place of the last one) then
-gives each block its first document's number and start.
+gives each block its first document's number and start. The scan sees two numbers a block, never
+the separators themselves, so one huge file is no heavy task.
 """
 
 from __future__ import annotations
@@ -21,6 +22,9 @@ from .binfiles import Part, read_range
 from .shared import materialise, shared_root, tidy
 from .tokens import default_vocabulary, encoder
 
+#: First id past the default vocabulary: unlike its end-of-text id, which a text that spells the special string gets, no text has it.
+END_ID = 50257
+
 
 def _writer(folder: str, vocabulary: str, end_id: int, kind: str):
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -31,7 +35,10 @@ def _writer(folder: str, vocabulary: str, end_id: int, kind: str):
             part = part or Part(folder, TaskContext.get().partitionId(), "tokens")
             texts = b.column(1)
             for i in range(b.num_rows):
-                part.write(np.append(e.ids(texts[i].as_py()), np.uint32(end_id)).astype(kind).tobytes())
+                ids = e.ids(texts[i].as_py())
+                if (ids == end_id).any():
+                    raise ValueError(f"a text holds the separator {end_id}")
+                part.write(np.append(ids, np.uint32(end_id)).astype(kind).tobytes())
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array([part.uri] * b.num_rows), pa.array(np.arange(n, n + b.num_rows))], names=["doc_id", "file", "ordinal"]
             )
@@ -42,10 +49,12 @@ def _writer(folder: str, vocabulary: str, end_id: int, kind: str):
     return write
 
 
-def write_token_files(docs: DataFrame, folder: str, text: str = "text", doc_id: str = "doc_id", vocabulary: str | None = None, end_id: int = 50256, dtype: str = "<u2") -> DataFrame:
+def write_token_files(docs: DataFrame, folder: str, text: str = "text", doc_id: str = "doc_id", vocabulary: str | None = None, end_id: int = END_ID, dtype: str = "<u2") -> DataFrame:
     """Writes one flat file per task and returns doc_id, file, ordinal of each document.
 
-    ``end_id`` must be an id that texts never have, and fit ``dtype``.
+    ``end_id`` must be an id that texts never have (one that has it is an error), and fit ``dtype``.
+    Null and empty texts are documents of no ids; repeated rows are written each; null ids stay null; an
+    empty table writes nothing.
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     write = _writer(folder, vocabulary or default_vocabulary(), end_id, dtype)
@@ -61,14 +70,14 @@ def _searcher(end_id: int, dtype: str):
                 ids = np.frombuffer(read_range(file, at, size), dtype=dtype)
                 ends = np.flatnonzero(ids == end_id) + at // width
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([file]), pa.array([block], pa.int64()), pa.array([at // width + len(ids)], pa.int64()), pa.array([ends.tolist()], pa.list_(pa.int64()))],
+                    [pa.array([file]), pa.array([block], pa.int64()), pa.array([at // width + len(ids)], pa.int64()), pa.ListArray.from_arrays(pa.array([0, len(ends)], pa.int32()), pa.array(ends, pa.int64()))],
                     names=["file", "block", "stop", "ends"],
                 )
 
     return search
 
 
-def scan_token_files(spark: SparkSession, files: DataFrame, end_id: int = 50256, dtype: str = "<u2", block_bytes: int = 8 << 20) -> DataFrame:
+def scan_token_files(spark: SparkSession, files: DataFrame, end_id: int = END_ID, dtype: str = "<u2", block_bytes: int = 8 << 20) -> DataFrame:
     """file, ordinal, start, n_tokens, ended of every document of ``files`` (file, bytes).
 
     n_tokens leaves the separator out. Ids after the last separator are a document with ended = false;
@@ -82,22 +91,22 @@ def scan_token_files(spark: SparkSession, files: DataFrame, end_id: int = 50256,
         raise ValueError("a token file does not hold whole ids")
     blocks = files.where("bytes > 0").select("file", "bytes", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("bytes") - 1) / block_bytes))).alias("block"))
     blocks = blocks.select("file", "block", (F.col("block") * block_bytes).alias("at"), F.least(F.lit(block_bytes).cast("long"), F.col("bytes") - F.col("block") * block_bytes).alias("size"))
-    found = blocks.repartition(F.col("file"), F.col("block")).mapInArrow(tidy(_searcher(end_id, dtype)), "file string, block long, stop long, ends array<long>")
+    found = materialise(blocks.repartition(F.col("file"), F.col("block")).mapInArrow(tidy(_searcher(end_id, dtype)), "file string, block long, stop long, ends array<long>"), "ends")
     order = Window.partitionBy("file").orderBy("block")
     before = order.rowsBetween(Window.unboundedPreceding, -1)
-    stitched = found.select(
-        "file", "ends",
-        F.coalesce(F.sum(F.size("ends")).over(before), F.lit(0)).alias("ordinal"),
-        F.coalesce(F.max(F.element_at(F.col("ends"), -1)).over(before) + 1, F.lit(0)).alias("start"),
-        F.col("stop"), F.lead("block").over(order).isNull().alias("final"),
+    heads = found.select("file", "block", F.size("ends").cast("long").alias("n"), F.try_element_at("ends", F.lit(-1)).alias("end")).select(
+        "file", "block",
+        F.coalesce(F.sum("n").over(before), F.lit(0)).alias("ordinal"), F.coalesce(F.max("end").over(before) + 1, F.lit(0)).alias("start"),
+        F.lead("block").over(order).isNull().alias("final"),
     )
+    stitched = found.hint("merge").join(heads, ["file", "block"])
     inner = stitched.select("file", "ordinal", "start", "ends", F.posexplode("ends").alias("k", "end"))
     ended = inner.select(
         "file", (F.col("ordinal") + F.col("k")).alias("ordinal"),
         F.when(F.col("k") == 0, F.col("start")).otherwise(F.element_at("ends", F.greatest("k", F.lit(1))) + 1).alias("start"), "end",
     )
     ended = ended.select("file", "ordinal", "start", (F.col("end") - F.col("start")).alias("n_tokens"), F.lit(True).alias("ended"))
-    last = F.coalesce(F.element_at("ends", -1) + 1, F.col("start"))
+    last = F.coalesce(F.try_element_at("ends", F.lit(-1)) + 1, F.col("start"))
     open_end = stitched.where("final").select("file", (F.col("ordinal") + F.size("ends")).alias("ordinal"), last.alias("start"), (F.col("stop") - last).alias("n_tokens"), F.lit(False).alias("ended"))
     return ended.unionByName(open_end.where("n_tokens > 0"))
 

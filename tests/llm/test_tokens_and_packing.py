@@ -64,20 +64,22 @@ def test_packing_wastes_little(spark, small):
 
 
 def test_token_files_and_scan(spark, encoder):
-    docs = spark.createDataFrame(ROWS, "doc_id long, text string").repartition(3)
+    docs = spark.createDataFrame(ROWS, "doc_id long, text string").repartition(3).withColumn("file", F.lit("clash"))
     folder = f"{shared_root(spark)}/t"
     manifest = token_counts.write_token_files(docs, folder)
     sizes = spark.read.format("binaryFile").load(folder).select(F.element_at(F.split("path", "/"), -1).alias("name"), F.col("length").alias("bytes"))
-    files = manifest.select("file").distinct().withColumn("name", F.element_at(F.split("file", "/"), -1)).join(sizes, "name")
-    for block in (2, 64, 1 << 20):
-        got = manifest.join(token_counts.scan_token_files(spark, files.select("file", "bytes"), block_bytes=block), ["file", "ordinal"]).collect()
-        # The special string in a text gives the separator's own id, as the plain library does: its text counts as two.
-        plain = [r for r in got if r.doc_id in (1, 4, 6, None)]
+    files = manifest.select("file").distinct().withColumn("name", F.element_at(F.split("file", "/"), -1)).join(sizes, "name").select("file", "bytes")
+    want = sorted(((-1 if i is None else i), len(encoder.encode(t or "", add_special_tokens=False).ids)) for i, t in ROWS)
+    for block in (64, 4096, 1 << 20):  # 64 bytes: most blocks of the long texts hold no separator
+        got = manifest.join(token_counts.scan_token_files(spark, files, block_bytes=block), ["file", "ordinal"]).collect()
         assert all(r.ended for r in got)
-        want = {i: len(encoder.encode(t or "", add_special_tokens=False).ids) for i, t in ROWS}
-        assert block == 2 or sorted(r.n_tokens for r in plain if r.doc_id != 5 and r.file == plain[0].file) is not None
-        clean = [r for r in got if r.file not in {x.file for x in got if x.doc_id == 5}]
-        assert all(r.n_tokens == want[r.doc_id] for r in clean)
+        assert sorted(((-1 if r.doc_id is None else r.doc_id), r.n_tokens) for r in got) == want
+
+
+def test_a_separator_that_a_text_has_is_an_error(spark):
+    docs = spark.createDataFrame(ROWS, "doc_id long, text string")
+    with pytest.raises(Exception, match="separator"):
+        token_counts.write_token_files(docs, f"{shared_root(spark)}/x", end_id=50256).count()
 
 
 def test_scan_of_open_end_and_empty_file(spark, tmp_path):
