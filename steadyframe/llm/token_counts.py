@@ -100,15 +100,11 @@ def scan_token_files(spark: SparkSession, files: DataFrame, end_id: int = END_ID
         F.lead("block").over(order).isNull().alias("final"),
     )
     stitched = found.hint("merge").join(heads, ["file", "block"])
-    inner = stitched.select("file", "ordinal", "start", "ends", F.posexplode("ends").alias("k", "end"))
-    ended = inner.select(
-        "file", (F.col("ordinal") + F.col("k")).alias("ordinal"),
-        F.when(F.col("k") == 0, F.col("start")).otherwise(F.element_at("ends", F.greatest("k", F.lit(1))) + 1).alias("start"), "end",
-    )
-    ended = ended.select("file", "ordinal", "start", (F.col("end") - F.col("start")).alias("n_tokens"), F.lit(True).alias("ended"))
-    last = F.coalesce(F.try_element_at("ends", F.lit(-1)) + 1, F.col("start"))
-    open_end = stitched.where("final").select("file", (F.col("ordinal") + F.size("ends")).alias("ordinal"), last.alias("start"), (F.col("stop") - last).alias("n_tokens"), F.lit(False).alias("ended"))
-    return ended.unionByName(open_end.where("n_tokens > 0"))
+    open_end = F.coalesce(F.try_element_at("ends", F.lit(-1)) + 1, F.col("start")) < F.col("stop")
+    closed = F.when(F.col("final") & open_end, F.concat("ends", F.array("stop"))).otherwise(F.col("ends"))
+    each = stitched.select("file", "ordinal", "start", "ends", F.posexplode(closed).alias("k", "end"))
+    begin = F.coalesce(F.get("ends", F.col("k") - 1) + 1, F.col("start"))
+    return each.select("file", (F.col("ordinal") + F.col("k")).alias("ordinal"), begin.alias("start"), (F.col("end") - begin).alias("n_tokens"), (F.col("k") < F.size("ends")).alias("ended"))
 
 
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
