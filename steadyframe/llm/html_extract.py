@@ -3,9 +3,10 @@
 The page is read into a tree; elements that are never article text (menus, scripts, notices ...) are
 taken out. For each node its characters and tags, and those inside links, give a link-adjusted
 number of characters per tag; a node's density sum adds up the densities of its children. The node with the
-largest sum is the core. The least density on the path from body to the core is the threshold: the
-subtree returned is the outermost node on that path, below body, that reaches it, and
-never less than the article or main element around the core.
+largest sum is the core. An article or main element around the core is returned whole. Without one, the outermost
+node below body on the path to the core is returned, and the least density on the path from body to the core is
+the threshold for the blocks below it: beside the core those under it are left out, but for headings; in the core only
+those groups under it whose characters are mostly in links.
 """
 
 from __future__ import annotations
@@ -49,6 +50,9 @@ _CLOSES = {
     "th": ({"td", "th"}, {"tr", "table"}), "option": ({"option"}, {"select"}), "tbody": ({"tbody", "thead", "tr", "td", "th"}, {"table"}), "thead": ({"tbody", "tr", "td", "th"}, {"table"}),
     "tfoot": ({"tbody", "thead", "tr", "td", "th"}, {"table"}),
 }
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6 hgroup".split())
+#: Blocks that group others, which links can fill.
+GROUPS = frozenset("div section ul ol dl table center".split())
 _ENDS_P = BLOCK - {"body", "html", "caption", "legend", "optgroup", "option", "td", "th", "tr", "tbody", "thead", "tfoot"}
 
 
@@ -185,10 +189,35 @@ def main_node(root: Node) -> Node:
     if articles and not any(x.tag in ("article", "main") for x in [*_between(core, root), root]):
         core = max(articles, key=lambda x: x.total)
     path = [x for x in _between(core, root) if x is not body][::-1]
-    least = min((x.density for x in [body, *path]), default=0.0)
-    found = next((x for x in path if x.tag not in ("html", "body", "#root") and x.density >= least), core)
     around = [x for x in path if x.tag in ("article", "main")]
-    return around[-1] if around else found
+    if around:
+        return around[-1]
+    found = next((x for x in path if x.tag not in ("html", "#root")), core)
+    _leave_out(found, core, nodes, min(x.density for x in [body, *path]))
+    return found
+
+
+def _leave_out(found: Node, core: Node, nodes: list[Node], least: float) -> None:
+    """Marks as noise the blocks below ``found`` that the threshold ``least`` rules out."""
+    opened = set()
+    for x in [core, *(x for x in nodes if x.tag == "h1" and x.chars)]:
+        while x is not None and x not in opened:
+            opened.add(x)
+            x = x.parent
+    todo = [(found, found is core)]
+    while todo:
+        x, inside = todo.pop()
+        for k in x.kids:
+            if type(k) is str or k.noise:
+                continue
+            if inside:
+                k.noise = k.tag in GROUPS and k.density < least and 2 * k.link_chars > k.chars and k not in opened
+                if not k.noise:
+                    todo.append((k, True))
+            elif k in opened:
+                todo.append((k, k is core))
+            else:
+                k.noise = k.tag in BLOCK and k.tag not in HEADINGS and k.density < least
 
 
 def blocks(node: Node) -> Iterator[str]:

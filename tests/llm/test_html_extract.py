@@ -46,3 +46,14 @@ def test_deep_pages_do_not_recurse():
 def test_frame(spark):
     df = spark.createDataFrame([(1, "u", "<article><p>é</p></article>", "k"), (2, None, None, "k")], "page_id long, url string, html string, text string")
     assert [tuple(r) for r in extract_pages(df).orderBy("page_id").collect()] == [(1, "u", "é", 1), (2, None, "", 0)]
+
+
+def test_blocks_under_the_threshold_are_left_out():
+    text = "".join(f"<p>{'Words of the text go on and on here. ' * n}</p>" for n in (5, 4, 6))
+    links = "<div class=box7>" + "".join(f"<a href={i}>Other page number {i}</a> " for i in range(8)) + "</div>"
+    kept = ["Title of the text", *(("Words of the text go on and on here. " * n).strip() for n in (5, 4, 6))]
+    page = f"<body><div class=wrap><div><h1>Title of the text</h1></div>{links}<div class=post>{text}</div><ul><li><a href=1>One more</a><li><a href=2>And another</a></ul></div></body>"
+    assert extract(page).split("\n") == kept
+    assert extract(f"<body><div class=wrap><h1>Title of the text</h1>{text}{links}</div></body>").split("\n") == kept
+    short = f"<body><div class=wrap>{text}<p>Yes.</p><ul><li>one<li>two</ul><table><tr><td>a<td>b</table><p><a href=x>Source</a></p></div></body>"
+    assert extract(short).split("\n")[-6:] == ["Yes.", "one", "two", "a", "b", "Source"]
