@@ -1,7 +1,8 @@
 """Main text of web pages by composite text density.
 
 The page is read into a tree; elements that are never article text (menus, scripts, notices ...) are
-taken out. For each node its characters and tags, and those inside links, give a link-adjusted
+taken out. What only a class, id or role marks as such is taken out unless it holds the largest part of the body's
+unlinked text. For each node its characters and tags, and those inside links, give a link-adjusted
 number of characters per tag; a node's density sum adds up the densities of its children. The node with the
 largest sum is the core. An article or main element around the core is returned whole. Without one, the outermost
 node below body on the path to the core is returned, and the least density on the path from body to the core is
@@ -41,6 +42,8 @@ _NOISE = re.compile(
     r"search\w*|login|signup|skip|alert|complementary|contentinfo|navigation)(?=$|[\s_-])",
     re.I,
 )
+#: From here on a class or id says what there is not, or what there is beside, or a subject.
+_MENTION = re.compile(r"(?:^|[_-])(?:no|not|non|has|have|with|without|category|cat|topic)[_-].*", re.S)
 _TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
 _ATTR = re.compile(r"([^\s=\"'/>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 _SPACE = re.compile(r"\s+")
@@ -57,27 +60,29 @@ _ENDS_P = BLOCK - {"body", "html", "caption", "legend", "optgroup", "option", "t
 
 
 class Node:
-    __slots__ = ("tag", "parent", "kids", "noise", "chars", "tags", "link_chars", "link_tags", "density", "total")
+    __slots__ = ("tag", "parent", "kids", "noise", "suspect", "chars", "tags", "link_chars", "link_tags", "density", "total")
 
-    def __init__(self, tag: str, parent: Node | None, noise: bool = False) -> None:
-        self.tag, self.parent, self.noise = tag, parent, noise
+    def __init__(self, tag: str, parent: Node | None, noise: bool = False, suspect: bool = False) -> None:
+        self.tag, self.parent, self.noise, self.suspect = tag, parent, noise, suspect
         self.kids: list[Node | str] = []
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
 
 
-def _is_noise(tag: str, attributes: str) -> bool:
+def _is_noise(tag: str, attributes: str) -> tuple[bool, bool]:
+    """Whether an element is no article text, and whether words of its class, id or role make that likely."""
     if tag in DROPPED:
-        return True
+        return True, False
     if not attributes or tag in ("html", "body", "article", "main"):
-        return False
+        return False, False
+    suspect = False
     for m in _ATTR.finditer(attributes):
         name, value = m[1].lower(), m[2] or m[3] or m[4] or ""
-        if name in ("class", "id", "role") and _NOISE.search(value):
-            return True
         if name == "hidden" or name == "aria-hidden" and value.lower() == "true" or name == "style" and re.search(r"display\s*:\s*none", value, re.I):
-            return True
-    return False
+            return True, False
+        if name in ("class", "id", "role") and _NOISE.search(" ".join(_MENTION.sub("", x) for x in value.lower().split())):
+            suspect = True
+    return False, suspect
 
 
 def tree(page: str) -> Node:
@@ -111,7 +116,7 @@ def tree(page: str) -> Node:
             now = _close(now, {"p"}, BLOCK - {"p"})
         if tag in _CLOSES:
             now = _close(now, *_CLOSES[tag])
-        node = Node(tag, now, _is_noise(tag, m[3]))
+        node = Node(tag, now, *_is_noise(tag, m[3]))
         now.kids.append(node)
         if tag in VOID:
             continue
@@ -123,9 +128,32 @@ def tree(page: str) -> Node:
             continue
         if not m[3].rstrip().endswith("/") or tag in BLOCK:
             now = node
+    _settle(root)
     return root
 
 
+def _settle(root: Node) -> None:
+    """Makes noise of all suspects but those around the part of the page with most unlinked text.
+
+    A part is a suspect without the suspects in it, or what is in no suspect.
+    """
+    size: dict[Node | None, int] = {None: 0}
+    todo: list[tuple[Node, Node | None, bool]] = [(root, None, False)]
+    while todo:
+        x, part, linked = todo.pop()
+        for k in x.kids:
+            if type(k) is str:
+                if not linked:
+                    size[part] = size.get(part, 0) + len(_SPACE.sub("", k))
+            elif not k.noise:
+                todo.append((k, k if k.suspect else part, linked or k.tag == "a"))
+                k.noise = k.suspect
+    x = max(size, key=size.get)
+    while x is not None:
+        x.noise = x.noise and not x.suspect
+        x = x.parent
+
+
 def _between(low: Node, high: Node) -> list[Node]:
     out = []
     while low is not high:

@@ -57,3 +57,14 @@ def test_blocks_under_the_threshold_are_left_out():
     assert extract(f"<body><div class=wrap><h1>Title of the text</h1>{text}{links}</div></body>").split("\n") == kept
     short = f"<body><div class=wrap>{text}<p>Yes.</p><ul><li>one<li>two</ul><table><tr><td>a<td>b</table><p><a href=x>Source</a></p></div></body>"
     assert extract(short).split("\n")[-6:] == ["Yes.", "one", "two", "a", "b", "Source"]
+
+
+@pytest.mark.parametrize("mark", ["content no-sidebar", "page has-sidebar", "post category-social", "with-comments", "single_with_comments", "page sidebar", "related-content"])
+def test_containers_that_mention_a_noise_word_stay(mark):
+    text = "".join(f"<p>{'Words of the text go on and on here. ' * n}</p>" for n in (5, 4, 6))
+    kept = [("Words of the text go on and on here. " * n).strip() for n in (5, 4, 6)]
+    beside = "<div class=sidebar><p>Side text</p></div><div class=comments>" + "<div class=comment-body><p>One comment of some words.</p></div>" * 30 + "</div>"
+    for tag in ("div", "section"):
+        inner = f"<{tag} class='{mark}'>{text}{beside}</{tag}>"
+        assert extract(f"<body><p>Top</p>{inner}</body>").split("\n")[-3:] == kept
+        assert extract(f"<body><article><h1>T</h1>{inner}</article></body>").split("\n") == ["T", *kept]
