@@ -123,15 +123,25 @@ def _rows(words: dict[str, Counter], longest: int) -> Iterator[pa.RecordBatch]:
             )
 
 
+def _cut(items: dict[int, int], part: int) -> tuple[int, float]:
+    """The count above which ``part`` items have room, and the share of the items of that very count that have room as well."""
+    for n in sorted(items, reverse=True):
+        if items[n] > part:
+            return n, part / items[n]
+        part -= items[n]
+    return 0, 0.0
+
+
 def fit(
-    docs: DataFrame, text: str = "text", lang: str = "lang", sample_rows: int = 40_000, seed: int = 8, max_words: int = 100_000, max_grams: int = 100_000,
+    docs: DataFrame, text: str = "text", lang: str = "lang", sample_rows: int = 40_000, seed: int = 8, max_words: int = 200_000, max_grams: int = 200_000,
     longest: int = 4, alpha: float = 0.5,
 ) -> Model:
     """Learns from rows with text and language; texts without letters teach nothing.
 
     ``sample_rows`` bounds the labelled rows that are read for counting (chosen by a hash of the text);
-    ``max_words`` and ``max_grams`` bound the model, which keeps the most frequent ones. The model is
-    small enough to go to every task.
+    ``max_words`` and ``max_grams`` bound the model. Each language has an equal part of them for its own most frequent
+    ones (equal counts by a hash), what is left goes to the most frequent over all languages, and all single characters stay. The
+    model is small enough to go to every task.
     """
     rows = docs.select(F.col(lang).cast("string").alias("lang"), F.col(text).cast("string").alias("text")).where("lang IS NOT NULL AND text IS NOT NULL")
     n = rows.count()
@@ -140,17 +150,29 @@ def fit(
     counts = rows.mapInArrow(tidy(_counter(longest)), "lang string, is_word boolean, item string, n long").groupBy("lang", "is_word", "item").agg(F.sum("n").alias("n"))
     by_item = counts.groupBy("is_word", "item").agg(F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("by_lang"), F.sum("n").alias("total")).persist()
     try:
-        totals = by_item.select("is_word", F.explode("by_lang").alias("lang", "n")).groupBy("is_word", "lang").agg(F.sum("n").alias("n")).collect()
-        languages = sorted({r["lang"] for r in totals})
-        size = {(r["is_word"], r["lang"]): r["n"] for r in totals}
+        single = ~F.col("is_word") & (F.length("item") == 1)
+        shape = by_item.select("is_word", single.alias("single"), F.explode("by_lang").alias("lang", "n")).groupBy("is_word", "single", "lang", "n").agg(F.count("*").alias("items")).collect()
+        languages = sorted({r["lang"] for r in shape})
+        size: Counter = Counter()
+        for r in shape:
+            size[r["is_word"], r["lang"]] += r["n"] * r["items"]
+        singles = by_item.where(single).count()
         tables = []
-        for is_word, most in ((True, max_words), (False, max_grams)):
+        for is_word, most in ((True, max_words), (False, max(max_grams, singles))):
             n_of = [F.coalesce(F.element_at("by_lang", F.lit(x)), F.lit(0)).alias(f"n{i}") for i, x in enumerate(languages)]
-            top = by_item.where(F.col("is_word") == is_word).orderBy(F.desc("total"), "item").limit(most).select("item", *n_of).toArrow()
-            base = np.array([math.log(size.get((is_word, x), 0) + alpha * max(1, top.num_rows)) for x in languages])
+            own, part = F.lit(False), (most - (0 if is_word else singles)) // max(1, len(languages))
+            for x in languages:
+                least, share = _cut({r["n"]: r["items"] for r in shape if (r["is_word"], r["single"], r["lang"]) == (is_word, False, x)}, part)
+                n = F.coalesce(F.element_at("by_lang", F.lit(x)), F.lit(0))
+                own = own | (n > least) | ((n == least) & (F.pmod(F.xxhash64("item", F.lit(seed)), F.lit(1 << 20)) < int(share * (1 << 20))))
+            top = by_item.where(F.col("is_word") == is_word).orderBy(F.desc(single), F.desc(own), F.desc("total"), "item").limit(most).select("item", *n_of).toArrow()
+            sizes = np.array([max(1, size[is_word, x]) for x in languages], dtype=float)
+            # An equal share for the unseen in all languages: little data must not make unseen items likely.
+            unseen = alpha / sizes.max() if languages else alpha
+            whole = math.log(1 + unseen * max(1, top.num_rows))
             table = np.stack([top.column(f"n{i}").to_numpy() for i in range(len(languages))], axis=1) if languages else np.zeros((0, 0))
-            tables += [top.column("item").to_pylist(), (np.log(table + alpha) - base).astype(np.float32)]
-            floor = math.log(alpha) - base if languages else np.zeros(0)
+            tables += [top.column("item").to_pylist(), (np.log(table / sizes + unseen) - whole).astype(np.float32)]
+            floor = np.full(len(languages), math.log(unseen) - whole)
     finally:
         by_item.unpersist()
     return Model(languages, *tables, floor, longest)

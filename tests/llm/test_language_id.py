@@ -37,3 +37,15 @@ def test_nothing_to_learn_from(spark):
     model = li.fit(df)
     assert li.predict(df, model).count() == 0
     assert li.predict(rows(spark), model).where("lang_pred <> 'und'").count() == 0
+
+
+def test_each_language_has_its_part_of_the_model(spark):
+    many = [(i, " ".join(f"{a}{b}{c}" for a in "bcdfgh" for b in "aeiou" for c in "klmnrs"), "aa") for i in range(20)]
+    rare = [(100, "žluťoučký kůň úpěl ďábelské ódy", "bb"), (101, "水火木金土", "cc")]
+    model = li.fit(spark.createDataFrame(many + rare, "doc_id long, text string, lang string"), max_words=30, max_grams=90)
+    assert {"kůň", "ódy", "水火木金土"} <= set(model.words) and len(model.words) == 30
+    assert set("žťůěďó水火木金土") <= set(model.grams) and len(model.grams) == 90
+    score = model.scorer()
+    assert [score(x)[0] for x in ("kůň", "土金", "bak fes")] == ["bb", "cc", "aa"]
+    few = li.fit(spark.createDataFrame(many + rare, "doc_id long, text string, lang string"), max_words=3, max_grams=1)
+    assert set("žťůěďó水火木金土bcdfgh") <= set(few.grams) and all(len(g) == 1 for g in few.grams)
