@@ -132,21 +132,37 @@ def _cut(items: dict[int, int], part: int) -> tuple[int, float]:
     return 0, 0.0
 
 
+def _level(sizes: list[int], room: int) -> float:
+    """The most of each that fits into ``room`` when smaller ones leave what they do not need."""
+    sizes = sorted(sizes)
+    for i, n in enumerate(sizes):
+        most = room / (len(sizes) - i)
+        if n > most:
+            return most
+        room -= n
+    return float(sizes[-1]) if sizes else 0.0
+
+
 def fit(
     docs: DataFrame, text: str = "text", lang: str = "lang", sample_rows: int = 40_000, seed: int = 8, max_words: int = 200_000, max_grams: int = 200_000,
-    longest: int = 4, alpha: float = 0.5,
+    longest: int = 4, alpha: float = 0.5, doc_id: str = "doc_id",
 ) -> Model:
     """Learns from rows with text and language; texts without letters teach nothing.
 
-    ``sample_rows`` bounds the labelled rows that are read for counting (chosen by a hash of the text);
+    ``sample_rows`` is the expected bound of the labelled rows that are read for counting. They are chosen by a hash of
+    id (where there is one) and text; languages have equal parts, and one with fewer rows than its part is read whole.
     ``max_words`` and ``max_grams`` bound the model. Each language has an equal part of them for its own most frequent
     ones (equal counts by a hash), what is left goes to the most frequent over all languages, and all single characters stay. The
     model is small enough to go to every task.
     """
-    rows = docs.select(F.col(lang).cast("string").alias("lang"), F.col(text).cast("string").alias("text")).where("lang IS NOT NULL AND text IS NOT NULL")
-    n = rows.count()
-    if n > sample_rows:
-        rows = rows.where(F.pmod(F.xxhash64(F.col("text"), F.lit(seed)), F.lit(1 << 20)) < int((1 << 20) * sample_rows / n))
+    ids = [F.col(doc_id).cast("string")] if doc_id in docs.columns else []
+    rows = docs.select(F.col(lang).cast("string").alias("lang"), F.col(text).cast("string").alias("text"), F.xxhash64(*ids, F.col(text), F.lit(seed)).alias("h")).where("lang IS NOT NULL AND text IS NOT NULL")
+    found = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    if sum(found.values()) > sample_rows:
+        most = _level(list(found.values()), sample_rows)
+        cuts = F.create_map(*[F.lit(v) for x, n in found.items() for v in (x, int((1 << 20) * min(1.0, most / n)))])
+        rows = rows.where(F.pmod("h", F.lit(1 << 20)) < F.element_at(cuts, F.col("lang")))
+    rows = rows.select("lang", "text")
     counts = rows.mapInArrow(tidy(_counter(longest)), "lang string, is_word boolean, item string, n long").groupBy("lang", "is_word", "item").agg(F.sum("n").alias("n"))
     by_item = counts.groupBy("is_word", "item").agg(F.map_from_entries(F.collect_list(F.struct("lang", "n"))).alias("by_lang"), F.sum("n").alias("total")).persist()
     try:

@@ -49,3 +49,14 @@ def test_each_language_has_its_part_of_the_model(spark):
     assert [score(x)[0] for x in ("kůň", "土金", "bak fes")] == ["bb", "cc", "aa"]
     few = li.fit(spark.createDataFrame(many + rare, "doc_id long, text string, lang string"), max_words=3, max_grams=1)
     assert set("žťůěďó水火木金土bcdfgh") <= set(few.grams) and all(len(g) == 1 for g in few.grams)
+
+
+def test_sample_is_bounded_with_equal_texts_and_has_every_language(spark):
+    data = [(i, "same text", "aa") for i in range(2000)] + [(i, f"other{i}", "aa") for i in range(2000, 4000)] + [(i, "rare words", "bb") for i in range(4000, 4003)]
+    df = spark.createDataFrame(data, "doc_id long, text string, lang string")
+    for seed in range(3):
+        model = li.fit(df, sample_rows=200, seed=seed)
+        assert model.languages == ["aa", "bb"] and {"same", "rare"} <= set(model.words)
+        same, other = (model.word_table[model.words.index(w), 0] for w in ("same", "other"))
+        assert abs(same - other) < 0.6
+    assert li._level([3, 4000], 200) == 197 and li._level([5, 5], 200) == 5
