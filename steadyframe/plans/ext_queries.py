@@ -28,13 +28,13 @@ def ext(name: str, sql: str | None = None):
 
 
 def _sides(spark: SparkSession, d: str):
-    a = load(table(spark, d, "customer", "c_custkey", "c_nationkey").where("c_custkey <= 700"))
-    b = load(table(spark, d, "orders", F.col("o_custkey").alias("c_custkey"), "o_orderkey").where("o_orderkey <= 3000"))
+    a = load(table(spark, d, "customer", "c_custkey", "c_nationkey"))
+    b = load(table(spark, d, "orders", F.col("o_custkey").alias("c_custkey"), "o_orderkey"))
     return a, b
 
 
-_CO = "(SELECT c_custkey, c_nationkey FROM customer WHERE c_custkey <= 700)"
-_OO = "(SELECT o_custkey AS c_custkey, o_orderkey FROM orders WHERE o_orderkey <= 3000)"
+_CO = "(SELECT c_custkey, c_nationkey FROM customer)"
+_OO = "(SELECT o_custkey AS c_custkey, o_orderkey FROM orders)"
 
 
 @ext("ext_semi", f"SELECT * FROM {_CO} WHERE c_custkey IN (SELECT c_custkey FROM {_OO})")
@@ -103,22 +103,22 @@ def sample(s, d):
     return got.rows(real_only=False).agg(F.count("*").alias("n")).withColumn("all_known", F.lit(known))
 
 
-_X, _Y = "SELECT c_nationkey AS k, c_mktsegment AS v FROM customer WHERE c_custkey <= 600", "SELECT c_nationkey AS k, c_mktsegment AS v FROM customer WHERE c_custkey > 500 AND c_custkey <= 1100"
+_X, _Y = "SELECT c_nationkey AS k FROM customer", "SELECT s_nationkey AS k FROM supplier"
 for _how, _word in (("union_all", "UNION ALL"), ("union", "UNION"), ("intersect_all", "INTERSECT ALL"), ("intersect", "INTERSECT"), ("except_all", "EXCEPT ALL"), ("except", "EXCEPT")):
 
     def _set(s, d, how=_how):
-        c = table(s, d, "customer", F.col("c_nationkey").alias("k"), F.col("c_mktsegment").alias("v"), "c_custkey")
-        return relops.set_operation(load(c.where("c_custkey <= 600").drop("c_custkey")), load(c.where("c_custkey > 500 AND c_custkey <= 1100").drop("c_custkey")), ["k", "v"], how).rows()
+        customers, suppliers = table(s, d, "customer", F.col("c_nationkey").alias("k")), table(s, d, "supplier", F.col("s_nationkey").alias("k"))
+        return relops.set_operation(load(customers), load(suppliers), ["k"], how).rows()
 
     QUERIES[f"ext_{_how}"], SQL[f"ext_{_how}"] = _set, f"{_X} {_word} {_Y}"
 
 
-@ext("ext_monoid", "SELECT o_orderkey, string_agg(substr(o_orderpriority, 1, 1), '' ) OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS path FROM orders WHERE o_orderkey <= 2000")
+@ext("ext_monoid", "SELECT o_orderkey, string_agg(substr(o_orderpriority, 1, 1), '' ) OVER (PARTITION BY o_custkey ORDER BY o_orderkey) AS path FROM orders")
 def monoid(s, d):
     """A scan with an operation that does not commute: text in order."""
     from .op_queries import tag_runs
 
-    t = load(table(s, d, "orders", "o_custkey", "o_orderkey", F.substring("o_orderpriority", 1, 1).alias("p")).where("o_orderkey <= 2000"), ["o_custkey", "o_orderkey"])
+    t = load(table(s, d, "orders", "o_custkey", "o_orderkey", F.substring("o_orderpriority", 1, 1).alias("p")), ["o_custkey", "o_orderkey"])
     joined = Monoid("", lambda a, b: a + b)
     return segscan_many(tag_runs(t, ["o_custkey"]), [Scan("path", "p", "prefix", joined, True)], "_tag").rows().select("o_orderkey", "path")
 

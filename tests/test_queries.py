@@ -41,3 +41,10 @@ def test_the_engine_does_not_need_the_training_data_operators():
     for f in root.rglob("*.py"):
         if "llm" not in f.relative_to(root).parts:
             assert "llm" not in f.read_text(), f
+
+
+@pytest.mark.parametrize("name", [n for n in sorted(registry.sql()) if n.startswith("ext_")])
+def test_surrounding_queries_read_whole_tables(name):
+    import re
+
+    assert not re.search(r"key\s*(<=?|BETWEEN)\s*\d", registry.sql()[name])
