@@ -35,12 +35,17 @@ def test_entry(spark):
 
 
 def test_the_engine_does_not_need_the_training_data_operators():
+    import ast
     import pathlib
 
     root = pathlib.Path(entry.__file__).parent / "steadyframe"
     for f in root.rglob("*.py"):
-        if "llm" not in f.relative_to(root).parts:
-            assert "llm" not in f.read_text(), f
+        if "llm" in f.relative_to(root).parts:
+            continue
+        for node in ast.walk(ast.parse(f.read_text())):
+            names = [a.name for a in node.names] if isinstance(node, ast.Import | ast.ImportFrom) else []
+            names += [node.module or ""] if isinstance(node, ast.ImportFrom) else []
+            assert not any("llm" in n.split(".") or n == "corpus_pipeline" for n in names), f
 
 
 @pytest.mark.parametrize("name", [n for n in sorted(registry.sql()) if n.startswith("ext_")])
