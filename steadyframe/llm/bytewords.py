@@ -2,15 +2,16 @@
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 
 U64 = np.uint64
-#: Odd multiplier of the positional hash and its inverse modulo 2**64.
+#: Odd step between the keys of lanes and of shingle places.
 _STEP = 0x9E3779B97F4A7C15
-_BACK = pow(_STEP, -1, 1 << 64)
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -24,14 +25,11 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def _byte_values() -> np.ndarray:
-    """A random value per byte; A-Z take those of a-z."""
-    values = mix(np.arange(1, 257, dtype=U64) * U64(_STEP)) | U64(1)
-    values[65:91] = values[97:123]
-    return values
-
-
-BYTE_VALUES = _byte_values()
+#: Bytes with A-Z as a-z.
+LOWER = np.arange(256, dtype=np.uint8)
+LOWER[65:91] = LOWER[97:123]
+#: The first k bytes of a lane.
+_FIRST = np.array([(1 << 8 * k) - 1 for k in range(9)], dtype=U64)
 #: Word bytes: all but blank, tab, line feed, vertical tab, form feed, return.
 SPACED = np.ones(256, dtype=bool)
 SPACED[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = False
@@ -41,24 +39,6 @@ ALNUM[0x30:0x3A] = ALNUM[0x41:0x5B] = ALNUM[0x61:0x7B] = True
 ALNUM[0x80:] = True
 
 
-class Powers:
-    """Powers of the step and of its inverse, grown on demand."""
-
-    def __init__(self) -> None:
-        self.up = np.ones(1, dtype=U64)
-        self.down = np.ones(1, dtype=U64)
-
-    def grow(self, n: int) -> None:
-        while len(self.up) < n:
-            k = len(self.up)
-            with np.errstate(over="ignore"):
-                self.up = np.concatenate([self.up, self.up * U64(pow(_STEP, k, 1 << 64))])
-                self.down = np.concatenate([self.down, self.down * U64(pow(_BACK, k, 1 << 64))])
-
-
-_POWERS = Powers()
-
-
 def text_slices(batch: pa.RecordBatch | pa.Table, column: str, most: int = 1 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """(first row, end row, bytes, offsets) of runs of rows of about ``most`` bytes.
 
@@ -84,32 +64,100 @@ def text_slices(batch: pa.RecordBatch | pa.Table, column: str, most: int = 1 <<
         lo = hi
 
 
-def words_of(raw: np.ndarray, offsets: np.ndarray, kind: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Start, end, row and lower-case hash of every word of a run of texts."""
+@dataclass
+class Words:
+    """Words of a run of texts: where each lies, its row, the hash of its lower-case bytes, and these bytes themselves.
+
+    The bytes are in lanes of eight, zero-filled at the end; ``first`` is each word's first lane and, last, their number.
+    """
+
+    start: np.ndarray
+    end: np.ndarray
+    row: np.ndarray
+    hash: np.ndarray
+    lanes: np.ndarray
+    first: np.ndarray
+
+    def __len__(self) -> int:
+        return len(self.start)
+
+
+def words_of(raw: np.ndarray, offsets: np.ndarray, kind: np.ndarray, seed: int = 0) -> Words:
+    """All words of a run of texts.
+
+    A lane is mixed under a key of its place before lanes are added up, so equal bytes at other places, or a swap of
+    parts, give unrelated hashes; there is no algebra between bytes that a repetitive word could follow.
+    """
     n = len(raw)
-    if not n:
-        none = np.zeros(0, dtype=np.int64)
-        return none, none, none, np.zeros(0, dtype=U64)
+    inside = kind[raw]
     edge = np.zeros(n + 1, dtype=bool)
     edge[offsets] = True
-    inside = kind[raw]
     first = inside.copy()
-    first[1:] &= ~inside[:-1] | edge[1:n]
     last = inside
-    last[:-1] &= ~inside[1:] | edge[1:n]
+    if n:
+        first[1:] &= ~inside[:-1] | edge[1:n]
+        last[:-1] &= ~inside[1:] | edge[1:n]
     start = np.flatnonzero(first)
-    end = np.flatnonzero(last)
-    _POWERS.grow(n)
-    with np.errstate(over="ignore"):
-        value = BYTE_VALUES[raw]
-        value *= _POWERS.up[:n]
-        head = value[start]
-        np.cumsum(value, out=value)
-        h = value[end] - value[start] + head
-        h *= _POWERS.down[start]
-        h = mix(h + (end - start + 1).astype(U64) * U64(0xD1342543DE82EF95))
+    end = np.flatnonzero(last) + 1
     row = np.searchsorted(offsets, start, side="right") - 1
-    return start, end + 1, row, h
+    low = np.zeros(n + 8, dtype=np.uint8)
+    np.take(LOWER, raw, out=low[:n])
+    eight = np.ndarray(n + 1, dtype="<u8", buffer=low, strides=(1,))
+    length = end - start
+    lane_end = np.cumsum((length + 7) >> 3)
+    lane_first = np.concatenate([[0], lane_end]).astype(np.int64)
+    lanes = np.empty(lane_first[-1], dtype=U64)
+    lanes[lane_first[:-1]] = eight[start] & _FIRST[np.minimum(length, 8)]
+    long = np.flatnonzero(length > 8)
+    if len(long):
+        more = (length[long] - 1) >> 3
+        place = np.arange(int(more.sum())) - np.repeat(np.cumsum(more) - more, more) + 1
+        at = np.repeat(start[long], more) + 8 * place
+        lanes[np.repeat(lane_first[long], more) + place] = eight[at] & _FIRST[np.minimum(np.repeat(end[long], more) - at, 8)]
+    return Words(start, end, row, _hash(length, lanes, lane_first, seed), lanes, lane_first)
+
+
+def _hash(length: np.ndarray, lanes: np.ndarray, first: np.ndarray, seed: int) -> np.ndarray:
+    """Hashes of words from their lanes."""
+    n = np.diff(first)
+    with np.errstate(over="ignore"):
+        key = mix(np.arange(1, int(n.max(initial=1)) + 1, dtype=U64) * U64(_STEP) + U64(seed))
+        h = mix(lanes[first[:-1]] ^ key[0]) + length.astype(U64) * U64(0xD1342543DE82EF95)
+        long = np.flatnonzero(n > 1)
+        if len(long):
+            more = n[long] - 1
+            head = np.cumsum(more) - more
+            place = np.arange(int(more.sum())) - np.repeat(head, more) + 1
+            h[long] += np.add.reduceat(mix(lanes[np.repeat(first[long], more) + place] ^ key[place]), head)
+        return mix(h)
+
+
+def rehashed(words: Words, seed: int) -> np.ndarray:
+    """The words' hashes under another seed."""
+    return _hash(words.end - words.start, words.lanes, words.first, seed)
+
+
+def joined(parts: list[Words]) -> Words:
+    """Words of several runs as one."""
+    shift = np.cumsum([0, *(len(p.lanes) for p in parts)])
+    first = np.concatenate([*(p.first[:-1] + k for p, k in zip(parts, shift[:-1], strict=True)), shift[-1:]])
+    start, end, row, h, lanes = (np.concatenate([getattr(p, c) for p in parts]) for c in ("start", "end", "row", "hash", "lanes"))
+    return Words(start, end, row, h, lanes, first)
+
+
+def same_words(a: Words, at: np.ndarray, b: Words, of: np.ndarray) -> np.ndarray:
+    """Whether a's words ``at`` have the very lower-case bytes of b's words ``of``, one by one."""
+    same = (a.end - a.start)[at] == (b.end - b.start)[of]
+    same &= a.lanes[a.first[at]] == b.lanes[b.first[of]]
+    n = (a.first[at + 1] - a.first[at]) * same
+    long = np.flatnonzero(n > 1)
+    if len(long):
+        more = n[long] - 1
+        head = np.cumsum(more) - more
+        place = np.arange(int(more.sum())) - np.repeat(head, more) + 1
+        like = a.lanes[np.repeat(a.first[at[long]], more) + place] == b.lanes[np.repeat(b.first[of[long]], more) + place]
+        same[long] = np.logical_and.reduceat(like, head)
+    return same
 
 
 def shingle_sets(raw: np.ndarray, offsets: np.ndarray, size: int = 5) -> tuple[np.ndarray, np.ndarray]:
@@ -119,7 +167,8 @@ def shingle_sets(raw: np.ndarray, offsets: np.ndarray, size: int = 5) -> tuple[n
     a text without words has none.
     """
     rows = len(offsets) - 1
-    _, _, row, h = words_of(raw, offsets, SPACED)
+    found = words_of(raw, offsets, SPACED)
+    row, h = found.row, found.hash
     n_words = np.bincount(row, minlength=rows).astype(np.int64)
     if not len(h):
         return np.zeros(0, dtype=U64), n_words
@@ -157,13 +206,20 @@ def _sequence(h: np.ndarray) -> int:
     return x
 
 
-def set_keys(hashes: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """A 64-bit key of each row's set: rows with equal sets get equal keys. Empty: 0."""
-    out = np.zeros(len(counts), dtype=U64)
-    full = counts > 0
-    if full.any():
-        begin = np.concatenate([[0], np.cumsum(counts)])[:-1]
-        with np.errstate(over="ignore"):
-            sums = np.add.reduceat(mix(hashes ^ U64(0x5851F42D4C957F2D)), begin[full])
-            out[full] = mix(sums + counts[full].astype(U64) * U64(_STEP)) | U64(1)
-    return out
+def set_keys(hashes: np.ndarray, counts: np.ndarray, bits: int = 64) -> tuple[np.ndarray, np.ndarray]:
+    """Two independent 64-bit numbers of each row's set, from one keyed digest of its sorted shingles; equal sets have equal ones.
+
+    The first is cut to ``bits``. Neither is 0 but for an empty set.
+    """
+    out = np.zeros((len(counts), 2), dtype=U64)
+    data = memoryview(np.ascontiguousarray(hashes)).cast("B")
+    at = 0
+    for i, n in enumerate(counts.tolist()):
+        if n:
+            out[i] = np.frombuffer(hashlib.blake2b(data[8 * at : 8 * (at + n)], digest_size=16).digest(), dtype="<u8")
+            at += n
+    key = out[:, 0] & U64((1 << bits) - 1)
+    second = out[:, 1].copy()
+    for x in (key, second):
+        x[(x == 0) & (counts > 0)] = 1
+    return key, second

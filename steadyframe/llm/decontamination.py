@@ -14,7 +14,7 @@ from __future__ import annotations
 import hashlib
 import pickle
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -22,16 +22,20 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .binfiles import Part, read_range
-from .bytewords import ALNUM, text_slices, words_of
+from .bytewords import ALNUM, Words, joined, rehashed, same_words, text_slices, words_of
 from .fm_index import FmIndex
 from .shared import extended, shared_root, tidy
 
 
 @dataclass
 class Phrases:
-    """Windows of benchmark items as rows of word symbols."""
+    """Windows of benchmark items as rows of word symbols.
 
-    vocabulary: np.ndarray
+    Symbol k + 1 stands for ``words`` number k; their hashes ascend and differ (``seed`` is such that they do).
+    """
+
+    words: Words
+    seed: int
     symbols: np.ndarray
     lengths: np.ndarray
     items: list[list[str]]
@@ -39,21 +43,33 @@ class Phrases:
     @classmethod
     def of(cls, rows: list[tuple[str | None, str | None]], width: int) -> Phrases:
         """rows: item id as text and whole text; null texts give no window."""
-        found: dict[tuple[int, ...], set[str]] = {}
+        found: dict[tuple[bytes, ...], set[str]] = {}
         for item, text in rows:
             raw = (text or "").encode()
-            h = words_of(np.frombuffer(raw, dtype=np.uint8), np.array([0, len(raw)]), ALNUM)[3].tolist()
+            w = words_of(np.frombuffer(raw, dtype=np.uint8), np.array([0, len(raw)]), ALNUM)
+            low = raw.lower()  # of bytes: A-Z alone
+            h = [low[a:z] for a, z in zip(w.start.tolist(), w.end.tolist(), strict=True)]
             for i in range(max(1, len(h) - width + 1) if h else 0):
                 found.setdefault(tuple(h[i : i + width]), set()).add(item or "")
-        vocabulary = np.array(sorted({w for p in found for w in p}), dtype=np.uint64)
+        distinct = sorted({w for p in found for w in p})
+        raw = np.frombuffer(b" ".join(distinct), dtype=np.uint8)
+        seed = 0
+        while True:
+            words = words_of(raw, np.array([0, len(raw)]), ALNUM, seed)
+            if len(np.unique(words.hash)) == len(distinct):
+                break
+            seed += 1
+        by = np.argsort(words.hash)
+        number = {w: k + 1 for k, w in enumerate(distinct[i] for i in by.tolist())}
+        raw = np.frombuffer(b" ".join(number), dtype=np.uint8)
         symbols = np.zeros((len(found), width), dtype=np.int64)
         for i, p in enumerate(found):
-            symbols[i, : len(p)] = np.searchsorted(vocabulary, np.array(p, dtype=np.uint64)) + 1
-        return cls(vocabulary, symbols, np.array([len(p) for p in found], dtype=np.int64), [sorted(x) for x in found.values()])
+            symbols[i, : len(p)] = [number[w] for w in p]
+        return cls(words_of(raw, np.array([0, len(raw)]), ALNUM, seed), seed, symbols, np.array([len(p) for p in found], dtype=np.int64), [sorted(x) for x in found.values()])
 
 
 def phrase_blocks(benchmark: DataFrame, item_id: str, text: str, width: int, block_bytes: int) -> Iterator[Phrases]:
-    """Blocks of phrases, each from at most about ``block_bytes`` of item text."""
+    """Blocks of phrases, each from at most about ``block_bytes`` of item text; the driver makes one at a time."""
     rows = benchmark.select(F.col(item_id).cast("string").alias("item"), F.col(text).cast("string").alias("text")).where("text IS NOT NULL")
     total = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = max(1, -(-int(total) // block_bytes))
@@ -62,14 +78,22 @@ def phrase_blocks(benchmark: DataFrame, item_id: str, text: str, width: int, blo
         yield Phrases.of([(r["item"], r["text"]) for r in block.toLocalIterator()], width)
 
 
-def find_in_shard(words: np.ndarray, rows: np.ndarray, phrases: Phrases) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(phrase, first word, row) of every occurrence in a shard's words; rows says which text each word is of."""
+def find_in_shard(words: Words, phrases: Phrases) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(phrase, first word, row) of every occurrence in a shard's words.
+
+    A word has a phrase word's symbol only if hash and bytes agree.
+    """
     none = np.zeros(0, dtype=np.int64)
     if not len(phrases.lengths) or not len(words):
         return none, none, none
-    at = np.searchsorted(phrases.vocabulary, words)
-    at[at == len(phrases.vocabulary)] = 0
-    symbol = np.where(phrases.vocabulary[at] == words, at + 1, 0)
+    rows, vocabulary = words.row, phrases.words.hash
+    hashes = words.hash if not phrases.seed else rehashed(words, phrases.seed)
+    at = np.searchsorted(vocabulary, hashes)
+    at[at == len(vocabulary)] = 0
+    hit = np.flatnonzero(vocabulary[at] == hashes)
+    hit = hit[same_words(words, hit, phrases.words, at[hit])]
+    symbol = np.zeros(len(words), dtype=np.int64)
+    symbol[hit] = at[hit] + 1
     least = int(phrases.lengths.min())
     known = symbol > 0
     head = known.copy()
@@ -87,7 +111,7 @@ def find_in_shard(words: np.ndarray, rows: np.ndarray, phrases: Phrases) -> tupl
     origin = np.full(len(text), -1, dtype=np.int64)
     text[np.arange(len(keep)) + shift] = symbol[keep]
     origin[np.arange(len(keep)) + shift] = keep
-    index = FmIndex(text, len(phrases.vocabulary) + 1)
+    index = FmIndex(text, len(vocabulary) + 1)
     which, place = index.locate(*index.search(phrases.symbols, phrases.lengths))
     first = origin[place]
     return which, first, rows[first]
@@ -102,12 +126,13 @@ def _matcher(blocks: list, shard_words: int):
 
     def shard(kept: pa.RecordBatch | pa.Table, parts: list) -> pa.RecordBatch:
         n = kept.num_rows
-        start, end, row, h = (np.concatenate(x) for x in zip(*parts, strict=True))
-        cover = np.zeros(len(h) + 1, dtype=np.int64)
+        words = joined(parts)
+        start, end, row = words.start, words.end, words.row
+        cover = np.zeros(len(words) + 1, dtype=np.int64)
         hits: dict[int, set[str]] = {}
         for b in blocks:
             phrases = load(b)
-            which, first, of = find_in_shard(h, row, phrases)
+            which, first, of = find_in_shard(words, phrases)
             np.add.at(cover, first, 1)
             np.add.at(cover, first + phrases.lengths[which], -1)
             if len(which):
@@ -135,11 +160,11 @@ def _matcher(blocks: list, shard_words: int):
         tables, parts, n, words = [], [], 0, 0
         for b in batches:
             for lo, hi, raw, offsets in text_slices(b, "__sf_text"):
-                start, end, row, h = words_of(raw, offsets, ALNUM)
-                base = offsets[row]
-                parts.append((start - base, end - base, row + n, h))
+                w = words_of(raw, offsets, ALNUM)
+                base = offsets[w.row]
+                parts.append(replace(w, start=w.start - base, end=w.end - base, row=w.row + n))
                 tables.append(pa.Table.from_batches([b.slice(lo, hi - lo)]).drop_columns(["__sf_text"]))
-                n, words = n + hi - lo, words + len(h)
+                n, words = n + hi - lo, words + len(w)
                 if words >= shard_words:
                     yield shard(pa.concat_tables(tables), parts)
                     tables, parts, n, words = [], [], 0, 0
@@ -157,19 +182,18 @@ def contamination(
 
     spans are merged byte ranges of the UTF-8 text to remove. Items of fewer words than ``width`` are one window; items
     and texts without words (null and empty ones) match nothing. A null item id counts as the empty text;
-    rows of one item id are one item. Empty tables give no rows, or rows without hits. No row is shuffled.
+    rows of one item id are one item. Repeated document rows each give their row. Empty tables give no rows, or rows without hits. No row is shuffled.
     """
     spark: SparkSession = docs.sparkSession
-    blocks = list(phrase_blocks(benchmark, item_id, item_text, width, block_bytes)) if benchmark is not None else []
-    if len(blocks) == 1:
-        sent: list = [spark.sparkContext.broadcast(blocks[0])]
-    else:
-        folder, sent = shared_root(spark), []
-        for k, b in enumerate(blocks):
-            part, data = Part(folder, k, "phrases"), pickle.dumps(b)
-            part.write(data)
-            part.close()
-            sent.append((part.uri, 0, len(data)))
+    folder, sent, held = shared_root(spark), [], None
+    for k, b in enumerate(phrase_blocks(benchmark, item_id, item_text, width, block_bytes) if benchmark is not None else ()):
+        data, held = pickle.dumps(b), b if k == 0 else None
+        part = Part(folder, k, "phrases")
+        part.write(data)
+        part.close()
+        sent.append((part.uri, 0, len(data)))
+    if held is not None:
+        sent = [spark.sparkContext.broadcast(held)]
     rows = docs.select(*keep, F.col(text).cast("string").alias("__sf_text"))
     return rows.mapInArrow(tidy(_matcher(sent, shard_words)), extended(rows, 1, SPAN))
 

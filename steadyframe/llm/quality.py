@@ -40,7 +40,8 @@ _KINDS = _kinds()
 def features(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Feature ids of each row, end to end, and how many each has: distinct words and a level of each shape."""
     rows = len(offsets) - 1
-    _, _, row, h = words_of(raw, offsets, ALNUM)
+    found = words_of(raw, offsets, ALNUM)
+    row, h = found.row, found.hash
     n_words = np.bincount(row, minlength=rows)
     word = (h >> np.uint64(20)).astype(np.int64) % WORDS
     key = np.unique(row * WORDS + word)

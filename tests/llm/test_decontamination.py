@@ -71,3 +71,28 @@ def test_empty_tables_and_clean_rows(spark):
     docs = spark.createDataFrame([(1, "a b", "k")], "doc_id long, text string, contaminated string")
     assert dc.drop_contaminated(docs, none).collect() == docs.collect()
     assert dc.contamination(docs.limit(0), none).count() == 0
+
+
+def test_long_structured_words_and_repeated_rows(spark):
+    from test_jaccard_join import parity_word
+
+    one, two = parity_word(1024), parity_word(1024, "b", "a")
+    tail = " b c d e f g h i j"
+    docs = [(1, one + tail), (2, two + tail), (3, "x " + two.upper() + tail), (2, two + tail)]
+    items = [(1, one + tail), (2, "c " + "y" * 100_000)]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    got = [(r.doc_id, r.n_hit, r.contaminated) for r in dc.contamination(spark.createDataFrame(docs, "doc_id long, text string"), bench).collect()]
+    assert sorted(got) == [(1, 10, True), (2, 0, False), (2, 0, False), (3, 0, False)]
+
+
+def test_words_of_one_hash_are_told_apart():
+    """A doc word of a phrase word's hash but other bytes is no phrase word, and phrase words of one hash get another seed."""
+    phrases = dc.Phrases.of([("1", "aa bb cc")], 10)
+    raw = np.frombuffer(b"aa bb cc aa xx cc", dtype=np.uint8)
+    words = dc.words_of(raw, np.array([0, len(raw)]), dc.ALNUM)
+    words.hash[4] = words.hash[1]
+    which, first, _ = dc.find_in_shard(words, phrases)
+    assert (which.tolist(), first.tolist()) == ([0], [0])
+    phrases.seed, phrases.words.hash = 3, dc.rehashed(phrases.words, 3)
+    order = np.argsort(phrases.words.hash)
+    assert len(order) == 3 and len(set(phrases.words.hash.tolist())) == 3

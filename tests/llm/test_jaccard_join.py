@@ -7,6 +7,7 @@ from hypothesis import given
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from steadyframe.llm import bytewords as bw
 from steadyframe.llm import jaccard_join as jj
 from steadyframe.llm.components import connected
 
@@ -63,7 +64,7 @@ def corpus():
     return rows
 
 
-@pytest.mark.parametrize("how", [{}, {"max_frequent": 0}, {"entries_per_block": 50}, {"wide": 2, "chunk": 4}])
+@pytest.mark.parametrize("how", [{}, {"entries_per_block": 50, "wide": 2, "chunk": 4}, {"key_bits": 3, "max_frequent": 0, "wide": 3, "rounds": 0}])
 def test_components_are_those_of_brute_force(spark, how):
     rows = corpus()
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("key", F.lit("clash")).repartition(4)
@@ -75,11 +76,63 @@ def test_nothing(spark):
     assert jj.near_duplicate_groups(spark.createDataFrame([], "doc_id long, text string")).count() == 0
 
 
-def test_one_of_each_group_stays(spark):
+def kept_rows(rows):
+    """What stays, as a multiset: by the components of brute force, one row each; rows without words as they are."""
+    no_words = [r for r in rows if not (r[1] or "").strip(" \t\n\x0b\x0c\r")]
+    return sorted({c for _, n, c in brute(rows) if n}) + sorted(i for i, _ in no_words)
+
+
+def test_one_of_each_group_stays(spark, how={"most_sent": 0}):
     rows = corpus()
-    out = jj.drop_near_copies(spark.createDataFrame(rows, "doc_id long, text string").withColumn("n", F.lit(0)))
-    want = sorted({c for _, _, c in brute(rows)})
-    assert out.columns == ["doc_id", "text", "n"] and sorted({r.doc_id for r in out.collect()}) == want
+    out = jj.drop_near_copies(spark.createDataFrame(rows, "doc_id long, text string").withColumn("n", F.lit(0)), **how)
+    assert out.columns == ["doc_id", "text", "n"] and sorted(r.doc_id for r in out.collect()) == sorted(kept_rows(rows))
+
+
+def test_repeated_rows_and_ids_and_null_ids(spark):
+    a, b = "one two three four five six seven eight nine", "one two three four five six seven eight nine ten"
+    rows = [(1, a), (1, a), (3, a), (5, a), (5, "a text that is like no other one"), (5, b), (None, a), (None, "null ids and nothing else here"), (None, "null ids and nothing else here"), (7, ""), (7, ""), (8, None), (9, "null ids of no group at all")]
+    out = jj.drop_near_copies(spark.createDataFrame(rows, "doc_id long, text string").withColumn("key", F.lit(1)))
+    got = sorted(((r.doc_id, r.text) for r in out.collect()), key=str)
+    assert got == sorted([(1, a), (5, "a text that is like no other one"), (None, "null ids and nothing else here"), (7, ""), (7, ""), (8, None), (9, "null ids of no group at all")], key=str)
+
+
+def parity_word(n, a="a", b="b"):
+    out = a
+    while len(out) < n:
+        out += out.translate(str.maketrans(a + b, b + a))
+    return out
+
+
+@given(st.integers(1, 11), st.lists(st.sampled_from(["ab", "ba", "aa", "bb", "abba", "baab", "a"]), min_size=1, max_size=60))
+def test_structured_words_have_hashes_of_their_own(k, parts):
+    one = parity_word(1 << k)
+    two = one.translate(str.maketrans("ab", "ba"))
+    long = "".join(parts)
+    words = list(dict.fromkeys([one, two, long, long[::-1], long + "a", "b" + long, one + two, two + one]))
+    raw = np.frombuffer(" ".join(words).encode(), dtype=np.uint8)
+    found = bw.words_of(raw, np.array([0, len(raw)]), bw.SPACED)
+    assert len(found) == len(set(found.hash.tolist())) == len(words)
+    n = np.arange(len(words))
+    assert [[bool(x) for x in bw.same_words(found, np.full(len(n), i), found, n)] for i in range(len(n))] == [[i == j for j in range(len(n))] for i in range(len(n))]
+
+
+def test_long_structured_words_link_nothing(spark):
+    one, two = parity_word(1024), parity_word(1024, "b", "a")
+    rows = [(1, f"{one} a b c d"), (2, f"{two} a b c d"), (3, f"{one.upper()} a b c d"), (4, "x" * 300_000 + " a b c d")]
+    got = jj.near_duplicate_groups(spark.createDataFrame(rows, "doc_id long, text string")).select("doc_id", "n_shingles", "component_id")
+    assert sorted(tuple(r) for r in got.collect()) == brute(rows)
+
+
+@given(st.integers(1, 400), st.integers(1, 400), st.integers(0, 400))
+def test_bounds_never_exceed_what_linked_sets_share(n, m, both):
+    both = min(both, n, m)
+    if 100 * both < 75 * (n + m - both):
+        return
+    # The worst case: as many shared shingles as there is room for lie behind the kept entries of one side.
+    kept = [x - -(-75 * x // 100) + 1 for x in (n, m)]
+    at_least = min(both - min(both, n - kept[0]), both - min(both, m - kept[1]))
+    o, most = jj.least_overlap(n, m, 75, 100), max(n, m)
+    assert 1 <= o - (-(-75 * most // 100) - 1) <= at_least
 
 
 @given(st.sets(st.integers(0, 2**64 - 1), min_size=1, max_size=80), st.sets(st.integers(0, 2**64 - 1), max_size=80))
