@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import materialise, tidy
+from .shared import hot_keys, join_hot, materialise, tidy
 
 #: Links that a task turns into a forest.
 LINKS_PER_TASK = 200_000
@@ -44,15 +44,18 @@ def connected(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     trees = own.repartition(tasks).mapInArrow(tidy(_forest), "a long, b long").select(F.col("a").alias("node"), F.col("b").alias("other"))
     trees = materialise(trees.distinct(), "forest")
     both = trees.unionByName(trees.select(F.col("other").alias("node"), F.col("node").alias("other")))
-    labels = materialise(both.groupBy("node").agg(F.least(F.col("node"), F.min("other")).alias("label")), "labels0")
+    labels = materialise(both.groupBy("node").agg(F.least(F.col("node"), F.min("other")).alias("label"), F.count("*").alias("links")), "labels0")
+    # The root of a large forest has most links of all.
+    hot = materialise(hot_keys(labels, "node", "links", tasks * LINKS_PER_TASK), "hot").select(F.col("__sf_hot"))
+    labels = labels.select("node", "label")
     k = 0
     while True:
         k += 1
-        seen = both.join(labels.select(F.col("node").alias("other"), "label"), "other").groupBy("node").agg(F.min("label").alias("near"))
+        seen = join_hot(both, labels.select(F.col("node").alias("other"), "label"), "other", hot, by=("node",)).groupBy("node").agg(F.min("label").alias("near"))
         step = labels.join(seen, "node").select("node", "label", F.least("label", "near").alias("next"))
         jump = labels.select(F.col("node").alias("at"), F.col("label").alias("far"))
         least = F.least("next", F.coalesce("far", "next"))
-        new = step.join(jump, step["next"] == jump["at"], "left").select("node", least.alias("label"), (least != F.col("label")).alias("changed"))
+        new = join_hot(step, jump.withColumnRenamed("at", "next"), "next", hot, "left", by=("node",)).select("node", least.alias("label"), (least != F.col("label")).alias("changed"))
         new = materialise(new, f"labels{k}")
         labels = new.select("node", "label")
         if not new.where("changed").limit(1).count():

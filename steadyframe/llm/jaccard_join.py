@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from .bytewords import mix, set_keys, shingle_sets, text_slices
 from .components import connected, merged
-from .shared import materialise, tidy
+from .shared import hot_keys, join_hot, materialise, tidy
 
 U64 = np.uint64
 #: Orders of rows from which wide columns draw their leaders.
@@ -488,12 +488,9 @@ class JaccardJoin:
     def _scan(self, function, schema: str) -> DataFrame:
         return self.rows.mapInArrow(tidy(function), schema)
 
-    def _possible(self, pairs: DataFrame, docs: DataFrame) -> DataFrame:
+    def _possible(self, pairs: DataFrame, classes: DataFrame) -> DataFrame:
         """The pairs that sketches allow: bounds on sizes and parities, which no link fails."""
-        keys = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
-        found = docs.join(keys, "key", "left_semi").groupBy("key").agg(F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"))
-        found = materialise(found, "sketches")
-        x, y = (found.select(F.col("key").alias(k), F.col("n").alias(f"n{k}"), F.col("sketch").alias(f"s{k}")) for k in "ab")
+        x, y = (classes.select(F.col("key").alias(k), F.col("n").alias(f"n{k}"), F.col("sketch").alias(f"s{k}")) for k in "ab")
         met = pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "sa", "sb")
         return materialise(met.mapInArrow(tidy(_sieve(self.t_num, self.t_den)), "a long, b long"), "possible")
 
@@ -563,6 +560,7 @@ class JaccardJoin:
         size, t, bits = self.size, (self.t_num, self.t_den), self.key_of.bits
         profile = materialise(self._scan(lambda it: _profile(it, size, bits), PROFILE), "profile")
         docs = self._unique_keys(profile)
+        classes = materialise(docs.where("key <> 0").groupBy("key").agg(F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"), F.min("doc_id").alias("least"), F.count("*").alias("class_size")), "classes")
         frequent = self._most(profile.where("kind = 1").groupBy("key").agg(F.sum("n").alias("n")))
         total = docs.agg(F.sum("n_shingles")).first()[0] or 0
         blocks = max(8, int(total * (self.t_den - self.t_num) // self.t_den // self.per_block))
@@ -579,21 +577,22 @@ class JaccardJoin:
                 break
         product = materialise(dealt().mapInArrow(tidy(_product(*t, self.wide)), PRODUCT), "product")
         pairs = materialise(self._counted(product), "pairs")
-        links = materialise(self._verify(self._possible(pairs, docs)), "links")
+        links = materialise(self._verify(self._possible(pairs, classes)), "links")
         labels = connected(links)
         postings = product.where("kind = 1").select(F.col("a").alias("posting"), F.col("b").alias("key")).distinct()
-        extra = materialise(self._open_pairs(postings, labels, pairs, docs), "open_pairs")
+        extra = materialise(self._open_pairs(postings, labels, pairs, classes), "open_pairs")
         if extra.limit(1).count():
             labels = merged(labels, materialise(self._verify(extra), "more_links"))
-        classes = docs.where("key <> 0").groupBy("key").agg(F.min("doc_id").alias("least"), F.count("*").alias("class_size"))
-        grouped = classes.join(labels, classes["key"] == labels["node"], "left").select(classes["key"], "least", "class_size", F.coalesce("label", classes["key"]).alias("label"))
-        component = grouped.groupBy("label").agg(F.min("least").alias("component_id"))
-        by_key = grouped.join(component, "label").select("key", F.col("label").alias("component_key"), "component_id", "class_size")
-        # One class can hold a third of all rows; its rows are dealt by key and number.
-        out = docs.join(by_key, "key", "left")
+        grouped = materialise(classes.join(labels, classes["key"] == labels["node"], "left").select(classes["key"], "least", "class_size", F.coalesce("label", classes["key"]).alias("component_key")), "grouped")
+        component = grouped.groupBy("component_key").agg(F.min("least").alias("component_id"), F.count("*").alias("__sf_classes"))
+        rows, all_classes = (x.count() for x in (docs, grouped))
+        by_key = join_hot(grouped, component, "component_key", hot_keys(component, "component_key", "__sf_classes", all_classes), by=("key",))
+        by_key = by_key.select("key", "component_key", "component_id", "class_size")
+        # One class, or one component of classes, can hold a third of all rows.
+        out = join_hot(docs.drop("sketch", "second"), by_key, "key", hot_keys(classes, "key", "class_size", rows), "left", by=("doc_id", "text_a"))
         return out.select("doc_id", "n_shingles", F.when(F.col("key") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), F.col("key").alias("class_key"), F.coalesce("class_size", F.lit(1)).alias("class_size"), "component_key", "text_a", "text_b")
 
-    def _open_pairs(self, postings: DataFrame, labels: DataFrame, done: DataFrame, docs: DataFrame) -> DataFrame:
+    def _open_pairs(self, postings: DataFrame, labels: DataFrame, done: DataFrame, classes: DataFrame) -> DataFrame:
         """Pairs of one posting in different components that sizes and sketches allow, not yet verified.
 
         Postings with the same least component meet as one group, for near copies share many of them and each pair should
@@ -605,10 +604,9 @@ class JaccardJoin:
         rest = materialise(_met(known, mixed).select(F.col("least").alias("posting"), "key", "label").distinct(), "open_groups")
         sizes = rest.groupBy("posting").agg(F.count("*").alias("rows"))
         rest = _met(rest, sizes).withColumn("chunks", (1 + F.floor((F.col("rows") - 1) / self.chunk)).cast("int"))
-        found = docs.join(rest.select("key").distinct(), "key", "left_semi").groupBy("key").agg(F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"))
         own = F.pmod(F.xxhash64("key", "posting"), F.col("chunks")).cast("int")
         dealt = rest.select("posting", "key", "label", "chunks", own.alias("own")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
-        dealt = dealt.select("posting", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "key", "label").join(found, "key")
+        dealt = dealt.select("posting", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "key", "label").join(classes.select("key", "n", "sketch"), "key")
         met = dealt.repartition("posting", "i", "j").sortWithinPartitions("posting", "i", "j", "label", "key")
         pairs = met.select("posting", "i", "j", "own", "key", "label", "n", "sketch").mapInArrow(tidy(_meet(self.t_num, self.t_den)), "a long, b long").distinct()
         return pairs.join(done, ["a", "b"], "left_anti")
@@ -643,8 +641,9 @@ def drop_near_copies(docs: DataFrame, text: str = "text", doc_id: str = "doc_id"
     found = near_duplicate_groups(docs, text=text, doc_id=doc_id, **how).where("component_key IS NOT NULL")
     row = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_a", "text_b")
     groups = materialise(found.select("component_key", row.alias("row")), "near_groups")
-    stay = groups.groupBy("component_key").agg(F.min("row").alias("first"), F.count("*").alias("rows")).where("rows > 1").select("component_key", "first")
-    told = materialise(groups.join(stay, "component_key").select("row", (F.col("row") == F.col("first")).alias("stays")), "told")
+    stay = groups.groupBy("component_key").agg(F.min("row").alias("first"), F.count("*").alias("rows")).where("rows > 1")
+    met = join_hot(groups, stay, "component_key", hot_keys(stay, "component_key", "rows", groups.count()), by=("row",))
+    told = materialise(met.select("row", (F.col("row") == F.col("first")).alias("stays")), "told")
     gone = told.where("NOT stays").select("row").distinct().select(F.col("row.doc_id").alias("__sf_id"), F.col("row.text_a").alias("__sf_a"), F.col("row.text_b").alias("__sf_b"))
     gone = materialise(gone, "gone")
     kept_twice = told.where("stays").groupBy("row").count().where("count > 1").limit(1).count()

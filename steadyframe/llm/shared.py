@@ -12,6 +12,7 @@ from collections.abc import Callable, Iterator
 import pyarrow as pa
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 
@@ -68,3 +69,28 @@ def tidy(function: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]
 def tasks_for(spark: SparkSession, rows: int, rows_per_task: int, least: int = 1) -> int:
     """Number of partitions so that each holds about ``rows_per_task`` rows."""
     return max(least, -(-int(rows) // int(rows_per_task)))
+
+
+#: A key of at least this many rows, and of at least the second's share of all rows, is hot; so at most that many keys are.
+HOT_ROWS, HOT_KEYS, HOT_PARTS = 10_000, 100_000, 64
+
+
+def hot_keys(sized: DataFrame, key: str, size: str, rows: int) -> DataFrame:
+    """The hot keys of a table of ``rows`` rows, from their sizes: few by the definition, so that they can go to all tasks."""
+    return sized.where(F.col(size) >= max(HOT_ROWS, rows // HOT_KEYS)).select(F.col(key).alias("__sf_hot"))
+
+
+def join_hot(rows: DataFrame, known: DataFrame, key: str, hot: DataFrame, how: str = "inner", by: tuple[str, ...] = ()) -> DataFrame:
+    """``rows`` joined with ``known`` (one row per key) on ``key``; rows of hot keys are dealt to ``HOT_PARTS`` parts by a hash of the columns ``by``.
+
+    ``known`` is copied to each part for hot keys alone.
+    """
+    if not hot.limit(1).count():
+        return rows.join(known, key, how)
+    sent = F.broadcast(hot.distinct())
+    is_hot = lambda d: d.join(sent, d[key] == sent["__sf_hot"], "left")
+    part = F.when(F.col("__sf_hot").isNotNull(), F.pmod(F.xxhash64(*by), F.lit(HOT_PARTS)).cast("int")).otherwise(0)
+    last = F.when(F.col("__sf_hot").isNotNull(), HOT_PARTS - 1).otherwise(0)
+    dealt = is_hot(rows).withColumn("__sf_part", part).drop("__sf_hot")
+    copies = is_hot(known).withColumn("__sf_part", F.explode(F.sequence(F.lit(0), last))).drop("__sf_hot")
+    return dealt.join(copies, [key, "__sf_part"], how).drop("__sf_part")

@@ -144,3 +144,12 @@ def test_sketches_never_exceed_the_true_difference(a, b):
 def test_long_paths_are_one_component(spark):
     links = spark.createDataFrame([(k, k + 1) for k in range(40)] + [(100, 101)], "a long, b long")
     assert {r.node: r.label for r in connected(links).collect()} == {**{k: 0 for k in range(41)}, 100: 100, 101: 100}
+
+
+def test_hot_classes_and_components_are_dealt_to_parts(spark, monkeypatch):
+    from steadyframe.llm import shared
+
+    monkeypatch.setattr(shared, "HOT_ROWS", 5)
+    rows = corpus()
+    got = jj.near_duplicate_groups(spark.createDataFrame(rows, "doc_id long, text string").repartition(4)).select("doc_id", "n_shingles", "component_id")
+    assert sorted((tuple(r) for r in got.collect()), key=str) == brute(rows)
