@@ -2,11 +2,12 @@
 
 The page is read into a tree; elements that are never article text (menus, scripts, notices ...) are
 taken out. What only a class, id or role marks as such is taken out unless it holds the largest part of the body's
-unlinked text. For each node its characters and tags, and those inside links, give a link-adjusted
+unlinked text; only names of which every word is known count. For each node its characters and tags, and those inside links, give a link-adjusted
 number of characters per tag; a node's density sum adds up the densities of its children. The node with the
-largest sum is the core. An article or main element around the core is returned whole. Without one, the outermost
-node below body on the path to the core is returned, and the least density on the path from body to the core is
-the threshold for the blocks below it: beside the core those under it are left out, but for headings; in the core only
+largest sum is the core, and the least density on the path from body to the core is the threshold.
+
+An article element around the core is returned whole, with other articles that reach the threshold; else a main element. Without either, the outermost
+node below body on the path to the core is returned, and blocks below the threshold are left out: beside the core those under it, but for headings; in the core only
 those groups under it whose characters are mostly in links.
 """
 
@@ -35,17 +36,24 @@ DROPPED = frozenset(
     "nav header footer aside form script style noscript template head title textarea button select option input iframe object embed svg canvas dialog menu audio video map "
     "xmp noembed noframes label fieldset".split()
 )
-#: Words in a class, id or role that mark menus, notices, adverts, comments and the like.
-_NOISE = re.compile(
-    r"(?:^|[\s_-])(?:ads?|advert\w*|sponsor\w*|promo\w*|banner\w*|cookies?|consent|gdpr|notice\w*|popup|modal|newsletter|subscribe|sidebar\w*|side-?bar|widget\w*|nav\w*|menu\w*|breadcrumbs?|"
-    r"header|masthead|footer|foot|copyright|legal|disclaimer|comments?|commentlist|comment-\w+|respond|disqus|replies|related|recommend\w*|share|sharing|social|toolbar|pagination|pager|tags|"
-    r"search\w*|login|signup|skip|alert|complementary|contentinfo|navigation)(?=$|[\s_-])",
-    re.I,
+#: Words that, as a whole name in a class, id or role, mark menus, notices, adverts, comments and the like.
+NOISE = frozenset(
+    "ad ads adv advert adverts advertisement advertisements advertising sponsor sponsors sponsored sponsorship promo promos promotion promoted banner banners cookie cookies consent gdpr "
+    "notice notices popup popups modal newsletter subscribe subscription sidebar sidebars widget widgets nav navbar navigation menu menus breadcrumb breadcrumbs header masthead footer foot copyright "
+    "comment comments commentlist comments-list respond disqus reply replies share sharing social toolbar pagination pager login signup signin skip alert alerts complementary contentinfo".split()
+)
+#: Words that also name subjects: they mark such parts outside of article and main elements only.
+SUBJECTS = frozenset("legal disclaimer related recommend recommended recommendation recommendations tags search header foot alert alerts promotion respond reply replies subscription".split())
+#: Words that say no more than that there is a part.
+PARTS = frozenset(
+    "area bar block body bottom box button buttons card cell container content count form frame group icon icons inner item items left link links list message module outer overlay panel part "
+    "placeholder posts right row section side site slot stories top unit wrap wrapper the main page primary secondary global thread".split()
 )
-#: From here on a class or id says what there is not, or what there is beside, or a subject.
-_MENTION = re.compile(r"(?:^|[_-])(?:no|not|non|has|have|with|without|category|cat|topic)[_-].*", re.S)
-_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
-_ATTR = re.compile(r"([^\s=\"'/>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
+_NAME = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])|\d+(?:x\d+)?|[^\W\d_a-zA-Z]+")
+_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)", re.S)
+#: From the end of a tag's name: blanks, or one attribute. An unquoted value runs to a blank or the tag's end, whatever is in it.
+_BLANK = re.compile(r"[\s/]+")
+_ATTR = re.compile(r"([^\s/>][^\s/>=]*)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"'][^\s>]*)|([\"'])|(?=>)))?")
 _SPACE = re.compile(r"\s+")
 #: What an opening tag closes, up to the nearest of the second set.
 _CLOSES = {
@@ -60,28 +68,73 @@ _ENDS_P = BLOCK - {"body", "html", "caption", "legend", "optgroup", "option", "t
 
 
 class Node:
-    __slots__ = ("tag", "parent", "kids", "noise", "suspect", "chars", "tags", "link_chars", "link_tags", "density", "total")
+    __slots__ = ("tag", "parent", "kids", "noise", "suspect", "within", "chars", "tags", "link_chars", "link_tags", "density", "total")
 
     def __init__(self, tag: str, parent: Node | None, noise: bool = False, suspect: bool = False) -> None:
         self.tag, self.parent, self.noise, self.suspect = tag, parent, noise, suspect
         self.kids: list[Node | str] = []
+        self.within = tag in ("article", "main") or parent is not None and parent.within
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
 
 
-def _is_noise(tag: str, attributes: str) -> tuple[bool, bool]:
+def _attributes(page: str, at: int) -> tuple[int, list[tuple[str, str]], bool]:
+    """Where the tag ends whose name ended at ``at``, its attributes, and whether it closes itself.
+
+    The value of a quote that is never closed ends at the next tag end.
+    """
+    found, n, closed = [], len(page), False
+    while at < n:
+        c = page[at]
+        if c == ">":
+            return at + 1, found, closed
+        m = _BLANK.match(page, at)
+        if m:
+            closed, at = m.group()[-1] == "/", m.end()
+            continue
+        closed = False
+        m = _ATTR.match(page, at)
+        if m[5]:
+            end = page.find(">", m.end())
+            end = n if end < 0 else end
+            found.append((m[1].lower(), page[m.end() : end]))
+            at = end
+        else:
+            found.append((m[1].lower(), m[2] or m[3] or m[4] or ""))
+            at = m.end()
+    return n, found, closed
+
+
+def _named(value: str) -> tuple[bool, bool]:
+    """Whether a class, id or role names a noise part, and whether it does outside of articles.
+
+    Each name is split at hyphens, underscores and capitals; all its words must be of the lists, so a name that goes on to
+    say something else (share-price, no-sidebar, related-work) marks nothing.
+    """
+    noise = outside = False
+    for name in value.split():
+        words = [w.lower() for w in _NAME.findall(name)]
+        words = [w for w in words if w not in PARTS and not w[0].isdigit()]
+        if words and all(w in NOISE or w in SUBJECTS for w in words):
+            outside = True
+            noise = noise or any(w in NOISE and w not in SUBJECTS for w in words)
+    return noise, outside
+
+
+def _is_noise(tag: str, attributes: list[tuple[str, str]], in_article: bool) -> tuple[bool, bool]:
     """Whether an element is no article text, and whether words of its class, id or role make that likely."""
     if tag in DROPPED:
         return True, False
     if not attributes or tag in ("html", "body", "article", "main"):
-        return False, False
+        suspect = tag == "article" and any(a in ("class", "id", "role") and _named(v)[0] for a, v in attributes)
+        return False, suspect
     suspect = False
-    for m in _ATTR.finditer(attributes):
-        name, value = m[1].lower(), m[2] or m[3] or m[4] or ""
+    for name, value in attributes:
         if name == "hidden" or name == "aria-hidden" and value.lower() == "true" or name == "style" and re.search(r"display\s*:\s*none", value, re.I):
             return True, False
-        if name in ("class", "id", "role") and _NOISE.search(" ".join(_MENTION.sub("", x) for x in value.lower().split())):
-            suspect = True
+        if name in ("class", "id", "role"):
+            noise, outside = _named(value)
+            suspect = suspect or noise or outside and not in_article
     return False, suspect
 
 
@@ -100,9 +153,10 @@ def tree(page: str) -> Node:
         tag = m[2]
         if tag is None:
             if m.group().startswith("<![CDATA["):
-                now.kids.append(m.group()[9:-3])
+                now.kids.append(m.group()[9:].removesuffix("]]>"))
             continue
         tag = tag.lower()
+        at, attributes, closed = _attributes(page, at)
         if m[1]:
             up = now
             while up is not root and up.tag != tag:
@@ -116,7 +170,7 @@ def tree(page: str) -> Node:
             now = _close(now, {"p"}, BLOCK - {"p"})
         if tag in _CLOSES:
             now = _close(now, *_CLOSES[tag])
-        node = Node(tag, now, *_is_noise(tag, m[3]))
+        node = Node(tag, now, *_is_noise(tag, attributes, now.within))
         now.kids.append(node)
         if tag in VOID:
             continue
@@ -126,7 +180,7 @@ def tree(page: str) -> Node:
             node.kids.append(page[at : end.start() if end else n])
             at = end.end() if end else n
             continue
-        if not m[3].rstrip().endswith("/") or tag in BLOCK:
+        if not closed or tag in BLOCK:
             now = node
     _settle(root)
     return root
@@ -186,6 +240,7 @@ def densities(root: Node) -> list[Node]:
     """Sets characters, tags, composite density and density sum of every node."""
     nodes = _ordered(root)
     for x in reversed(nodes):
+        x.chars = x.tags = x.link_chars = x.link_tags = 0
         for k in x.kids:
             if type(k) is str:
                 x.chars += len(_SPACE.sub("", k))
@@ -209,7 +264,8 @@ def densities(root: Node) -> list[Node]:
     return nodes
 
 
-def main_node(root: Node) -> Node:
+def main_nodes(root: Node) -> list[Node]:
+    """The nodes that hold the main text, in page order."""
     nodes = densities(root)
     body = next((x for x in nodes if x.tag == "body"), root)
     articles = [x for x in nodes if x.tag in ("article", "main") and x.chars]
@@ -217,12 +273,18 @@ def main_node(root: Node) -> Node:
     if articles and not any(x.tag in ("article", "main") for x in [*_between(core, root), root]):
         core = max(articles, key=lambda x: x.total)
     path = [x for x in _between(core, root) if x is not body][::-1]
-    around = [x for x in path if x.tag in ("article", "main")]
+    least = min(x.density for x in [body, *path])
+    around = next((x for x in path if x.tag == "article"), None)
+    if around is not None:
+        # An article is returned whole, with those beside it that the threshold and their links allow.
+        outer = [x for x in articles if x.tag == "article" and not any(y.tag == "article" for y in _between(x.parent, root))]
+        return [x for x in outer if x is around or x.density >= least and 2 * x.link_chars <= x.chars]
+    around = [x for x in path if x.tag == "main"]
     if around:
-        return around[-1]
+        return [around[-1]]
     found = next((x for x in path if x.tag not in ("html", "#root")), core)
-    _leave_out(found, core, nodes, min(x.density for x in [body, *path]))
-    return found
+    _leave_out(found, core, nodes, least)
+    return [found]
 
 
 def _leave_out(found: Node, core: Node, nodes: list[Node], least: float) -> None:
@@ -280,7 +342,7 @@ def extract(page: str | None) -> str:
     """Main text of a page; empty where there is none."""
     if not page:
         return ""
-    return "\n".join(blocks(main_node(tree(page))))
+    return "\n".join(b for node in main_nodes(tree(page)) for b in blocks(node))
 
 
 def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -291,7 +353,11 @@ def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def extract_pages(pages: DataFrame, html_column: str = "html", keep: tuple[str, ...] = ("page_id", "url")) -> DataFrame:
-    """Columns ``keep``, text, n_chars of every row; a null page has the empty text. Rows are independent: no shuffle."""
+    """Columns ``keep``, text, n_chars of every row, in one pass without a shuffle.
+
+    Null and empty pages have the empty text; a page without markup is its own text. Rows are independent: repeated rows
+    give repeated results, an empty table none. Only the columns ``keep`` and the page are read, so other names cannot clash.
+    """
     rows = pages.select(*keep, F.col(html_column).cast("string").alias("__sf_html"))
     return rows.mapInArrow(tidy(_extract), extended(rows, 1, "text string, n_chars long"))
 

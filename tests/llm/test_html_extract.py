@@ -2,7 +2,7 @@ import pytest
 from hypothesis import given
 from hypothesis import strategies as st
 
-from steadyframe.llm.html_extract import densities, extract, extract_pages, tree
+from steadyframe.llm.html_extract import blocks, densities, extract, extract_pages, main_nodes, tree
 
 FULL = """<!DOCTYPE html><html><head><title>T</title><style>p{}</style><script>if (a < b) "</p>";</script></head><body>
 <header><h1>Site</h1></header><nav><ul><li><a href=/a>Home</a><li><a href=/b>About</a></ul></nav>
@@ -68,3 +68,92 @@ def test_containers_that_mention_a_noise_word_stay(mark):
         inner = f"<{tag} class='{mark}'>{text}{beside}</{tag}>"
         assert extract(f"<body><p>Top</p>{inner}</body>").split("\n")[-3:] == kept
         assert extract(f"<body><article><h1>T</h1>{inner}</article></body>").split("\n") == ["T", *kept]
+
+
+@pytest.mark.parametrize(
+    ("inside", "want"),
+    [
+        ("<p data-x=it's>I don't know</p>", "I don't know"),
+        ('<p title="foo>Some text</p>', "Some text"),
+        ("<p title='a > b' class=x>Some text</p>", "Some text"),
+        ("<p title = \"it's\" data-y='say \"hi\"'>Some text</p>", "Some text"),
+        ("<p class='search-results-discussion'>Some text</p>", "Some text"),
+        ("<div class='share-price'>Some text</div>", "Some text"),
+        ("<p class='legal-analysis'>Some text</p>", "Some text"),
+        ("<p class=legal>Some text</p>", "Some text"),
+        ("<section id='related-work'>Some text</section>", "Some text"),
+        ("<![CDATA[abcdef", "abcdef"),
+        ("<![CDATA[abcdef]]>", "abcdef"),
+        ("<div class='ad-slot'>Buy</div><div id=cookieNotice>We use</div><ul class='share-buttons'><li>x</ul><div class='comment-list'>First!</div><p>Some text", "Some text"),
+        ("<br/><img src=a/b><p/>Some<b/> text", "Some text"),
+    ],
+)
+def test_attributes_and_names(inside, want):
+    page = f"<body><nav><a href=/>Home</a></nav><article><h1>Head</h1>{inside}"
+    assert extract(page) == f"Head\n{want}"
+
+
+def test_all_articles_of_a_page():
+    text = "Words of the text go on and on here. " * 6
+    page = f"<body><article><p>{text}</p></article><div class=ad>Buy</div><article><p>{text}</p><article><p>{text}</p></article></article><article><a href=x>Teaser of another page</a></article></body>"
+    assert extract(page).split("\n") == [text.strip()] * 3
+
+
+def brute_density(x, share):
+    """The composite density by its definition, each node from its whole subtree."""
+    import math
+
+    def walk(n, linked):
+        for k in n.kids:
+            if isinstance(k, str):
+                yield ("c", len("".join(k.split())), linked)
+            elif not k.noise:
+                here = linked or k.tag == "a"
+                yield ("t", 1, here)
+                yield from walk(k, here)
+
+    seen = list(walk(x, False))
+    c, t = (sum(v for kind, v, _ in seen if kind == w) for w in "ct")
+    lc, lt = (sum(v for kind, v, link in seen if kind == w and link) for w in "ct")
+    if not c:
+        return 0.0
+    base = math.log(c / max(1, c - lc) * lc + share * c + math.e)
+    return c / max(1, t) * max(0.0, math.log(c / max(1, lc) * max(1, t) / max(1, lt)) / base)
+
+
+@st.composite
+def trees(draw, depth=4):
+    if depth == 0 or draw(st.booleans()):
+        return draw(st.sampled_from(["word ", "several words of text ", "x", ""]))
+    tag = draw(st.sampled_from(["div", "p", "a", "section", "b"]))
+    return f"<{tag}>" + "".join(draw(st.lists(trees(depth=depth - 1), max_size=4))) + f"</{tag}>"
+
+
+@given(st.lists(trees(), max_size=5))
+def test_densities_and_the_core_against_their_definition(parts):
+    root = tree("<body>" + "".join(parts) + "</body>")
+    nodes = densities(root)
+    body = next(x for x in nodes if x.tag == "body")
+    for x in nodes:
+        assert x.density == pytest.approx(brute_density(x, body.link_chars / body.chars if body.chars else 0.0))
+        assert x.total == pytest.approx(sum(k.density for k in x.kids if not isinstance(k, str) and not k.noise))
+    core = max(nodes, key=lambda x: x.total)
+    (found,) = main_nodes(root)
+    assert core is found or core in list(_below(found)) or found in list(_below(core))
+    assert list(blocks(found)) == extract("<body>" + "".join(parts) + "</body>").split("\n") or not list(blocks(found))
+
+
+def _below(x):
+    for k in x.kids:
+        if not isinstance(k, str):
+            yield k
+            yield from _below(k)
+
+
+def test_repeated_rows_empty_tables_and_very_long_pages(spark):
+    long = "<article>" + "<p>word</p>" * 50_000 + "</article>"
+    rows = [(1, "u", "<p>x</p>", "n"), (1, "u", "<p>x</p>", "n"), (2, None, "", "n"), (3, "v", long, "n")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string, text string")
+    got = sorted(((r.page_id, r.n_chars) for r in extract_pages(df).collect()))
+    assert got == [(1, 1), (1, 1), (2, 0), (3, 50_000 * 5 - 1)]
+    assert extract_pages(df.limit(0)).count() == 0
