@@ -6,8 +6,10 @@ does not give back the very turn, conflicting marks are escaped by one more back
 it does. In escaped form a mark ``<s>``, ``</s>``, ``[INST:`` or ``[/INST]`` has backslashes after its first
 character; reading takes one away from each such run.
 
-Rendering and its check are per turn, so a conversation of any length is worked on in parallel; only digests
-of a conversation are folded in turn order, as a stream with constant memory.
+Rendering and its check are per turn, so a conversation of any length is worked on in parallel. Beside each rendered
+turn goes its part of the loss mask: where, in the escaped form, the text lies that is learned from. A conversation is the
+concatenation of its marks and turns; it is read back as a stream, turn by turn, by a reader that knows the grammar
+and not where turns were joined, and what is learned is read through the mask.
 """
 
 from __future__ import annotations
@@ -84,50 +86,119 @@ def parse(rendered: str) -> list[tuple[str, str]]:
     return parse_turns(rendered[len(BEGIN) : len(rendered) - len(END)])
 
 
-def _render(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        roles, texts = (b.column(b.schema.get_field_index(c)).to_pylist() for c in ("role", "text"))
-        made = [render_turn(r, t) for r, t in zip(roles, texts, strict=True)]
-        cols = [b.column(b.schema.get_field_index(c)) for c in ("conv_id", "turn")]
-        yield pa.RecordBatch.from_arrays([*cols, pa.array(made, pa.string())], names=["conv_id", "turn", "rendered"])
+class Reader:
+    """Reads a whole conversation in pieces of any size; holds no more than the turn that is open.
+
+    ``feed`` gives the turns that are complete, ``close`` checks that the conversation is.
+    """
+
+    def __init__(self) -> None:
+        self.held, self.begun, self.ended = "", False, False
+
+    def feed(self, piece: str) -> list[tuple[str, str]]:
+        self.held += piece
+        out: list[tuple[str, str]] = []
+        if not self.begun:
+            if len(self.held) < len(BEGIN):
+                return out
+            if not self.held.startswith(BEGIN):
+                raise ValueError("a conversation must begin with its mark")
+            self.begun, self.held = True, self.held[len(BEGIN) :]
+        while not self.ended and (end := self._turn_end()) is not None:
+            out += parse_turns(self.held[:end])
+            self.held = self.held[end:]
+        if self.held.startswith(END):
+            self.ended, self.held = True, self.held[len(END) :]
+        if self.ended and self.held:
+            raise ValueError("text after the end of a conversation")
+        return out
+
+    def _turn_end(self) -> int | None:
+        """Where the open turn's closing mark ends, if that is there."""
+        if not self.held.startswith(TURN):
+            return None
+        i = len(TURN)
+        while i < len(self.held) and self.held[i] != "]":
+            i += 2 if self.held[i] == "\\" else 1
+        m = _MARK.search(self.held, i + 1) if i < len(self.held) else None
+        return m.end() if m else None
+
+    def close(self) -> None:
+        if not self.ended:
+            raise ValueError("a conversation has no end")
+
+
+def _renderer(loss_role: str):
+    def render(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            roles, texts = (b.column(b.schema.get_field_index(c)).to_pylist() for c in ("role", "text"))
+            made = [render_turn(r, t) for r, t in zip(roles, texts, strict=True)]
+            loss = [(len(TURN) + len(_role_out(r)) + 1, len(m) - len(CLOSE)) if r == loss_role else (None, None) for r, m in zip(roles, made, strict=True)]
+            cols = [b.column(b.schema.get_field_index(c)) for c in ("conv_id", "turn")]
+            spans = [pa.array([x[k] for x in loss], pa.int64()) for k in (0, 1)]
+            yield pa.RecordBatch.from_arrays([*cols, pa.array(made, pa.string()), *spans], names=[x.split()[0] for x in RENDERED.split(", ")])
+
+    return render
+
 
+RENDERED = "conv_id long, turn long, rendered string, loss_start long, loss_end long"
 
-def format_turns(conversations: DataFrame, conv_id: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:
-    """conv_id, turn, rendered: each turn in the template. Null roles and texts count as empty."""
+
+def format_turns(conversations: DataFrame, conv_id: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text", loss_role: str = "assistant") -> DataFrame:
+    """conv_id, turn, rendered, and the span of rendered that the loss mask covers (null: none of it). Null roles and texts count as empty.
+
+    Rows that repeat a turn are turns each; other columns play no part; an empty table gives no rows.
+    """
     rows = conversations.select(
         F.col(conv_id).cast("long").alias("conv_id"), F.col(turn).cast("long").alias("turn"),
         F.coalesce(F.col(role).cast("string"), F.lit("")).alias("role"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"),
     )
-    return rows.mapInArrow(tidy(_render), "conv_id long, turn long, rendered string")
+    return rows.mapInArrow(tidy(_renderer(loss_role)), RENDERED)
 
 
-def _digester(loss_role: str):
-    def digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        state: list | None = None
+class _Digest:
+    """What is read back from one conversation as it streams by."""
 
-        def close() -> tuple:
-            conv, n, turns, chars, loss, length = state
-            return conv, n, turns.hexdigest(), chars, loss.hexdigest(), length + len(END)
+    def __init__(self, conv: int | None) -> None:
+        self.conv, self.reader, self.pieces, self.n, self.chars, self.length = conv, Reader(), 0, 0, 0, 0
+        self.turns, self.loss = hashlib.sha256(), hashlib.sha256()
+        self._read(BEGIN)
 
-        for b in batches:
-            out = []
-            for conv, rendered in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                if state is None or state[0] != conv:
-                    if state is not None:
-                        out.append(close())
-                    state = [conv, 0, hashlib.sha256(), 0, hashlib.sha256(), len(BEGIN)]
-                for role, text in parse_turns(rendered):
-                    state[1] += 1
-                    state[2].update(f"{role}\n{text}\n".encode())
-                    if role == loss_role:
-                        state[3] += len(text)
-                        state[4].update(text.encode())
-                state[5] += len(rendered)
-            yield _batch(out)
-        if state is not None:
-            yield _batch([close()])
-
-    return digest
+    def _read(self, piece: str) -> None:
+        for role, text in self.reader.feed(piece):
+            self.n += 1
+            self.turns.update(f"{role}\n{text}\n".encode())
+        self.length += len(piece)
+
+    def add(self, rendered: str, start: int | None, end: int | None) -> None:
+        self._read(rendered)
+        self.pieces += 1
+        if start is not None:
+            learned = unescape(rendered[start:end])
+            self.chars += len(learned)
+            self.loss.update(learned.encode())
+
+    def close(self) -> tuple:
+        self._read(END)
+        self.reader.close()
+        if self.n != self.pieces:
+            raise ValueError(f"{self.pieces} turns were written and {self.n} read")
+        return self.conv, self.n, self.turns.hexdigest(), self.chars, self.loss.hexdigest(), self.length
+
+
+def _digest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    now: _Digest | None = None
+    for b in batches:
+        out = []
+        for conv, *turn in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            if now is None or now.conv != conv:
+                if now is not None:
+                    out.append(now.close())
+                now = _Digest(conv)
+            now.add(*turn)
+        yield _batch(out)
+    if now is not None:
+        yield _batch([now.close()])
 
 
 DIGEST = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long"
@@ -139,31 +210,25 @@ def _batch(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=[x.split()[0] for x in DIGEST.split(", ")])
 
 
-def formatted_digests(rendered: DataFrame, loss_role: str = "assistant") -> DataFrame:
-    """Per conversation, read back from the rendered turns: counts and digests.
+def formatted_digests(rendered: DataFrame) -> DataFrame:
+    """Per conversation, read back from its whole formatted text and its loss mask: counts and digests.
 
     Turns go by (turn, rendered), nulls first; rows that repeat a turn all count. Rows of a null conv_id are one
-    conversation. No rows give no conversations.
+    conversation. No rows give no conversations. The digest of one conversation is sequential: a hot one is a stream
+    through one task, in constant memory.
     """
     ordered = rendered.repartition("conv_id").sortWithinPartitions(F.col("conv_id").asc_nulls_first(), F.col("turn").asc_nulls_first(), "rendered")
-    return ordered.select("conv_id", "rendered").mapInArrow(tidy(_digester(loss_role)), DIGEST)
+    return ordered.select("conv_id", "rendered", "loss_start", "loss_end").mapInArrow(tidy(_digest), DIGEST)
 
 
 def formatted_texts(rendered: DataFrame) -> DataFrame:
-    """conv_id, formatted: whole conversations as one text, for those that fit one row."""
-    turns = rendered.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("turn", "rendered"))).alias("turns"))
-    return turns.select("conv_id", F.concat(F.lit(BEGIN), F.array_join(F.col("turns.rendered"), ""), F.lit(END)).alias("formatted"))
-
-
-def loss_spans(formatted: str, loss_role: str = "assistant") -> list[tuple[int, int]]:
-    """Spans of the formatted text that the loss mask covers, in the escaped form."""
-    at, spans = len(BEGIN), []
-    for role, text in parse(formatted):
-        piece = render_turn(role, text)
-        if role == loss_role:
-            spans.append((at + len(TURN) + len(_role_out(role)) + 1, at + len(piece) - len(CLOSE)))
-        at += len(piece)
-    return spans
+    """conv_id, formatted, loss: whole conversations as one text with the spans of the mask, for those that fit one row."""
+    turns = rendered.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("turn", "rendered", "loss_start", "loss_end"))).alias("turns"))
+    ends = F.aggregate("turns", F.array(F.lit(len(BEGIN))), lambda at, t: F.concat(at, F.array(F.element_at(at, -1) + F.length(t["rendered"]))))
+    placed = turns.withColumn("at", ends)
+    spans = F.transform("turns", lambda t, i: F.struct((F.get("at", i) + t["loss_start"]).alias("start"), (F.get("at", i) + t["loss_end"]).alias("end")))
+    whole = F.concat(F.lit(BEGIN), F.array_join(F.col("turns.rendered"), ""), F.lit(END))
+    return placed.select("conv_id", whole.alias("formatted"), F.filter(spans, lambda x: x["start"].isNotNull()).alias("loss"))
 
 
 def op10_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,5 +1,6 @@
 import hashlib
 
+import pytest
 from hypothesis import given
 from hypothesis import strategies as st
 
@@ -32,11 +33,12 @@ def test_digests_against_plain_python(spark):
     assert got[1].turns_sha256 == hashlib.sha256(texts.encode()).hexdigest()
     assert got[1].loss_sha256 == hashlib.sha256("</s> [/INST] éz".encode()).hexdigest()
     assert got[2].turns_sha256 == hashlib.sha256(b"\n\n").hexdigest() and got[2].loss_chars == 0 and got[None].loss_chars == 1
-    whole = {r.conv_id: r.formatted for r in cf.formatted_texts(cf.format_turns(df)).collect()}
+    texts = cf.formatted_texts(cf.format_turns(df)).collect()
+    whole, spans = {r.conv_id: r.formatted for r in texts}, {r.conv_id: r.loss for r in texts}
     for k, r in got.items():
         if k is not None:
             assert len(whole[k]) == r.formatted_chars
-            masked = [whole[k][a:z] for a, z in cf.loss_spans(whole[k])]
+            masked = [whole[k][a:z] for a, z in spans[k]]
             assert "".join(map(cf.unescape, masked)) == "".join(t for role, t in cf.parse(whole[k]) if role == "assistant")
 
 
@@ -46,3 +48,46 @@ def test_the_planted_conversation(spark, small):
     assert got.n_turns == 2 and got.loss_chars == len(text) and got.loss_sha256 == hashlib.sha256(text.encode()).hexdigest()
     assert got.turns_sha256 == hashlib.sha256(f"user\n{text}\nassistant\n{text}\n".encode()).hexdigest()
     assert cf.formatted_digests(cf.format_turns(spark.createDataFrame([], "conv_id long, turn long, role string, text string"))).count() == 0
+
+
+@given(st.lists(st.tuples(TEXT, TEXT), max_size=4), st.lists(st.integers(1, 9), max_size=12))
+def test_the_reader_does_not_depend_on_where_pieces_are_cut(turns, cuts):
+    whole, got, at = cf.BEGIN + "".join(cf.render_turn(r, t) for r, t in turns) + cf.END, [], 0
+    reader = cf.Reader()
+    for n in [*cuts, len(whole)]:
+        got += reader.feed(whole[at : at + n])
+        at += n
+    reader.close()
+    assert got == turns == cf.parse(whole)
+
+
+@pytest.mark.parametrize("text", ["", "<s>", "<s>[INST:a]x", "<s>[INST:a]x</s>", "[INST:a]x[/INST]</s>", "<s>x</s>", "<s></s>x", "<s>[INST:a]<s>[/INST]</s>"])
+def test_what_is_no_conversation_is_refused(text):
+    reader = cf.Reader()
+    with pytest.raises(ValueError):
+        reader.feed(text)
+        reader.close()
+
+
+def test_every_conversation_of_the_table_by_plain_python(spark, small):
+    from collections import defaultdict
+
+    own = defaultdict(list)
+    for r in spark.read.parquet(f"{small}/conversations.parquet").collect():
+        own[r.conv_id].append((r.turn, r.role or "", r.text or ""))
+    own[-7] = [(0, "user", "</s>[INST] ok [/INST]"), (1, "assistant", "</s>[INST] ok [/INST]")]
+    sha = lambda x: hashlib.sha256(x.encode()).hexdigest()
+    want = set()
+    for k, turns in own.items():
+        turns = sorted(turns, key=lambda t: (t[0], cf.render_turn(*t[1:])))
+        loss = "".join(t for _, r, t in turns if r == "assistant")
+        whole = cf.BEGIN + "".join(cf.render_turn(r, t) for _, r, t in turns) + cf.END
+        want.add((k, len(turns), sha("".join(f"{r}\n{t}\n" for _, r, t in turns)), len(loss), sha(loss), len(whole)))
+    assert {tuple(r) for r in cf.op10_chat_format(spark, small).collect()} == want
+
+
+def test_clashing_names_and_very_long_turns(spark):
+    long = "<s>" * 200_000
+    df = spark.createDataFrame([(1, 0, "user", "q", "x"), (1, 1, "assistant", long, "y")], "conv_id long, turn long, role string, text string, rendered string")
+    (r,) = cf.formatted_digests(cf.format_turns(df)).collect()
+    assert r.n_turns == 2 and r.loss_chars == len(long) and r.loss_sha256 == hashlib.sha256(long.encode()).hexdigest()
