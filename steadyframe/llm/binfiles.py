@@ -5,6 +5,7 @@ from __future__ import annotations
 import os
 import uuid
 
+import numpy as np
 from pyarrow import fs
 
 
@@ -39,3 +40,10 @@ def read_range(uri: str, offset: int, length: int) -> bytes:
     where, path = store(uri)
     with where.open_input_file(path) as f:
         return f.read_at(length, offset)
+
+
+def fitting(ids: np.ndarray, dtype: str) -> np.ndarray:
+    """Ids as ``dtype``; an id that it cannot hold is an error and never another id."""
+    if len(ids) and int(ids.max()) > np.iinfo(dtype).max:
+        raise ValueError(f"id {int(ids.max())} does not fit {np.dtype(dtype).name}")
+    return ids.astype(dtype)

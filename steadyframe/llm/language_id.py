@@ -206,22 +206,28 @@ def _predictor(model):
 
 
 def predict(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """Columns ``keep`` with lang_pred and score of each row's whole text."""
+    """Columns ``keep`` with lang_pred and score of each row's whole text.
+
+    Null and empty texts, and those without a letter, are ``und`` with score 0. Rows are independent: repeated ones give
+    repeated results, an empty table none. Only the columns ``keep`` and the text are read.
+    """
     sent = docs.sparkSession.sparkContext.broadcast(model)
     rows = docs.select(*keep, F.col(text).cast("string").alias("__sf_text"))
     return rows.mapInArrow(tidy(_predictor(sent)), extended(rows, 1, "lang_pred string, score double"))
 
 
-def drop_undetermined(docs: DataFrame, model: Model, text: str = "text") -> DataFrame:
+def drop_undetermined(docs: DataFrame, model: Model, text: str = "text", lang: str | None = None) -> DataFrame:
     """``docs`` without rows of no determinable language (null, or no letter); all columns are kept.
 
-    A model that has learned no language rejects by letters alone.
+    Where the column ``lang`` is named, its nulls become the predicted language. A model that has learned no language rejects by
+    letters alone. Repeated rows stay each; an empty table stays empty.
     """
     if not model.languages:
         return docs.where(F.coalesce(F.col(f"`{text}`").cast("string").rlike(r"\p{L}"), F.lit(False)))
     whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__sf_doc"), F.col(f"`{text}`").alias("__sf_own"))
-    found = predict(whole, model, text="__sf_own", keep=("__sf_doc",))
-    return found.where(F.col("lang_pred") != UNDETERMINED).select("__sf_doc.*")
+    found = predict(whole, model, text="__sf_own", keep=("__sf_doc",)).where(F.col("lang_pred") != UNDETERMINED)
+    told = lambda c: F.coalesce(F.col(f"__sf_doc.`{c}`"), F.col("lang_pred")) if c == lang else F.col(f"__sf_doc.`{c}`")
+    return found.select(*[told(c).alias(c) for c in docs.columns])
 
 
 def held_out(doc_id: str = "doc_id"):

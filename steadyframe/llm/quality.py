@@ -16,7 +16,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bytewords import ALNUM, text_slices, words_of
-from .shared import materialise, tidy
+from .shared import hot_keys, join_hot, materialise, tidy
 
 WORDS = 1 << 18
 SHAPES, LEVELS = 9, 16
@@ -172,8 +172,9 @@ def hierarchical_quality(docs: DataFrame, weights: np.ndarray, text: str = "text
     """doc_id, host, path, p_doc, p_host, p_path, quality, toxic, kept of every row.
 
     ``host`` and ``path`` are columns of ``docs`` (defaults: source, and source with lang); nulls are a site of
-    their own. Null and empty texts are scored by shape alone. Sites of very many rows are summed before they are
-    shuffled; the join back leaves it to Spark to split a hot site. An empty table gives no rows.
+    their own. Null and empty texts are scored by shape alone. Sites are summed before they are
+    shuffled, and rows of a hot site are dealt to parts for the join back. Repeated rows count and come out each. Other columns
+    play no part. An empty table gives no rows.
     """
     host = F.col("source") if host is None else host
     path = F.concat_ws("/", F.col("source"), F.col("lang")) if path is None else path
@@ -199,7 +200,11 @@ def hierarchical_quality(docs: DataFrame, weights: np.ndarray, text: str = "text
             sites = sites.withColumn(f"path_{v}", (F.col(v) + k * F.col(f"host_{v}")) / (F.col("n") + k))
     finally:
         paths.unpersist()
-    joined = found.join(sites.drop("n", "good", "bad"), ["host", "path"])
+    # A site can hold a third of all rows.
+    site = F.struct("host", "path")
+    hot = hot_keys(sites.withColumn("__sf_site", site), "__sf_site", "n", int(n))
+    known = sites.select(site.alias("__sf_site"), "host_good", "host_bad", "path_good", "path_bad")
+    joined = join_hot(found.withColumn("__sf_site", site), known, "__sf_site", hot, by=("doc_id", "good")).drop("__sf_site")
 
     def posterior(v: str) -> Column:
         odds = _logit(F.greatest(F.lit(1e-12), F.least(F.lit(1 - 1e-12), F.col(v)))) + _logit(F.col(f"path_{v}")) - _logit(F.lit(prior[v]))

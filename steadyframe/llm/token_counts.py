@@ -18,7 +18,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .binfiles import Part, read_range
+from .binfiles import Part, fitting, read_range
 from .shared import materialise, shared_root, tidy
 from .tokens import default_vocabulary, encoder
 
@@ -38,7 +38,7 @@ def _writer(folder: str, vocabulary: str, end_id: int, kind: str):
                 ids = e.ids(texts[i].as_py())
                 if (ids == end_id).any():
                     raise ValueError(f"a text holds the separator {end_id}")
-                part.write(np.append(ids, np.uint32(end_id)).astype(kind).tobytes())
+                part.write(fitting(np.append(ids, np.uint32(end_id)), kind).tobytes())
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array([part.uri] * b.num_rows), pa.array(np.arange(n, n + b.num_rows))], names=["doc_id", "file", "ordinal"]
             )
@@ -52,7 +52,7 @@ def _writer(folder: str, vocabulary: str, end_id: int, kind: str):
 def write_token_files(docs: DataFrame, folder: str, text: str = "text", doc_id: str = "doc_id", vocabulary: str | None = None, end_id: int = END_ID, dtype: str = "<u2") -> DataFrame:
     """Writes one flat file per task and returns doc_id, file, ordinal of each document.
 
-    ``end_id`` must be an id that texts never have (one that has it is an error), and fit ``dtype``.
+    ``end_id`` must be an id that texts never have (one that has it is an error); an id that does not fit ``dtype`` is an error.
     Null and empty texts are documents of no ids; repeated rows are written each; null ids stay null; an
     empty table writes nothing.
     """

@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .binfiles import Part, read_range
+from .binfiles import Part, fitting, read_range
 from .binpack import best_fit_decreasing, offsets_in_bins
 from .shared import materialise, shared_root, tidy
 from .tokens import default_vocabulary, encoder
@@ -70,7 +70,7 @@ def _packer(folder: str, vocabulary: str, end_id: int, pad_id: int, width: int,
         for b in batches:
             ids_of, texts = b.column(0).to_pylist(), b.column(1)
             for i, doc in enumerate(ids_of):
-                ids = np.append(e.ids(texts[i].as_py()), np.uint32(end_id)).astype(dtype)
+                ids = fitting(np.append(e.ids(texts[i].as_py()), np.uint32(end_id)), dtype)
                 pieces.extend((doc, at, len(ids), ids[at : at + width]) for at in range(0, len(ids), width))
                 held += len(ids)
                 if held >= run_tokens:
@@ -91,7 +91,7 @@ def write_packed(
     """Writes the files and returns the index, one row per piece.
 
     Null and empty texts hold the end id alone; repeated rows are written each; null ids stay null; an
-    empty table writes nothing.
+    empty table writes nothing. Other columns play no part. An id that does not fit ``dtype`` is an error.
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     pack = _packer(folder, vocabulary or default_vocabulary(), end_id, pad_id, width, run_tokens, dtype)
@@ -104,28 +104,42 @@ def _reader(width: int, dtype: str, rows_at_once: int = 256):
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         name, base, ids, marks = None, -1, None, None
+        cuts_name, cuts_from, cuts = None, 0, b""
+
+        def ends_of(file: str, at: int) -> np.ndarray:
+            """The cumulative lengths of the sequence whose row lies at ``at``."""
+            nonlocal cuts_name, cuts_from, cuts
+            need = 4 * (width + 2)
+            if file != cuts_name or not cuts_from <= at < cuts_from + len(cuts) - need:
+                cuts_name, cuts_from, cuts = file, at, read_range(file, at, max(1 << 20, 2 * need))
+            n = int(np.frombuffer(cuts, "<i4", 1, at - cuts_from)[0])
+            return np.frombuffer(cuts, "<i4", n, at - cuts_from + 4)
+
         for b in batches:
             out = []
-            for doc, start, length, total, seq, at, file, _, resets, _ in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            for doc, start, length, total, seq, at, file, cuts_file, resets, cuts_at in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 if file != name or not base <= seq < base + rows_at_once:
                     name, base = file, seq - seq % rows_at_once
                     ids = np.frombuffer(read_range(file, base * one, rows_at_once * one), dtype=dtype).reshape(-1, width)
                     marks = np.unpackbits(np.frombuffer(read_range(resets, base * bits, rows_at_once * bits), dtype=np.uint8)).reshape(-1, bits * 8)
                 piece = ids[seq - base, at : at + length]
                 spans = marks[seq - base, at : at + length]
-                out.append((doc, start, length, zlib.crc32(piece.astype("<u4").tobytes()), total, file, seq, at, bool(spans[0]) and int(spans.sum()) == 1))
-            cols = list(zip(*out, strict=True)) if out else [[]] * 9
-            kinds = [pa.int64()] * 5 + [pa.string(), pa.int64(), pa.int64(), pa.bool_()]
+                ends = ends_of(cuts_file, cuts_at)
+                k = int(np.searchsorted(ends, at))
+                segment = ends[k : k + 2].tolist() == [at, at + length]
+                out.append((doc, start, length, zlib.crc32(piece.astype("<u4").tobytes()), total, file, seq, at, bool(spans[0]) and int(spans.sum()) == 1, segment))
+            cols = list(zip(*out, strict=True)) if out else [[]] * 10
+            kinds = [pa.int64()] * 5 + [pa.string(), pa.int64(), pa.int64(), pa.bool_(), pa.bool_()]
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=[x.split()[0] for x in READ.split(", ")])
 
     return read
 
 
-READ = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, file string, sequence long, offset long, reset boolean"
+READ = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, file string, sequence long, offset long, reset boolean, segment boolean"
 
 
 def read_packed(index: DataFrame, width: int = 2048, dtype: str = "<u2") -> DataFrame:
-    """Each piece as the files have it: the checksum of its ids, and whether positions restart at its head alone."""
+    """Each piece as the files have it: the checksum of its ids, whether positions restart at its head alone, and whether it is a segment of the cumulative lengths."""
     ordered = index.repartition("ids_file").sortWithinPartitions("ids_file", "sequence", "offset")
     return ordered.mapInArrow(tidy(_reader(width, dtype)), READ)
 
@@ -136,4 +150,4 @@ def op9_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
     index = write_packed(docs, f"{shared_root(spark)}/packed")
     found = read_packed(index)
     task = F.regexp_extract("file", r"ids-(\d+)-", 1).cast("long")
-    return found.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (task * (1 << 32) + F.col("sequence")).alias("sequence_id"), "offset", "reset")
+    return found.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (task * (1 << 32) + F.col("sequence")).alias("sequence_id"), "offset", "reset", "segment")

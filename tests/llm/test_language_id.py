@@ -1,3 +1,4 @@
+import math
 import zlib
 
 from pyspark.sql import functions as F
@@ -60,3 +61,43 @@ def test_sample_is_bounded_with_equal_texts_and_has_every_language(spark):
         same, other = (model.word_table[model.words.index(w), 0] for w in ("same", "other"))
         assert abs(same - other) < 0.6
     assert li._level([3, 4000], 200) == 197 and li._level([5, 5], 200) == 5
+
+
+def plain_scores(model, text):
+    """Word-first backoff one word after another, without tables of counts or caches."""
+    total = [0.0] * len(model.languages)
+    words = li.WORD.findall(text.lower())
+    for w in words:
+        if w in model.words:
+            own = model.word_table[model.words.index(w)].tolist()
+        else:
+            padded, parts = f" {w} ", []
+            for i in range(len(padded) - 1):
+                known = [padded[i : i + n] for n in range(model.longest, 0, -1) if i + n <= len(padded) and padded[i : i + n] in model.grams]
+                parts.append(model.gram_table[model.grams.index(known[0])].tolist() if known else model.floor.tolist())
+            own = [sum(x) / len(parts) for x in zip(*parts, strict=True)]
+        total = [a + b for a, b in zip(total, own, strict=True)]
+    return total, len(words)
+
+
+def test_scores_against_plain_python(spark, small):
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text", "lang")
+    model = li.fit(docs.where(~li.held_out()), max_words=300, max_grams=900)
+    rows = docs.where(li.held_out()).collect()
+    texts = [r.text[:600] for r in rows if r.text][:30] + ["qqq zzz", "Ñandú über", "the 1 2 3"]
+    score = model.scorer(keep=2)
+    for t in texts:
+        total, n = plain_scores(model, t)
+        best = max(range(len(total)), key=total.__getitem__)
+        scaled = [x * min(n, 20) / n for x in total]
+        p = math.exp(scaled[best] - max(scaled)) / sum(math.exp(x - max(scaled)) for x in scaled)
+        lang, sure = score(t)
+        assert lang == model.languages[best] and math.isclose(sure, p, rel_tol=1e-4)
+
+
+def test_whole_long_texts_and_nulls_of_lang(spark):
+    model = li.fit(rows(spark))
+    long = "the cat " * 3 + "und die Katze " * 100_000
+    docs = spark.createDataFrame([(1, long, None, "x"), (2, "the dog", "fr", "x"), (3, None, None, "x")], "doc_id long, text string, lang string, lang_pred string")
+    out = {r.doc_id: r.lang for r in li.drop_undetermined(docs, model, lang="lang").collect()}
+    assert out == {1: "de", 2: "fr"}

@@ -93,7 +93,7 @@ def test_scan_of_open_end_and_empty_file(spark, tmp_path):
 
 
 def test_packed_files_round_trip(spark, encoder):
-    docs = spark.createDataFrame(ROWS, "doc_id long, text string").repartition(2)
+    docs = spark.createDataFrame(ROWS, "doc_id long, text string").repartition(2).withColumn("sequence", F.lit(1)).withColumn("ids_file", F.lit("clash"))
     index = token_output.write_packed(docs, f"{shared_root(spark)}/p", run_tokens=3000)
     got = token_output.read_packed(index).collect()
     want = {}
@@ -103,7 +103,7 @@ def test_packed_files_round_trip(spark, encoder):
     assert sum(r.length for r in got) == sum(len(encoder.encode(t or "", add_special_tokens=False).ids) + 1 for _, t in ROWS)
     for r in got:
         ids = want[(r.doc_id, r.doc_tokens)][r.start : r.start + r.length]
-        assert zlib.crc32(np.array(ids, dtype="<u4").tobytes()) == r.ids_crc32 and r.reset
+        assert zlib.crc32(np.array(ids, dtype="<u4").tobytes()) == r.ids_crc32 and r.reset and r.segment
     # Cumulative lengths in the file are those of the index.
     from steadyframe.llm.binfiles import read_range
 
@@ -113,3 +113,15 @@ def test_packed_files_round_trip(spark, encoder):
         cuts = np.frombuffer(read_range(r.cuts_file, r.cuts_at + 4, 4 * int(n)), "<i4").tolist()
         assert r.offset in cuts and r.offset + r.length in cuts and cuts[0] == 0
     assert token_output.write_packed(docs.limit(0), f"{shared_root(spark)}/q").count() == 0
+
+
+def test_ids_that_do_not_fit_are_errors(spark):
+    docs = spark.createDataFrame(ROWS, "doc_id long, text string")
+    for write in (token_counts.write_token_files, token_output.write_packed):
+        with pytest.raises(Exception, match="does not fit"):
+            write(docs, f"{shared_root(spark)}/y", end_id=70_000).count()
+
+
+def test_token_counts_of_an_empty_table(spark, tmp_path):
+    spark.createDataFrame([], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert token_counts.op3_token_counts(spark, str(tmp_path)).count() == 0
