@@ -13,9 +13,9 @@ from steadyframe.llm.shared import materialise
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose language can be told; the model learns from the rows that are not held out."""
+    """Documents whose language can be told, which a row without one gets; the model learns from the rows that are not held out."""
     model = language_id.fit(docs.where(~language_id.held_out()))
-    return language_id.drop_undetermined(docs, model)
+    return language_id.drop_undetermined(docs, model, lang="lang")
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
