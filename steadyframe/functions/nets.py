@@ -103,18 +103,89 @@ def stripe_level(cols: list[np.ndarray], before: np.ndarray, blocks: int, step:
     return _halves(cols, rotation_bits(z, m, half, i), len(start), step * width)
 
 
-def bitonic_levels(rank: np.ndarray, cols: list[np.ndarray], stages: list[tuple[int, int]], index: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
-    """Comparators of the given (stage, distance in slots of this array); ``index`` is each slot's global place."""
-    n = len(rank)
+def lexi_greater(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
+    """Whether rows of a come after rows of b by their lanes in order; all lanes are read whatever the first ones say."""
+    more, same = np.zeros(a[0].shape, dtype=bool), np.ones(a[0].shape, dtype=bool)
+    for x, y in zip(a, b, strict=True):
+        more |= same & (x > y)
+        same &= x == y
+    return more
+
+
+def bitonic_lanes(lanes: list[np.ndarray], cols: list[np.ndarray], stages: list[tuple[int, int]], index: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """Comparators of the given (stage, distance in slots of this array) over keys in lanes; ``index`` is each slot's global place.
+
+    Lanes and columns move together.
+    """
+    n, k = len(lanes[0]), len(lanes)
+    every = [*lanes, *cols]
     for stage, gap in stages:
         shape = (n // (2 * gap), 2, gap)
         up = (index.reshape(shape)[:, 0] & stage) == 0
-        r = rank.reshape(shape)
-        c = np.where(up, r[:, 0] > r[:, 1], r[:, 0] < r[:, 1])
-        rank, *cols = _halves([rank, *cols], c, shape[0], gap)
+        keys = [v.reshape(shape) for v in every[:k]]
+        low, high = [v[:, 0] for v in keys], [v[:, 1] for v in keys]
+        c = np.where(up, lexi_greater(low, high), lexi_greater(high, low))
+        every = _halves(every, c, shape[0], gap)
+    return every[:k], every[k:]
+
+
+def bitonic_levels(rank: np.ndarray, cols: list[np.ndarray], stages: list[tuple[int, int]], index: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
+    """As bitonic_lanes, for keys of one lane."""
+    (rank,), cols = bitonic_lanes([rank], cols, stages, index)
     return rank, cols
 
 
+def copy_down(cols: list[np.ndarray], fresh: np.ndarray) -> tuple[list[np.ndarray], np.ndarray]:
+    """Each row takes the values of the last fresh row at or before it, by doubling: log n passes over all slots. Also whether there is one."""
+    has, out, d = fresh.copy(), [c.copy() for c in cols], 1
+    while d < len(has):
+        for k, c in enumerate(out):
+            moved = c.copy()
+            moved[d:] = np.where(has[d:], c[d:], c[:-d])
+            out[k] = moved
+        now = has.copy()
+        now[d:] |= has[:-d]
+        has, d = now, 2 * d
+    return out, has
+
+
+def spread_any(cols: list[np.ndarray], dest: np.ndarray, real: np.ndarray, z0: int = 0) -> list[np.ndarray]:
+    """Rows that lie together in order at the front go to slots ``dest``, for any length, without padding.
+
+    A length that is no power of two is split into a remainder and a last part of the largest power of two. Where a row of the first
+    part is bound for the second, it changes sides in one level of masked swaps; the last part is spread by levels and the
+    remainder in the same way again. ``dest`` and ``real`` are by row; rows that are not real come last.
+    """
+    n = len(real)
+    taken = np.zeros(n, dtype=bool)
+    taken[dest[real]] = True
+    return _spread_taken(cols, taken)
+
+
+def _spread_taken(cols: list[np.ndarray], taken: np.ndarray) -> list[np.ndarray]:
+    """Rows together at the front, as many as slots are taken, to the taken slots in order."""
+    n = len(taken)
+    big = 1 << (n.bit_length() - 1) if n else 0
+    rest = n - big
+    if n < 2:
+        return cols
+    if not rest:
+        return spread_levels(cols, taken)
+    # The first ``stay`` rows belong to the remainder in front; the others go to the last part, in order from its slot ``turn``.
+    stay = count_marks(taken[:rest])
+    swap = np.arange(rest) >= stay
+    out = []
+    for c in cols:
+        # Slot i of the remainder faces slot i of the last part's end, so that rows stay in cyclic order there.
+        a, b = swap_if(c[:rest], c[big : big + rest], swap)
+        out.append(np.concatenate([a, c[rest:big], b]))
+    # In the last part (slots rest..n) rows now begin, cyclically, at the place of row ``stay``.
+    begin = (big - rest + stay if stay < rest else 0) if rest else 0
+    left = _spread_taken([c[:rest] for c in out], taken[:rest])
+    right = spread_levels([c[rest:] for c in out], taken[rest:], begin % big)
+    return [np.concatenate([a, b]) for a, b in zip(left, right, strict=True)]
+
+
 def bitonic_stages(n: int, least: int = 1, most: int | None = None) -> list[tuple[int, int]]:
     """(stage, gap) of the sorting network of n slots; only stages up to ``most`` and gaps from ``least``."""
     out, stage = [], 2

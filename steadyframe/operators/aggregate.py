@@ -17,20 +17,20 @@ from .sorting import fixed_sort
 
 def group_agg(
     t: SteadyTable, by: list[str], aggs: dict[str, tuple[str, str | None]], truncate: bool = True, presorted: bool = False, final: str = "compact",
-    pad: str | tuple[str, int] = "exact", sort: str | None = None,
+    pad: str | tuple[str, int] = "exact", sort: str | None = None, seed: int | None = None, level: str = "G1",
 ) -> SteadyTable:
     """One row per group: keys and aggregates {out: (function, column)}; sum, count, avg, min, max, count_distinct over integers.
 
     Nulls group together as keys and count as nothing in values. Values are 64-bit integers (money in cents); avg is a double.
     An empty ``aggs`` gives distinct keys. Without a cut t.n slots stay and nothing is published. ``presorted`` skips
-    the sort. ``final='shuffle'`` permutes and then keeps heads openly.
+    the sort. ``final='shuffle'`` permutes (under a secret seed unless one is given) and then keeps heads openly.
     """
     distinct = [c for f, c in aggs.values() if f == "count_distinct"]
     if len(set(distinct)) > 1:
         raise ValueError("one distinct count at a time")
     keys = [*by, *dict.fromkeys(distinct)]
     if by or distinct:
-        ordered = t if presorted or (t.sorted_by[: len(keys)] == tuple(keys) and keys) else fixed_sort(t, keys, sort)
+        ordered = t if presorted or (t.sorted_by[: len(keys)] == tuple(keys) and keys) else fixed_sort(t, keys, sort, level=level)
     else:
         ordered = t
     tagged = tag_runs(ordered, by) if by else ordered.with_columns(_tag=F.when(F.col(POS) == 0, 0).otherwise(1))
@@ -65,7 +65,7 @@ def group_agg(
             value[out] = F.col(f"_o{k}")
         else:
             raise ValueError(f"no such function: {function}")
-    done = segscan_many(tagged, scans, "_tag") if scans else tagged
+    done = segscan_many(tagged, scans, "_tag", level) if scans else tagged
     head = F.col("_tag") == 0
     # The rows of a global aggregate may all be dummies: its one row is there all the same.
     real = (F.col(REAL) if by else F.lit(True)) & head
@@ -73,10 +73,10 @@ def group_agg(
     if not truncate:
         return shaped.publish("group", t.n)
     if final == "shuffle":
-        mixed = blind_shuffle(shaped, 23)
+        mixed = blind_shuffle(shaped, seed)
         kept, n = number_rows(mixed.df.where(REAL).drop(POS))
-        return place(kept, n, t.blocks, t.block_rows, t.trace, t.published).publish("group", n)
-    front, n = compact(shaped, F.lit(True))
+        return place(kept, n, t.blocks, t.block_rows, t.trace, t.published, source=False).publish("group", n)
+    front, n = compact(shaped, F.lit(True), level=level)
     return cut_to(replace(front, n=t.n), n, pad, "group")
 
 

@@ -8,11 +8,10 @@ from dataclasses import replace
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.nets import pow2
 from .expansion import fill_down, spread
 from .filters import select_rows
 from .join import _total, aligned_slot, zip_blocks
-from .layout import POS, REAL, SteadyTable, keep, map_blocks, place, stack
+from .layout import POS, REAL, SteadyTable, keep, map_blocks, place, rows_for, stack
 from .segscan import LINEAR_ROWS, Scan, collect_nodes, duplicate, linear_scan, tag_runs
 from .sorting import fixed_sort
 
@@ -61,7 +60,7 @@ def sx_join(t0: SteadyTable, t1: SteadyTable, on: list[str] | str, moves: str =
     apart = _sorted(both, ["_tid"], moves, sort)
 
     def side(tid: int, n: int, columns: list[str], first: int) -> SteadyTable:
-        rows = max(pow2(-(-max(n, 1) // apart.blocks)), pow2(2 * apart.blocks * apart.blocks), 8)
+        rows = rows_for(n, apart.blocks)
         mine = apart.df.where((F.col(POS) >= first) & (F.col(POS) < first + n)).withColumn(POS, F.col(POS) - first)
         return place(mine.select(POS, REAL, *on, *columns, "_m0", "_m1"), n, apart.blocks, rows, apart.trace, apart.published)
 
@@ -91,7 +90,7 @@ def ss_group(t: SteadyTable, by: list[str], out: str, function: str, column: str
     done = linear_scan(own, [Scan(out, "_v", "full", "sum" if function in ("sum", "count") else function)], "_tag")
     head = done.with_columns(_first=F.when((F.col("_tag") == 0) & F.col(REAL), 0).otherwise(1))
     last = fixed_sort(head, ["_first", *by], sort)
-    groups = sum(collect_nodes(last, lambda x: int((x.column("_first").to_numpy() == 0).sum())))
+    groups = sum(collect_nodes(last, lambda x: int((x.column("_first").to_numpy() == 0).sum()), ["_first"]))
     cut = replace(last, df=last.df.withColumn(REAL, F.col(REAL) & (F.col("_first") == 0)))
     return cut.select(*by, out).cut(groups).publish("ss_group", groups)
 
@@ -102,7 +101,7 @@ def ss_fk_join(primary: SteadyTable, foreign: SteadyTable, on: list[str] | str,
     extra, own = [c for c in primary.columns if c not in on], [c for c in foreign.columns if c not in on]
     both = tag_runs(fixed_sort(stack(primary, foreign), [*on, "_tid"], sort), on)
     both = both.with_columns(_primary=F.col("_tid") == 0)
-    copied = in_one_task(both, lambda one: duplicate(one, {**{f"_d{i}": c for i, c in enumerate(extra)}, "_has": "_primary"}, "_tag"))
+    copied = in_one_task(both, lambda one: duplicate(one, {**{f"_d{i}": c for i, c in enumerate(extra)}, "_has": "_primary"}, "_tag", how="linear"))
     hit = F.col(REAL) & (F.col("_tid") == 1) & F.coalesce(F.col("_has"), F.lit(False))
     cols = [F.col(f"_d{i}").alias(c) for i, c in enumerate(extra)]
     ready = replace(copied, df=copied.df.select(POS, F.coalesce(hit, F.lit(False)).alias(REAL), *on, *own, *cols, F.when(F.col("_tid") == 1, 0).otherwise(1).alias("_first")))

@@ -57,14 +57,14 @@ def compact(t: SteadyTable, mark: Column, offset: int = 0, method: str = "networ
     if method == "sort":
         from .sorting import fixed_sort
 
-        count = sum(collect_nodes(marked, lambda x: int(_marks(x).sum())))
+        count = sum(collect_nodes(marked, lambda x: int(_marks(x).sum()), [MARK]))
         first = marked.with_columns(_first=F.when(F.col(MARK), 0).otherwise(1), _was=F.col(POS))
-        out = fixed_sort(first, ["_first", "_was"])
+        out = fixed_sort(first, ["_first", "_was"], level=level)
         return replace(out, df=out.df.drop("_first", "_was", MARK), n=t.size, sorted_by=()), count
-    counts = collect_nodes(marked, lambda x: int(_marks(x).sum()))
+    counts = collect_nodes(marked, lambda x: int(_marks(x).sum()), [MARK])
     before = np.concatenate([[0], np.cumsum(counts)])
     rows, blocks = t.block_rows, t.blocks
-    t.trace.note("network", schedule_hash("compact", t.size) if t.size <= 1 << 16 else t.size)
+    t.trace.note("compaction", schedule_hash("compact", t.size) if t.size <= 1 << 16 else t.size)
 
     def inner(x: pa.Table) -> pa.Table:
         block = int(x.column(POS)[0].as_py()) // rows

@@ -8,54 +8,71 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import functions as F
 
-from ..functions.nets import pow2, schedule_hash, spread_levels, stride_route, stripe_level
+from ..functions.nets import schedule_hash, spread_levels, stride_route, stripe_level
 from .compaction import compact, moved
-from .layout import POS, REAL, SteadyTable, keep, map_blocks, place, resize, through_stripes, to_blocks
-from .segscan import Scan, collect_nodes, duplicate, linear_scan, segscan_many
+from .layout import BLOCK_ROWS, POS, REAL, SteadyTable, keep, map_blocks, place, resize, rows_for, shape_for, through_stripes, to_blocks
+from .segscan import LINEAR_ROWS, Scan, collect_nodes, duplicate, linear_scan, segscan_many
 
 
-def spread_plan(t: SteadyTable, m: str, dest: str = "_dest", scan: str = "tree") -> tuple[SteadyTable, int]:
+def spread_plan(t: SteadyTable, m: str, dest: str = "_dest", scan: str = "tree", level: str = "G1") -> tuple[SteadyTable, int]:
     """Adds the first slot of each row (exclusive prefix sum of m; dummies count nothing) and gives the total."""
     own = t.with_columns(_m=F.when(F.col(REAL), F.coalesce(F.col(m), F.lit(0))).otherwise(0).cast("long"))
-    run = linear_scan if scan == "linear" else segscan_many
-    done = run(own, [Scan(dest, "_m")], None)
-    last = collect_nodes(done, lambda x: (x.column(dest)[-1].as_py() or 0) + (x.column("_m")[-1].as_py() or 0))
+    done = linear_scan(own, [Scan(dest, "_m")], None) if scan == "linear" else segscan_many(own, [Scan(dest, "_m")], None, level)
+    last = collect_nodes(done, lambda x: (x.column(dest)[-1].as_py() or 0) + (x.column("_m")[-1].as_py() or 0), [dest, "_m"])
     return replace(done, df=done.df.drop("_m")), int(last[-1])
 
 
-def spread(t: SteadyTable, m: str, d_out: int | None = None, method: str = "network", level: str = "G1", compacted: bool = False) -> SteadyTable:
+def spread(
+    t: SteadyTable, m: str, d_out: int | None = None, method: str = "network", level: str = "G1", compacted: bool = False, planned: int | None = None,
+) -> SteadyTable:
     """Row i goes to slot sum(m[:i]); other slots are dummies with null columns. Rows of multiplicity 0 vanish.
 
     ``d_out`` is the published length (default: the exact total). Methods: network (inverse compaction), stride
-    (the sequential distribution of the earlier design, one task), native (chunked explode, G0).
+    (the sequential distribution of the earlier design, one task), native (chunked explode, G0). ``compacted``: rows to come lie in front;
+    ``planned``: t has their first slots as ``_dest`` already, and this is the total.
     """
     if method == "native":
         return _native(t, m, d_out)
     if not compacted:
         t, _ = compact(t, F.col(m) > 0, method="sort" if method == "stride" else "network", level=level)
         t = replace(t, df=t.df.withColumn(REAL, F.col(REAL) & F.coalesce(F.col(m) > 0, F.lit(False))))
-    planned, total = spread_plan(t, m, scan="linear" if method == "stride" else "tree")
+    total = planned
+    if total is None:
+        t, total = spread_plan(t, m, scan="linear" if method == "stride" else "tree", level=level)
     size = total if d_out is None else d_out
     if size < total:
         raise ValueError("the published length is less than the rows that come out")
-    rows = max(t.block_rows, pow2(-(-max(size, 1) // t.blocks)))
-    wide = resize(planned, max(size, 0), rows)
-    out = _stride(wide) if method == "stride" else _network(wide, level)
-    short = max(pow2(-(-max(size, 1) // t.blocks)), pow2(2 * t.blocks * t.blocks), 8)
-    return resize(out, size, short) if short < rows else replace(out, n=size)
+    if method == "stride":
+        rows = rows_for(max(size, t.size), t.blocks)
+        out = _stride(resize(t, max(size, 0), rows))
+        short = rows_for(size, t.blocks)
+        return resize(out, size, short) if short < rows else replace(out, n=size)
+    blocks = max(t.blocks, shape_for(t.spark, size)[0] if size > t.blocks * BLOCK_ROWS else 1)
+    return replace(_network(t, size, blocks, rows_for(size, blocks), level), n=size)
 
 
-def _network(t: SteadyTable, level: str) -> SteadyTable:
-    rows, blocks = t.block_rows, t.blocks
+def _network(t: SteadyTable, n: int, blocks: int, rows: int, level: str) -> SteadyTable:
+    """The rows of t, together at the front in order of ``_dest``, to their slots in blocks of ``rows``.
+
+    The table is cut or filled up to that length on the way to the first levels, not before.
+    """
+    same = (t.blocks, t.block_rows) == (blocks, rows)
 
     def targets(x: pa.Table) -> np.ndarray:
         real = x.column(REAL).to_numpy(zero_copy_only=False)
         dest = x.column("_dest").fill_null(0).to_numpy()[real]
         return np.bincount(dest // rows, minlength=blocks)
 
-    counts = np.sum(collect_nodes(t, targets), axis=0)
+    counts = np.sum(collect_nodes(t, targets, [REAL, "_dest"]), axis=0)
     before = np.concatenate([[0], np.cumsum(counts)]).astype(np.int64)
-    t.trace.note("network", schedule_hash("spread", t.size) if t.size <= 1 << 16 else t.size)
+    size = blocks * rows
+    t.trace.note("expansion", schedule_hash("spread", size) if size <= 1 << 16 else size)
+    # Real rows are at most as many as slots, and at the front: what is cut off is dummies.
+    df = t.df.where(F.col(POS) < size) if size < t.size else t.df
+    if size > t.size:
+        fill = t.spark.range(t.size, size).select(F.col("id").alias(POS), F.lit(False).alias(REAL), *[F.lit(None).cast(t.df.schema[c].dataType).alias(c) for c in t.columns])
+        df = df.select(POS, REAL, *t.columns).unionByName(fill)
+    t = replace(t, df=df, n=n, blocks=blocks, block_rows=rows)
 
     def outer(x: pa.Table, first: int) -> pa.Table:
         def run(cols):
@@ -76,8 +93,12 @@ def _network(t: SteadyTable, level: str) -> SteadyTable:
         return moved(x, np.arange(rows), lambda cols: spread_levels(cols, taken, z0), level)
 
     if blocks > 1:
-        t = to_blocks(replace(t, df=through_stripes(t, outer, "to_stripes")))
-    return replace(t, df=keep(_blank(map_blocks(t.df, inner, t.df.schema))), sorted_by=())
+        out = to_blocks(replace(t, df=through_stripes(t, outer, "to_stripes")), then=inner)
+    elif same:
+        out = replace(t, df=keep(map_blocks(t.df, inner, t.df.schema)))
+    else:
+        out = to_blocks(t, then=inner)
+    return replace(out, df=_blank(out.df), sorted_by=())
 
 
 def _blank(df):
@@ -94,7 +115,10 @@ def _stride(t: SteadyTable) -> SteadyTable:
         out = out.set_column(out.schema.get_field_index(POS), x.schema.field(POS), x.column(POS))
         return out.set_column(out.schema.get_field_index(REAL), x.schema.field(REAL), pa.array(landed))
 
+    if t.size > LINEAR_ROWS:
+        raise ValueError("the sequential distribution takes one task and is refused for tables of this size")
     t.trace.note("linear", t.size)
+    t.trace.note("expansion", t.size)
     one = map_blocks(t.df.repartitionById(1, F.lit(0)), route, t.df.schema)
     return to_blocks(replace(t, df=_blank(one), sorted_by=()))
 
@@ -104,7 +128,7 @@ def _native(t: SteadyTable, m: str, d_out: int | None, chunk: int = 65_536) -> S
     planned, total = spread_plan(t, m)
     size = total if d_out is None else d_out
     real = planned.df.where(F.col(REAL) & (F.col(m) > 0)).withColumn(POS, F.col("_dest"))
-    rows = max(pow2(-(-max(size, 1) // t.blocks)), pow2(2 * t.blocks * t.blocks), 8)
+    rows = rows_for(size, t.blocks)
     gaps = real.select(POS, F.col(m).alias("_m")).select(POS, "_m", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("_m") - 1) / chunk))).alias("_c"))
     gaps = gaps.repartition(t.blocks).select(F.explode(F.sequence(F.col(POS) + F.col("_c") * chunk, F.col(POS) + F.least(F.col("_m"), (F.col("_c") + 1) * chunk) - 1)).alias("_slot"), F.col(POS).alias("_head"))
     empty = gaps.where("_slot <> _head").select(F.col("_slot").alias(POS), F.lit(False).alias(REAL))
@@ -114,22 +138,21 @@ def _native(t: SteadyTable, m: str, d_out: int | None, chunk: int = 65_536) -> S
     return place(full, size, t.blocks, rows, t.trace, t.published)
 
 
-def fill_down(t: SteadyTable, columns: list[str] | None = None, until: int | None = None) -> SteadyTable:
+def fill_down(t: SteadyTable, columns: list[str] | None = None, until: int | None = None, level: str = "G1") -> SteadyTable:
     """Empty slots take the values of the real row before them; slots from ``until`` on stay dummies."""
     columns = columns or t.columns
     tagged = t.with_columns(_tag=F.when(F.col(REAL), 0).otherwise(1))
     names = {f"_f{i}": c for i, c in enumerate(columns)}
-    filled = duplicate(tagged, names, "_tag")
+    filled = duplicate(tagged, names, "_tag", level=level)
     live = F.col(POS) < (t.n if until is None else until)
-    df = filled.df.select(POS, live.alias(REAL), *[F.when(live, F.col(f)).alias(c) for f, c in names.items()])
-    return replace(t, df=keep(df))
+    return replace(t, df=filled.df.select(POS, live.alias(REAL), *[F.when(live, F.col(f)).alias(c) for f, c in names.items()]))
 
 
 def expand_rows(t: SteadyTable, m: str, d_out: int | None = None, method: str = "network", level: str = "G1") -> SteadyTable:
     """Each row m times, side by side."""
     total_known = spread(t, m, d_out, method, level)
-    last = collect_nodes(total_known, lambda x: _end(x, m))
-    return fill_down(total_known, until=max(last))
+    last = collect_nodes(total_known, lambda x: _end(x, m), [REAL, m])
+    return fill_down(total_known, until=max(last), level=level)
 
 
 def _end(x: pa.Table, m: str) -> int:

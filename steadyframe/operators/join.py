@@ -10,11 +10,10 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from ..functions.nets import pow2
 from ..functions.padding import published_size
 from .compaction import compact
-from .expansion import fill_down, spread
-from .layout import POS, REAL, SteadyTable, keep, map_blocks, resize, stack
+from .expansion import fill_down, spread, spread_plan
+from .layout import POS, REAL, SteadyTable, exchange, keep, map_blocks, resize, rows_for, stack
 from .segscan import Scan, collect_nodes, duplicate, segscan_many, tag_runs
 from .sorting import fixed_sort
 
@@ -28,12 +27,12 @@ def aligned_slot(a: Column, b: Column, p: Column, g: Column) -> Column:
     return (g + c * b + r).cast("long")
 
 
-def counted(t0: SteadyTable, t1: SteadyTable, on: list[str], sort: str | None = None) -> SteadyTable:
+def counted(t0: SteadyTable, t1: SteadyTable, on: list[str], sort: str | None = None, level: str = "G1") -> SteadyTable:
     """Both tables stacked, in order of key and table, with how many rows of each table the row's key has (_m0, _m1).
 
     Null keys match nothing: their counts are those of their own table alone.
     """
-    both = fixed_sort(stack(t0, t1), [*on, "_tid"], sort)
+    both = fixed_sort(stack(t0, t1), [*on, "_tid"], sort, level=level)
     tagged = tag_runs(both, on)
     null = F.lit(False)
     for c in on:
@@ -41,20 +40,20 @@ def counted(t0: SteadyTable, t1: SteadyTable, on: list[str], sort: str | None =
     own = tagged.with_columns(
         _is0=(F.col(REAL) & (F.col("_tid") == 0)).cast("long"), _is1=(F.col(REAL) & (F.col("_tid") == 1)).cast("long"), _null=null
     )
-    done = segscan_many(own, [Scan("_m0", "_is0", "full"), Scan("_m1", "_is1", "full")], "_tag")
+    done = segscan_many(own, [Scan("_m0", "_is0", "full"), Scan("_m1", "_is1", "full")], "_tag", level)
     keyless = F.col("_null")
     return done.with_columns(
         _m0=F.when(keyless, F.col("_is0")).otherwise(F.col("_m0")), _m1=F.when(keyless, F.col("_is1")).otherwise(F.col("_m1"))
     )
 
 
-def _side(t: SteadyTable, tid: int, n: int, columns: list[str]) -> SteadyTable:
+def _side(t: SteadyTable, tid: int, n: int, columns: list[str], level: str = "G1") -> SteadyTable:
     """The rows of one table that match, at the front, cut to that table's size; the rest are dummies."""
     other = "_m1" if tid == 0 else "_m0"
     hit = (F.col("_tid") == tid) & (F.col(other) > 0)
-    front, _ = compact(t, hit)
+    front, _ = compact(t, hit, level=level)
     kept = replace(front, df=front.df.withColumn(REAL, F.col(REAL) & F.coalesce(hit, F.lit(False))))
-    rows = max(pow2(-(-max(n, 1) // t.blocks)), pow2(2 * t.blocks * t.blocks), 8)
+    rows = rows_for(n, t.blocks)
     return resize(kept.select(*columns), n, rows)
 
 
@@ -63,7 +62,7 @@ def _total(t: SteadyTable, m: str) -> int:
         real = x.column(REAL).to_numpy(zero_copy_only=False)
         return int(x.column(m).fill_null(0).to_numpy()[real].sum())
 
-    return sum(collect_nodes(t, fold))
+    return sum(collect_nodes(t, fold, [REAL, m]))
 
 
 def join_many(
@@ -72,31 +71,29 @@ def join_many(
 ) -> SteadyTable:
     """All pairs of rows with equal keys, as many slots as published. Columns of the two tables must differ but for the keys.
 
-    Two sorts, two compactions, two spreads, five scans. ``d_out`` fixes the published size from outside (for simulators, and where the caller
+    Two sorts, two compactions, two spreads, and scans; where a row's run begins among the slots is scanned before rows are multiplied. At G2 all
+    columns are of fixed width and go through the networks. ``d_out`` fixes the published size from outside (for simulators, and where the caller
     knows it); it must be no less than the true one. Published: the input sizes and the output size under ``pad``.
     """
     on = [on] if isinstance(on, str) else list(on)
     left, right = [c for c in t0.columns if c not in on], [c for c in t1.columns if c not in on]
     if set(left) & set(right):
         raise ValueError(f"columns of both tables: {sorted(set(left) & set(right))}")
-    both = counted(t0, t1, on, sort)
-    l_side = _side(both, 0, t0.n, [*on, *left, "_m0", "_m1"])
-    r_side = _side(both, 1, t1.n, [*on, *right, "_m0", "_m1"])
-    total = _total(l_side, "_m1")
+    both = counted(t0, t1, on, sort, level)
+    l_side, total = spread_plan(_side(both, 0, t0.n, [*on, *left, "_m0", "_m1"], level), "_m1", level=level)
+    r_side, _ = spread_plan(_side(both, 1, t1.n, [*on, *right, "_m0", "_m1"], level), "_m0", level=level)
     size = published_size(total, pad, t0.n * t1.n) if d_out is None else d_out
     if size < total:
         raise ValueError("the published size is less than the output")
-    l_rows = fill_down(spread(l_side, "_m1", size, level=level, compacted=True), until=total)
-    r_rows = fill_down(spread(r_side, "_m0", size, level=level, compacted=True), until=total)
-    r_rows = r_rows.select(*[c for c in r_rows.columns if c not in on], *on)
-    # p counts copies within the run, g is the slot where the run begins.
-    tagged = tag_runs(r_rows, on)
-    indexed = segscan_many(tagged.with_columns(_one=F.lit(1).cast("long")), [Scan("_p", "_one")], "_tag")
-    slot = aligned_slot(F.col("_m0"), F.col("_m1"), F.col("_p"), F.col(POS) - F.col("_p"))
-    placed = replace(indexed, df=indexed.df.select(POS, REAL, *right, F.when(F.col(REAL), slot).otherwise(F.col(POS)).alias("_slot")))
-    aligned = fixed_sort(placed, ["_slot"], sort)
-    l_rows = replace(l_rows, df=l_rows.df.select(POS, REAL, *on, *left))
-    out = zip_blocks(l_rows, replace(aligned, df=aligned.df.select(POS, REAL, *right)))
+    # The slot where a run begins is that of its first right row.
+    begun = duplicate(tag_runs(r_side, on), {"_g": "_dest"}, "_tag", level=level)
+    begun = begun.select(*right, "_m0", "_m1", "_g", "_dest")
+    l_rows = fill_down(spread(l_side.select(*on, *left, "_dest"), "_m1", size, level=level, compacted=True, planned=total), [*on, *left], total, level)
+    r_rows = fill_down(spread(begun, "_m0", size, level=level, compacted=True, planned=total), [*right, "_m0", "_m1", "_g"], total, level)
+    slot = aligned_slot(F.col("_m0"), F.col("_m1"), F.col(POS) - F.col("_g"), F.col("_g"))
+    placed = replace(r_rows, df=r_rows.df.select(POS, REAL, *right, F.when(F.col(REAL), slot).otherwise(F.col(POS)).alias("_slot")))
+    aligned = fixed_sort(placed, ["_slot"], sort, level=level)
+    out = zip_blocks(replace(l_rows, df=l_rows.df.select(POS, REAL, *on, *left)), replace(aligned, df=aligned.df.select(POS, REAL, *right)))
     return replace(out, n=size).publish("join_many", size)
 
 
@@ -108,8 +105,7 @@ def zip_blocks(a: SteadyTable, b: SteadyTable) -> SteadyTable:
     left = a.df.withColumn("_side", F.lit(0))
     names = b.columns
     met = left.unionByName(right.withColumnRenamed("_pos_r", POS), allowMissingColumns=True)
-    a.trace.note("zip", a.blocks)
-    dealt = met.repartitionById(a.blocks, F.floor(F.col(POS) / a.block_rows).cast("int"))
+    dealt = exchange(met, a.blocks, F.floor(F.col(POS) / a.block_rows), a.trace, "zip")
     schema = StructType([*a.df.schema.fields, *[b.df.schema[c] for c in names]])
     cols = a.df.columns
 
@@ -125,7 +121,7 @@ def zip_blocks(a: SteadyTable, b: SteadyTable) -> SteadyTable:
     return replace(a, df=keep(map_blocks(dealt, pair, schema)), sorted_by=())
 
 
-def join_fk(primary: SteadyTable, foreign: SteadyTable, on: list[str] | str, validate: str = "off", sort: str | None = None) -> SteadyTable:
+def join_fk(primary: SteadyTable, foreign: SteadyTable, on: list[str] | str, validate: str = "off", sort: str | None = None, level: str = "G1") -> SteadyTable:
     """One row per foreign row: its columns and those of the primary row with its key. Publishes no more than the input sizes.
 
     One sort, one scan, one compaction. A foreign row without a primary, or with a dummy one, becomes a dummy; its slot stays.
@@ -138,11 +134,11 @@ def join_fk(primary: SteadyTable, foreign: SteadyTable, on: list[str] | str, val
     own = [c for c in foreign.columns if c not in on]
     if set(extra) & set(own):
         raise ValueError(f"columns of both tables: {sorted(set(extra) & set(own))}")
-    both = fixed_sort(stack(primary, foreign), [*on, "_tid"], sort)
+    both = fixed_sort(stack(primary, foreign), [*on, "_tid"], sort, level=level)
     # A run begins at each change of key as well, so a row never takes the payload of another key.
     tagged = tag_runs(both, on)
     heads = tagged.with_columns(_tag=F.when((F.col("_tid") == 0) & F.col(REAL), 0).otherwise(F.col("_tag")), _primary=(F.col("_tid") == 0) & F.col(REAL))
-    copied = duplicate(heads, {**{f"_d{i}": c for i, c in enumerate(extra)}, "_has": "_primary"}, "_tag")
+    copied = duplicate(heads, {**{f"_d{i}": c for i, c in enumerate(extra)}, "_has": "_primary"}, "_tag", level=level)
     null = F.lit(False)
     for c in on:
         null = null | F.col(c).isNull()
@@ -150,9 +146,9 @@ def join_fk(primary: SteadyTable, foreign: SteadyTable, on: list[str] | str, val
     hit = F.col(REAL) & (F.col("_tid") == 1) & F.coalesce(F.col("_has"), F.lit(False)) & ~null
     cols = [F.when(hit, F.col(f"_d{i}")).alias(c) for i, c in enumerate(extra)]
     ready = replace(copied, df=copied.df.select(POS, REAL, *on, *own, *cols, hit.alias("_hit")))
-    front, _ = compact(ready, F.col("_hit"))
+    front, _ = compact(ready, F.col("_hit"), level=level)
     out = replace(front, df=front.df.withColumn(REAL, F.col(REAL) & F.coalesce(F.col("_hit"), F.lit(False))).drop("_hit"))
-    rows = max(pow2(-(-max(foreign.n, 1) // out.blocks)), pow2(2 * out.blocks * out.blocks), 8)
+    rows = rows_for(foreign.n, out.blocks)
     return resize(out, foreign.n, rows).publish("join_fk", foreign.n)
 
 
@@ -175,7 +171,7 @@ def semi_or_anti(t0: SteadyTable, t1: SteadyTable, on: list[str] | str, how: str
     front, _ = compact(both, hit)
     real = F.col(REAL) & (F.col("_tid") == 0) & (has if how == "semi" else ~has)
     kept = replace(front, df=front.df.withColumn(REAL, F.coalesce(real, F.lit(False)))).select(*t0.columns)
-    rows = max(pow2(-(-max(t0.n, 1) // kept.blocks)), pow2(2 * kept.blocks * kept.blocks), 8)
+    rows = rows_for(t0.n, kept.blocks)
     return resize(kept, t0.n, rows)
 
 

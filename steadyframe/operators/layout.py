@@ -103,11 +103,27 @@ def keep(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
-def shape_for(spark: SparkSession, n: int, block_rows: int = 1 << 22) -> tuple[int, int]:
-    """(blocks, rows of each) for n rows, from n and the cluster alone."""
-    small = min(1 << (max(1, spark.sparkContext.defaultParallelism).bit_length() - 1), pow2(-(-max(n, 1) // 2048)), 16)
+#: Rows of a block at most: what one Python task holds.
+BLOCK_ROWS = 1 << 22
+#: Rows below which a table is not cut further, and blocks of a table that one block of full size would hold.
+FEW_ROWS, FEW_BLOCKS = 1 << 11, 16
+
+
+def rows_for(n: int, blocks: int) -> int:
+    """Rows of each of so many blocks for n rows: a power of two, and at least one for each stripe. Never more than twice what n needs, once n is."""
+    return max(pow2(-(-max(n, 1) // blocks)), blocks, 8)
+
+
+def shape(n: int, parallelism: int, block_rows: int = BLOCK_ROWS) -> tuple[int, int]:
+    """(blocks, rows of each) for n rows, from public numbers alone."""
+    small = min(1 << (max(1, parallelism).bit_length() - 1), pow2(-(-max(n, 1) // FEW_ROWS)), FEW_BLOCKS)
     blocks = max(small, pow2(-(-max(n, 1) // block_rows)))
-    return blocks, max(pow2(-(-max(n, 1) // blocks)), pow2(2 * blocks * blocks), 8)
+    return blocks, rows_for(n, blocks)
+
+
+def shape_for(spark: SparkSession, n: int, block_rows: int = BLOCK_ROWS) -> tuple[int, int]:
+    """The shape of n rows on this cluster."""
+    return shape(n, spark.sparkContext.defaultParallelism, block_rows)
 
 
 def number_rows(df: DataFrame) -> tuple[DataFrame, int]:
@@ -123,28 +139,31 @@ def number_rows(df: DataFrame) -> tuple[DataFrame, int]:
 def load(df: DataFrame, order_by: list[str] | None = None, blocks: int | None = None, block_rows: int | None = None, trace: Trace | None = None, real: str | None = None) -> SteadyTable:
     """A table in blocks, in the order given or as it comes; ``real`` names a column that says which rows are no dummies."""
     spark = df.sparkSession
-    clash = {POS, REAL, "_mid"} & set(df.columns)
+    clash = {POS, REAL, "_mid", "_goes_to"} & set(df.columns)
     if clash:
         raise ValueError(f"reserved column names: {sorted(clash)}")
     numbered, n = number_rows(df.orderBy(*order_by) if order_by else df)
     b, rows = shape_for(spark, n)
-    b, rows = blocks or b, block_rows or (rows if not blocks else max(pow2(-(-max(n, 1) // blocks)), pow2(2 * blocks * blocks), 8))
+    b, rows = blocks or b, block_rows or (rows if not blocks else rows_for(n, blocks))
     if b * rows < n:
         raise ValueError("blocks are too small for the rows")
     numbered = numbered.withColumn(REAL, F.coalesce(F.col(real), F.lit(False)) if real else F.lit(True))
     numbered = numbered.drop(real) if real else numbered
-    return place(numbered, n, b, rows, trace or Trace())
+    return place(numbered, n, b, rows, trace or Trace(), source=False)
+
 
+def place(df: DataFrame, n: int, blocks: int, block_rows: int, trace: Trace, published: tuple = (), source: bool = True) -> SteadyTable:
+    """Rows with _pos below n into blocks; missing places become dummies.
 
-def place(df: DataFrame, n: int, blocks: int, block_rows: int, trace: Trace, published: tuple = ()) -> SteadyTable:
-    """Rows with _pos below n into blocks; missing places become dummies."""
+    ``source`` False leaves out of the trace which task a row comes from: for input as it lies in files, and for rows in secret random order.
+    """
     spark = df.sparkSession
     cols = [POS, REAL, *[c for c in df.columns if c not in (POS, REAL)]]
     fill = spark.range(n, blocks * block_rows).select(F.col("id").alias(POS), F.lit(False).alias(REAL), *[F.lit(None).cast(df.schema[c].dataType).alias(c) for c in cols[2:]])
     full = df.select(*cols).unionByName(fill)
     trace.note("blocks", blocks, block_rows)
     t = SteadyTable(full, n, blocks, block_rows, trace, (), published)
-    return to_blocks(t, "place")
+    return to_blocks(t, "place", source=source)
 
 
 def _in_order(table: pa.Table) -> pa.Table:
@@ -163,21 +182,38 @@ def map_blocks(df: DataFrame, function: Callable[[pa.Table], pa.Table], schema:
     return df.mapInArrow(run, schema)
 
 
-def exchange(df: DataFrame, tasks: int, target: Column, trace: Trace, name: str) -> DataFrame:
-    """Rows to the task with the given number; what goes where is noted."""
+#: Tasks beyond which rows go over a middle task, so that each task sends to about the square root of all and not to all.
+HOP_TASKS = 1 << 14
+
+
+def exchange(df: DataFrame, tasks: int, target: Column, trace: Trace, name: str, source: bool = True, hop_tasks: int | None = None) -> DataFrame:
+    """Rows to the task with the given number; what goes where is noted.
+
+    Beyond ``hop_tasks`` in two hops: a row from task s for task t first goes to the task that has t's high digit and s's low
+    one, in base about the root of the number of tasks. Each hop is fixed by s and t.
+    """
+    df = df.withColumn("_goes_to", target.cast("int"))
+    if tasks > (HOP_TASKS if hop_tasks is None else hop_tasks):
+        width = 1 << ((tasks - 1).bit_length() + 1) // 2
+        middle = F.floor(F.col("_goes_to") / width) * width + F.pmod(F.spark_partition_id(), F.lit(width))
+        df = _sent(df.withColumn("_mid", middle.cast("int")), -(-tasks // width) * width, "_mid", trace, f"{name} hop", source).drop("_mid")
+    return _sent(df, tasks, "_goes_to", trace, name, source).drop("_goes_to")
+
+
+def _sent(df: DataFrame, tasks: int, target: str, trace: Trace, name: str, source: bool) -> DataFrame:
     if trace.measure:
-        source = F.spark_partition_id()
-        seen = df.select(source.alias("s"), target.cast("int").alias("t")).groupBy("s", "t").agg(F.count("*").alias("n")).collect()
-        trace.note(name, tasks, tuple(sorted((r["s"], r["t"], r["n"]) for r in seen)) if name != "place" else ())
+        own = F.spark_partition_id() if source else F.lit(-1)
+        seen = df.select(own.alias("s"), F.col(target).alias("t")).groupBy("s", "t").agg(F.count("*").alias("n")).collect()
+        trace.note(name, tasks, tuple(sorted((r["s"], r["t"], r["n"]) for r in seen)))
     else:
         trace.note(name, tasks)
-    return df.repartitionById(tasks, target.cast("int"))
+    return df.repartitionById(tasks, F.col(target))
 
 
-def to_blocks(t: SteadyTable, name: str = "to_blocks") -> SteadyTable:
-    """Places back into blocks."""
-    df = exchange(t.df, t.blocks, F.floor(F.col(POS) / t.block_rows), t.trace, name)
-    return replace(t, df=keep(map_blocks(df, lambda x: x, df.schema)))
+def to_blocks(t: SteadyTable, name: str = "to_blocks", then: Callable[[pa.Table], pa.Table] | None = None, schema: T.StructType | None = None, source: bool = True) -> SteadyTable:
+    """Places back into blocks, each block through ``then`` on the way to where it is kept."""
+    df = exchange(t.df, t.blocks, F.floor(F.col(POS) / t.block_rows), t.trace, name, source)
+    return replace(t, df=keep(map_blocks(df, then or (lambda x: x), schema or df.schema)))
 
 
 def through_stripes(t: SteadyTable, function: Callable[[pa.Table, int], pa.Table], name: str) -> DataFrame:
@@ -218,5 +254,5 @@ def stack(a: SteadyTable, b: SteadyTable) -> SteadyTable:
     n = a.n + b.n
     blocks, rows = shape_for(a.spark, n)
     blocks = max(a.blocks, b.blocks, blocks)
-    rows = max(pow2(-(-max(n, 1) // blocks)), pow2(2 * blocks * blocks), 8)
+    rows = rows_for(n, blocks)
     return place(left.unionByName(right, allowMissingColumns=True), n, blocks, rows, a.trace, (*a.published, *b.published))

@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..functions.nets import copy_down
 from .layout import POS, REAL, SteadyTable, keep, map_blocks
 
 
@@ -87,15 +88,15 @@ def tree_carries(leaves: list[Node], op: Monoid) -> tuple[list, list]:
     return left[: len(leaves)], right[: len(leaves)]
 
 
-def local_prefix(v: np.ndarray, tag: np.ndarray, op: Monoid) -> np.ndarray:
-    """With-self prefix within segments; the first segment is taken as open to the left."""
-    if op.name in ("sum", "count"):
+def local_prefix(v: np.ndarray, tag: np.ndarray, op: Monoid, fixed: bool = False) -> np.ndarray:
+    """With-self prefix within segments; the first segment is taken as open to the left. ``fixed``: by doubling, whose places follow from the length."""
+    if op.name in ("sum", "count") and not fixed:
         run = np.cumsum(v)
         start = np.where(tag == 0, np.arange(len(v)), 0)
         start = np.maximum.accumulate(start)
         base = np.where(start > 0, run[start - 1], 0)
         return run - base
-    if op.name in ("min", "max"):
+    if op.name in OPS:
         # Doubling: after step d each row holds the fold of the 2d rows before it in its segment.
         seg = np.cumsum(tag == 0)
         out, d = v.copy(), 1
@@ -111,7 +112,7 @@ def local_prefix(v: np.ndarray, tag: np.ndarray, op: Monoid) -> np.ndarray:
     return out
 
 
-def local_suffix(v: np.ndarray, tag: np.ndarray, op: Monoid) -> np.ndarray:
+def local_suffix(v: np.ndarray, tag: np.ndarray, op: Monoid, fixed: bool = False) -> np.ndarray:
     """With-self suffix within segments; the last segment is taken as open to the right."""
     ends = np.ones(len(v), dtype=np.int64)
     ends[:-1] = tag[1:] != 0
@@ -123,13 +124,15 @@ def local_suffix(v: np.ndarray, tag: np.ndarray, op: Monoid) -> np.ndarray:
             last = v[i] if i == len(v) - 1 or ends[i] == 0 else op.combine(v[i], last)
             out[i] = last
         return out
-    return local_prefix(v[::-1], back, op)[::-1]
+    return local_prefix(v[::-1], back, op, fixed)[::-1]
 
 
 def _values(table: pa.Table, column: str | None, op: Monoid) -> np.ndarray:
     if op.name == "count" or column is None:
         return table.column(REAL).to_numpy(zero_copy_only=False).astype(np.int64)
     col = table.column(column)
+    if op.name == "present":
+        return col.is_valid().to_numpy().astype(np.int64)
     if op.name == "custom":
         return np.array([op.zero if x is None else x for x in col.to_pylist()], dtype=object)
     col = col.fill_null(op.zero) if col.null_count else col
@@ -142,9 +145,9 @@ def _tags(table: pa.Table, tag: str | None) -> np.ndarray:
     return np.nan_to_num(table.column(tag).to_numpy(zero_copy_only=False), nan=1).astype(np.int64)
 
 
-def _node(v: np.ndarray, tag: np.ndarray, op: Monoid) -> Node:
+def _node(v: np.ndarray, tag: np.ndarray, op: Monoid, fixed: bool = False) -> Node:
     starts = np.flatnonzero(tag == 0)
-    tail = local_prefix(v, tag, op)[-1]
+    tail = local_prefix(v, tag, op, fixed)[-1]
     if not len(starts):
         return Node(tail, tail, False, False)
     first = int(starts[0])
@@ -152,8 +155,15 @@ def _node(v: np.ndarray, tag: np.ndarray, op: Monoid) -> Node:
     return Node(tail, head, True, first == 0)
 
 
-def collect_nodes(t: SteadyTable, function: Callable[[pa.Table], object]) -> list:
-    """One small Python value per block, in order of blocks: a driver round trip of as many rows as blocks."""
+#: Not-null values, counted: tells a least or greatest value of nothing from one that equals the neutral element.
+PRESENT = Monoid(0, np.add, "present")
+
+
+def collect_nodes(t: SteadyTable, function: Callable[[pa.Table], object], columns: list[str] | None = None) -> list:
+    """One small Python value per block, in order of blocks: a driver round trip of as many rows as blocks.
+
+    Only places and the columns that the function reads (None: all) go to Python.
+    """
 
     def run(batches):
         found = list(batches)
@@ -164,7 +174,8 @@ def collect_nodes(t: SteadyTable, function: Callable[[pa.Table], object]) -> lis
             yield pa.RecordBatch.from_arrays([pa.array([at], pa.int64()), pa.array([pickle.dumps(function(table))], pa.binary())], names=["at", "node"])
 
     t.trace.note("nodes", t.blocks, t.block_rows)
-    return [pickle.loads(r["node"]) for r in sorted(t.df.mapInArrow(run, "at long, node binary").collect(), key=lambda r: r["at"])]
+    df = t.df if columns is None else t.df.select(POS, *dict.fromkeys(c for c in columns if c and c != POS))
+    return [pickle.loads(r["node"]) for r in sorted(df.mapInArrow(run, "at long, node binary").collect(), key=lambda r: r["at"])]
 
 
 @dataclass(frozen=True)
@@ -182,7 +193,7 @@ class Scan:
         return self.op if isinstance(self.op, Monoid) else OPS[self.op]
 
 
-def _finish(v: np.ndarray, tag: np.ndarray, s: Scan, left, right) -> np.ndarray:
+def _finish(v: np.ndarray, tag: np.ndarray, s: Scan, left, right, fixed: bool = False) -> np.ndarray:
     op, n = s.monoid, len(v)
     seg = np.cumsum(tag == 0)
     first_open = seg == 0
@@ -190,9 +201,9 @@ def _finish(v: np.ndarray, tag: np.ndarray, s: Scan, left, right) -> np.ndarray:
     custom = op.name == "custom"
     with_carry = (lambda c, x: np.array([op.combine(c, y) for y in x], dtype=object)) if custom else op.combine
     after_carry = (lambda x, c: np.array([op.combine(y, c) for y in x], dtype=object)) if custom else op.combine
-    pre = local_prefix(v, tag, op)
+    pre = local_prefix(v, tag, op, fixed)
     pre = np.where(first_open, with_carry(left, pre), pre)
-    suf = local_suffix(v, tag, op)
+    suf = local_suffix(v, tag, op, fixed)
     suf = np.where(last_open, after_carry(suf, right), suf)
     bare_pre = np.empty(n, dtype=pre.dtype)
     bare_pre[0] = left if tag[0] != 0 else op.zero
@@ -211,29 +222,35 @@ def _finish(v: np.ndarray, tag: np.ndarray, s: Scan, left, right) -> np.ndarray:
     return op.combine(bare_pre, suf)
 
 
-def segscan_many(t: SteadyTable, scans: list[Scan], tag: str | None) -> SteadyTable:
+def segscan_many(t: SteadyTable, scans: list[Scan], tag: str | None, level: str = "G1", how: str = "tree") -> SteadyTable:
     """Several scans over the same segments in one pass; ``tag`` None is one segment. Sums are in 64 bits; nulls count as neutral.
 
     min and max of nothing are null. ``full`` takes in the row itself.
     """
+    fixed = level == "G2"
+    read = [REAL, tag, *(s.value for s in scans)]
+    # Beside each min or max goes a count of what there is.
+    there = {k: replace(s, op=PRESENT) for k, s in enumerate(scans) if s.monoid.name in ("min", "max")}
+    every = [*scans, *there.values()]
+    t.trace.note("scans", how, tuple(s.kind for s in scans))
 
     def fold(table: pa.Table) -> list[Node]:
         tags = _tags(table, tag)
-        return [_node(_values(table, s.value, s.monoid), tags, s.monoid) for s in scans]
+        return [_node(_values(table, s.value, s.monoid), tags, s.monoid, fixed) for s in every]
 
-    nodes = collect_nodes(t, fold)
-    carries = [tree_carries([b[k] for b in nodes], s.monoid) for k, s in enumerate(scans)]
+    nodes = collect_nodes(t, fold, read)
+    carries = [tree_carries([b[k] for b in nodes], s.monoid) for k, s in enumerate(every)]
     rows = t.block_rows
 
     def finish(table: pa.Table) -> pa.Table:
         tags, block = _tags(table, tag), int(table.column(POS)[0].as_py()) // rows
-        for s, (left, right) in zip(scans, carries, strict=True):
-            got = _finish(_values(table, s.value, s.monoid), tags, s, left[block], right[block])
+        found = [_finish(_values(table, s.value, s.monoid), tags, s, left[block], right[block], fixed) for s, (left, right) in zip(every, carries, strict=True)]
+        some = dict(zip(there, found[len(scans) :], strict=True))
+        for k, (s, got) in enumerate(zip(scans, found, strict=False)):
             if s.monoid.name == "custom":
                 table = table.append_column(s.out, pa.array(got.tolist()))
             else:
-                nothing = got == s.monoid.zero if s.monoid.name in ("min", "max") else None
-                table = table.append_column(s.out, pa.array(got.astype(np.int64), pa.int64(), mask=nothing))
+                table = table.append_column(s.out, pa.array(got.astype(np.int64), pa.int64(), mask=some[k] == 0 if k in some else None))
         return table
 
     kinds = [T.StructField(s.out, T.StringType() if s.monoid.name == "custom" else T.LongType()) for s in scans]
@@ -241,7 +258,7 @@ def segscan_many(t: SteadyTable, scans: list[Scan], tag: str | None) -> SteadyTa
     return replace(t, df=keep(map_blocks(t.df, finish, schema)))
 
 
-def segscan(t: SteadyTable, value: str | None, tag: str | None, kind: str = "prefix", op: str | Monoid = "sum", out: str = "scan", with_self: bool = False, method: str = "tree") -> SteadyTable:
+def segscan(t: SteadyTable, value: str | None, tag: str | None, kind: str = "prefix", op: str | Monoid = "sum", out: str = "scan", with_self: bool = False, method: str = "tree", level: str = "G1") -> SteadyTable:
     """Segmented scan. ``dup`` copies a segment's first value to all its rows; method 'native' is a window (G0), 'linear' one task."""
     if op == "dup":
         return duplicate(t, {out: value}, tag)
@@ -249,7 +266,7 @@ def segscan(t: SteadyTable, value: str | None, tag: str | None, kind: str = "pre
         return _native(t, value, tag, kind, op, out, with_self)
     if method == "linear":
         return linear_scan(t, [Scan(out, value, kind, op, with_self)], tag)
-    return segscan_many(t, [Scan(out, value, kind, op, with_self)], tag)
+    return segscan_many(t, [Scan(out, value, kind, op, with_self)], tag, level)
 
 
 #: The most rows that the sequential baseline takes in its one task.
@@ -262,39 +279,60 @@ def linear_scan(t: SteadyTable, scans: list[Scan], tag: str | None) -> SteadyTab
         raise ValueError("a linear scan takes one task and is refused for tables of this size")
     one = replace(t, blocks=1, block_rows=t.size, df=keep(map_blocks(t.df.repartitionById(1, F.lit(0)), lambda x: x, t.df.schema)))
     t.trace.note("linear", t.size)
-    done = segscan_many(one, scans, tag)
+    done = segscan_many(one, scans, tag, how="linear")
     back = done.df.repartitionById(t.blocks, F.floor(F.col(POS) / t.block_rows).cast("int"))
     return replace(t, df=keep(map_blocks(back, lambda x: x, back.schema)))
 
 
 def _native(t: SteadyTable, value: str | None, tag: str | None, kind: str, op: str, out: str, with_self: bool) -> SteadyTable:
-    """As a window function over segment numbers; one hot segment is one task."""
-    start = F.max(F.when(F.col(tag) == 0, F.col(POS))).over(Window.orderBy(POS)) if tag else F.lit(0)
-    df = t.df.withColumn("_seg", start)
-    w = Window.partitionBy("_seg").orderBy(POS)
+    """As window functions in two levels: over the rows of a segment in a block, and over the blocks of a segment.
+
+    So neither one segment of all rows nor the numbering of segments is a task of its own. Between blocks only as many rows
+    are ordered as there are blocks, or blocks of a segment.
+    """
+    df = t.df.withColumn("_block", F.floor(F.col(POS) / t.block_rows))
+    if tag:
+        own = F.when(F.col(tag) == 0, F.col(POS))
+        last = df.groupBy("_block").agg(F.max(own).alias("_last"))
+        before = last.select("_block", F.max("_last").over(Window.orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)).alias("_open"))
+        df = df.withColumn("_seg", F.max(own).over(Window.partitionBy("_block").orderBy(POS))).join(F.broadcast(before), "_block")
+        df = df.withColumn("_seg", F.coalesce("_seg", "_open", F.lit(-1))).drop("_open")
+    else:
+        df = df.withColumn("_seg", F.lit(-1))
+    agg = {"sum": F.sum, "count": F.sum, "min": F.min, "max": F.max}[op]
+    v = F.col(REAL).cast("long") if op == "count" else F.col(value)
     lo, hi = Window.unboundedPreceding, Window.unboundedFollowing
-    w = w.rowsBetween(lo, hi) if kind == "full" else w.rowsBetween(lo, 0 if with_self else -1) if kind == "prefix" else w.rowsBetween(0 if with_self else 1, hi)
-    v = F.lit(1) if op == "count" else F.col(value)
-    got = {"sum": F.sum, "count": F.sum, "min": F.min, "max": F.max}[op](v).over(w)
-    got = F.coalesce(got, F.lit(0)) if op in ("sum", "count") else got
-    df = df.withColumn(out, got.cast("long")).drop("_seg").repartitionById(t.blocks, F.floor(F.col(POS) / t.block_rows).cast("int"))
+    here, there = Window.partitionBy("_seg", "_block").orderBy(POS), Window.partitionBy("_seg").orderBy("_block")
+    here = here.rowsBetween(lo, hi) if kind == "full" else here.rowsBetween(lo, 0 if with_self else -1) if kind == "prefix" else here.rowsBetween(0 if with_self else 1, hi)
+    # What other blocks give: those before, those behind, or both.
+    sides = {"prefix": [(lo, -1)], "suffix": [(1, hi)], "full": [(lo, -1), (1, hi)]}[kind]
+    parts = df.groupBy("_seg", "_block").agg(agg(v).alias("_part"))
+    parts = parts.select("_seg", "_block", *[agg("_part").over(there.rowsBetween(*x)).alias(f"_c{i}") for i, x in enumerate(sides)])
+    df = df.withColumn("_own", agg(v).over(here)).join(parts, ["_seg", "_block"])
+    found = [F.col("_own"), *[F.col(f"_c{i}") for i in range(len(sides))]]
+    if op in ("sum", "count"):
+        got = sum((F.coalesce(c, F.lit(0)) for c in found[1:]), F.coalesce(found[0], F.lit(0)))
+    else:
+        got = (F.least if op == "min" else F.greatest)(*found)
+    df = df.withColumn(out, got.cast("long")).select(*t.df.columns, out).repartitionById(t.blocks, F.floor(F.col(POS) / t.block_rows).cast("int"))
     return replace(t, df=keep(map_blocks(df, lambda x: x, df.schema)))
 
 
-def duplicate(t: SteadyTable, columns: dict[str, str], tag: str, real: bool = False) -> SteadyTable:
-    """Copies values of each segment's first row down the segment: new column -> source column. Any type.
+def duplicate(t: SteadyTable, columns: dict[str, str], tag: str, real: bool = False, level: str = "G1", how: str = "tree") -> SteadyTable:
+    """Copies values of each segment's first row down the segment: new column -> source column. Any type, at G2 of fixed width.
 
     Rows before the first start get nulls. With ``real`` the first row's _real goes along as ``_head_real``.
     """
     sources = [*columns.values(), *([REAL] if real else [])]
     names = [*columns, *(["_head_real"] if real else [])]
+    t.trace.note("scans", how, ("copy",))
 
     def last(table: pa.Table):
         at = np.flatnonzero(_tags(table, tag) == 0)
         return None if not len(at) else [table.column(c)[int(at[-1])].as_py() for c in sources]
 
     carry, now = [], None
-    for row in collect_nodes(t, last):
+    for row in collect_nodes(t, last, [tag, *sources]):
         carry.append(now)
         now = row if row is not None else now
     rows = t.block_rows
@@ -302,6 +340,8 @@ def duplicate(t: SteadyTable, columns: dict[str, str], tag: str, real: bool = Fa
     def finish(table: pa.Table) -> pa.Table:
         block = int(table.column(POS)[0].as_py()) // rows
         tags = _tags(table, tag)
+        if level == "G2":
+            return _copied(table, tags, names, sources, carry[block])
         at = np.maximum.accumulate(np.where(tags == 0, np.arange(len(tags)) + 1, 0))
         for k, (new, old) in enumerate(zip(names, sources, strict=True)):
             col = table.column(old)
@@ -313,6 +353,21 @@ def duplicate(t: SteadyTable, columns: dict[str, str], tag: str, real: bool = Fa
     return replace(t, df=keep(map_blocks(t.df, finish, T.StructType([*t.df.schema.fields, *fields]))))
 
 
+def _copied(table: pa.Table, tags: np.ndarray, names: list[str], sources: list[str], carry: list | None) -> pa.Table:
+    """The copies of ``duplicate`` by doubling; the carry stands in a slot before the first."""
+    kinds = [table.schema.field(c).type for c in sources]
+    parts: list[np.ndarray] = []
+    for k, (c, kind) in enumerate(zip(sources, kinds, strict=True)):
+        if not (pa.types.is_integer(kind) or pa.types.is_floating(kind) or pa.types.is_boolean(kind)):
+            raise TypeError(f"at G2 all columns must be of fixed width; {c} is {kind}")
+        col = pa.chunked_array([pa.array([carry[k] if carry else None], type=kind), *table.column(c).chunks])
+        parts += [col.fill_null(False if pa.types.is_boolean(kind) else 0).to_numpy(), col.is_null().to_numpy()]
+    parts, _ = copy_down(parts, np.concatenate([[True], tags == 0]))
+    for k, (new, kind) in enumerate(zip(names, kinds, strict=True)):
+        table = table.append_column(new, pa.array(parts[2 * k][1:], kind, mask=parts[2 * k + 1][1:].astype(bool)))
+    return table
+
+
 def tag_runs(t: SteadyTable, keys: list[str], out: str = "_tag", nulls_equal: bool = True) -> SteadyTable:
     """Tag 0 where a run of equal keys begins, else 1; dummies never share a run with real rows.
 
@@ -323,7 +378,7 @@ def tag_runs(t: SteadyTable, keys: list[str], out: str = "_tag", nulls_equal: bo
         pick = lambda i: [table.column(c)[i].as_py() for c in [REAL, *keys]]
         return pick(0), pick(table.num_rows - 1)
 
-    edges = collect_nodes(t, ends)
+    edges = collect_nodes(t, ends, [REAL, *keys])
     joined = [False, *[edges[k - 1][1] == edges[k][0] and (nulls_equal or None not in edges[k][0][1:]) for k in range(1, len(edges))]]
     rows = t.block_rows
 

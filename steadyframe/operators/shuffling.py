@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import hashlib
+import secrets
 from dataclasses import replace
 
 import numpy as np
@@ -17,63 +19,51 @@ class BinOverflow(Exception):
     """A bucket got more rows than it has slots: a public event of small chance, met by another seed."""
 
 
-def blind_shuffle(t: SteadyTable, seed: int, method: str = "bins", capacity: float = 2.0, tries: int = 8) -> SteadyTable:
+def random_words(seed: int, *what: int, n: int) -> np.ndarray:
+    """n unsigned 64-bit numbers that nobody foretells without the seed: an extendable-output hash of the seed and what they are for."""
+    key = b"".join(int(x).to_bytes(32, "little") for x in (seed, *what))
+    return np.frombuffer(hashlib.shake_256(key).digest(8 * n), dtype="<u8")
+
+
+def blind_shuffle(t: SteadyTable, seed: int | None = None, method: str = "bins", capacity: float = 2.0, tries: int = 8) -> SteadyTable:
     """All slots, dummies as well, in an order that depends on the seed and the size alone.
 
-    bins: each slot draws a block; layer by layer tasks swap what is bound for the other half, every message padded to
+    Without a seed the driver draws a secret one at run time; given seeds are for tests and for games. bins: each slot draws a block; layer by layer tasks swap what is bound for the other half, every message padded to
     capacity / 2 blocks. labels: sort by random labels. native: orderBy a hash of place and seed (G0).
     """
+    seed = secrets.randbits(200) if seed is None else seed
     if method == "labels":
         from .sorting import fixed_sort
 
-        label = F.xxhash64(F.col(POS), F.lit(seed))
+        digest = F.sha2(F.concat(F.lit(f"{seed:064x}:"), F.col(POS).cast("string")), 256)
+        label = F.conv(F.substring(digest, 1, 15), 16, 10).cast("long")
         # Dummies must mix in, so for the sort every slot counts as real.
         mixed = t.with_columns(_label=label, _was=F.col(REAL)).df.withColumn(REAL, F.lit(True))
         out = fixed_sort(replace(t, df=mixed), ["_label"])
         return replace(out, df=out.df.withColumn(REAL, F.col("_was")).drop("_label", "_was"), sorted_by=(), n=t.size)
     if method == "native":
-        numbered, _ = number_rows(t.df.orderBy(F.xxhash64(F.col(POS), F.lit(seed)), POS).drop(POS))
-        return replace(place(numbered, t.size, t.blocks, t.block_rows, t.trace, t.published), sorted_by=())
+        low = seed % (1 << 63)
+        numbered, _ = number_rows(t.df.orderBy(F.xxhash64(F.col(POS), F.lit(low)), POS).drop(POS))
+        return replace(place(numbered, t.size, t.blocks, t.block_rows, t.trace, t.published, source=False), sorted_by=())
     for k in range(tries):
         try:
             return _bins(t, seed + 1_000_003 * k, capacity)
-        except BinOverflow:
+        except Exception as e:
+            if "BinOverflow" not in f"{type(e).__name__} {e}":
+                raise
             t.trace.note("bin overflow", k)
     raise BinOverflow(f"{tries} seeds in a row")
 
 
-def _plan(t: SteadyTable, seed: int) -> list[np.ndarray]:
-    """The block that each slot draws. Seed and size fix it, so the driver can see an overflow beforehand."""
-    return [np.random.default_rng([seed, k]).integers(0, t.blocks, t.block_rows) for k in range(t.blocks)]
-
-
-def _check(t: SteadyTable, seed: int, slots: int) -> None:
-    """Counts of bound rows per task and layer, against half a bucket."""
-    p = t.blocks
-    held = np.stack([np.bincount(x, minlength=p) for x in _plan(t, seed)])
-    layer = 1
-    while layer < p:
-        new = np.zeros_like(held)
-        target = np.arange(p)
-        for k in range(p):
-            stays = (target & layer) == (k & layer)
-            if held[k][stays].sum() > slots // 2 or held[k][~stays].sum() > slots // 2:
-                raise BinOverflow
-            new[k] += held[k] * stays
-            new[k ^ layer] += held[k] * ~stays
-        held, layer = new, layer * 2
-
-
 def _bins(t: SteadyTable, seed: int, capacity: float) -> SteadyTable:
     p, rows = t.blocks, t.block_rows
     slots = int(rows * capacity)
-    _check(t, seed, slots)
     fields = [*t.df.schema.fields, T.StructField("_to", T.IntegerType()), T.StructField("_at", T.IntegerType()), T.StructField("_go", T.IntegerType())]
     wide = T.StructType(fields)
 
     def draw(x: pa.Table) -> pa.Table:
         block = int(x.column(POS)[0].as_py()) // rows
-        to = np.random.default_rng([seed, block]).integers(0, p, rows).astype(np.int32)
+        to = (random_words(seed, block, n=rows) % np.uint64(p)).astype(np.int32)
         here = np.full(rows, block, dtype=np.int32)
         return x.append_column("_to", pa.array(to)).append_column("_at", pa.array(here)).append_column("_go", pa.array(here))
 
@@ -90,6 +80,8 @@ def _bins(t: SteadyTable, seed: int, capacity: float) -> SteadyTable:
             out = [x]
             for target in (at, at ^ layer):
                 fill = slots // 2 - int((go == target).sum())
+                if fill < 0:
+                    raise BinOverflow(f"task {at}, layer {layer}")
                 if fill > 0:
                     cols = {f.name: pa.nulls(fill, f.type) for f in x.schema}
                     cols |= {"_go": pa.array(np.full(fill, target, np.int32)), "_at": pa.array(np.full(fill, at, np.int32)), POS: pa.array(np.full(fill, 1 << 62, np.int64)), REAL: pa.array(np.zeros(fill, bool))}
@@ -107,22 +99,25 @@ def _bins(t: SteadyTable, seed: int, capacity: float) -> SteadyTable:
     def mix(x: pa.Table) -> pa.Table:
         x = x.filter(pa.compute.is_valid(x.column("_to")))
         block = int(x.column("_to")[0].as_py()) if x.num_rows else 0
-        return x.take(pa.array(np.random.default_rng([seed, block, 1]).permutation(x.num_rows)))
+        return x.take(pa.array(np.argsort(random_words(seed, block, 1, n=x.num_rows), kind="stable")))
 
     mixed = map_blocks(df, mix, wide).drop("_to", "_at", "_go", POS)
     numbered, n = number_rows(mixed)
-    out = place(numbered, n, p, rows, t.trace, t.published)
+    # How many rows each block drew is random and does not follow from the data.
+    out = place(numbered, n, p, rows, t.trace, t.published, source=False)
     return replace(out, n=t.size, sorted_by=())
 
 
-def prepare_permutation(t: SteadyTable, seed: int, method: str = "bins") -> DataFrame:
+def prepare_permutation(t: SteadyTable, seed: int | None = None, method: str = "bins") -> DataFrame:
     """Offline part: a stored permutation of a table's slots, (_pos, _new)."""
     own = replace(t, df=t.df.select(POS, REAL, F.col(POS).alias("_old")))
     return blind_shuffle(own, seed, method).df.select(F.col("_old").alias(POS), F.col(POS).alias("_new"))
 
 
 def apply_permutation(t: SteadyTable, permutation: DataFrame) -> SteadyTable:
-    """Online part: rows to their prepared places."""
-    found = t.df.join(permutation, POS).drop(POS).withColumnRenamed("_new", POS)
-    cols = [POS, REAL, *t.columns]
-    return to_blocks(replace(t, df=found.select(*cols), n=t.size, sorted_by=()), "permute")
+    """Online part: rows to their prepared places. Both sides meet by place, block by block."""
+    from .join import zip_blocks
+
+    met = zip_blocks(t, replace(t, df=permutation.withColumn(REAL, F.lit(True)).select(POS, REAL, "_new")))
+    cols = t.columns
+    return to_blocks(replace(met, df=met.df.select(F.col("_new").alias(POS), REAL, *cols), n=t.size, sorted_by=()), "permute", source=False)

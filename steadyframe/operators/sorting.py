@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
+import secrets
+from collections.abc import Callable
 from dataclasses import replace
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ..functions.nets import bitonic_levels, bitonic_stages, schedule_hash
-from .layout import POS, REAL, SteadyTable, exchange, keep, map_blocks, number_rows, place, through_stripes, to_blocks, with_index
+from ..functions.nets import bitonic_lanes, bitonic_stages, schedule_hash
+from .compaction import moved
+from .layout import POS, REAL, SteadyTable, exchange, keep, map_blocks, number_rows, place, through_stripes, to_blocks
 
 
 def _order(table: pa.Table, keys: list[str]) -> np.ndarray:
@@ -19,42 +23,75 @@ def _order(table: pa.Table, keys: list[str]) -> np.ndarray:
     return found.to_numpy()
 
 
-def _ranks(table: pa.Table, keys: list[str]) -> np.ndarray:
-    order = _order(table, keys)
-    out = np.empty(len(order), dtype=np.int64)
-    out[order] = np.arange(len(order))
-    return out
+def key_lanes(table: pa.Table, keys: list[str], level: str = "G1") -> list[np.ndarray]:
+    """Integers that compare, lane by lane, as the rows do: real first, then for each key null before not null, and its value.
 
-
-def default_method(t: SteadyTable) -> str:
-    """Column sort where its size condition holds, else the striped network."""
-    return "columns" if t.block_rows >= 2 * (t.blocks - 1) ** 2 and t.block_rows % t.blocks == 0 else "bitonic_striped"
-
-
-def fixed_sort(t: SteadyTable, keys: list[str], method: str | None = None, seed: int = 5) -> SteadyTable:
+    Values of fixed width are mapped without a look at other rows. Others get their rank among the task's values, which G2 does not allow.
+    """
+    lanes = [(~table.column(REAL).to_numpy(zero_copy_only=False).astype(bool)).astype(np.int8)]
+    for k in keys:
+        col = table.column(k).combine_chunks()
+        kind = col.type
+        lanes.append(col.is_valid().to_numpy(zero_copy_only=False).astype(np.int8))
+        if pa.types.is_floating(kind):
+            v = col.fill_null(0).to_numpy(zero_copy_only=False).astype(np.float64) + 0.0
+            bits = v.view(np.int64)
+            value = np.where(np.isnan(v), np.iinfo(np.int64).max, bits ^ ((bits >> 63) & np.int64(np.iinfo(np.int64).max)))
+        elif pa.types.is_integer(kind) or pa.types.is_boolean(kind) or pa.types.is_temporal(kind):
+            value = col.cast(pa.int32() if pa.types.is_date32(kind) or pa.types.is_time32(kind) else pa.int64()).fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
+        elif level == "G2":
+            raise TypeError(f"at G2 all keys must be of fixed width; {k} is {kind}")
+        else:
+            value = np.zeros(len(col), dtype=np.int64)
+            value[:] = pc.rank(col, sort_keys="ascending", null_placement="at_start", tiebreaker="dense").to_numpy()
+        lanes.append(value)
+    return lanes
+
+
+def _network(table: pa.Table, by: list[str], stages: list[tuple[int, int]], index: np.ndarray, level: str) -> pa.Table:
+    """The rows after the given comparators, which look at keys and nothing else; places stay."""
+    lanes = key_lanes(table, by, level)
+    return moved(table, np.arange(table.num_rows), lambda cols: bitonic_lanes(lanes, cols, stages, index)[1], level)
+
+
+def _sorted_task(table: pa.Table, by: list[str], level: str) -> pa.Table:
+    """A task's rows in order: at G1 by a library sort, at G2 by the network of its length (a power of two)."""
+    if level == "G2":
+        n = table.num_rows
+        return _network(table, by, bitonic_stages(n), np.arange(n), level)
+    places = table.column(POS)
+    out = table.take(pa.array(_order(table, by)))
+    return out.set_column(out.schema.get_field_index(POS), pa.field(POS, pa.int64()), places)
+
+
+def fixed_sort(t: SteadyTable, keys: list[str], method: str | None = None, seed: int | None = None, level: str = "G1") -> SteadyTable:
     """Rows in order of keys (nulls first), dummies last; rows of equal keys keep their order.
 
-    Methods: columns (4 exchanges), bitonic (block-wise merge and split), bitonic_striped (2 per doubling of blocks),
-    bins (random bins, then a plain sort of randomly labelled rows), native (plain orderBy, G0: its range borders follow the data).
+    Methods: columns (4 exchanges; of more blocks than that allows, columns of columns), bitonic (a comparator network in each block, and of blocks that merge
+    and part), bitonic_striped (the network of all slots, 2 exchanges per doubling of blocks), bins (random bins under a secret seed, then a plain sort:
+    what it shows is the order of rows in random places), native (plain orderBy, G0: its range borders follow the data).
+    At G2 sorts within tasks are networks through which all columns go.
     """
-    method = method or default_method(t)
+    method = method or "columns"
     # The place at entry breaks ties, so all methods give the same rows in the same order.
     tied = t.with_columns(_tie=F.col(POS))
     by = [*keys, "_tie"]
+    t.trace.note("sort", method)
     if method == "columns":
-        if default_method(t) != "columns":
-            raise ValueError("column sort needs blocks of at least 2 (blocks - 1)^2 rows")
-        out = _columns(tied, by)
+        out = _columns(tied, by, level)
     elif method == "bitonic":
-        out = _merge_split(tied, by)
+        out = _merge_split(tied, by, level)
     elif method == "bitonic_striped":
-        out = _striped(tied, by)
-    elif method == "bins":
-        from .shuffling import blind_shuffle
-
-        out = _plain(blind_shuffle(tied, seed), by)
-    elif method == "native":
-        out = _plain(tied, by)
+        out = _striped(tied, by, level)
+    elif method in ("bins", "native"):
+        if level == "G2":
+            raise ValueError(f"no G2 form of the sort {method}")
+        out = tied
+        if method == "bins":
+            from .shuffling import blind_shuffle
+
+            out = blind_shuffle(tied, secrets.randbits(62) if seed is None else seed)
+        out = _plain(out, by)
     else:
         raise ValueError(f"no such sort: {method}")
     return replace(out, df=out.df.drop("_tie"), n=t.n, sorted_by=tuple(keys))
@@ -63,50 +100,99 @@ def fixed_sort(t: SteadyTable, keys: list[str], method: str | None = None, seed:
 def _plain(t: SteadyTable, by: list[str]) -> SteadyTable:
     ordered = t.df.orderBy(F.col(REAL).desc(), *[F.col(k).asc_nulls_first() for k in by]).drop(POS)
     numbered, n = number_rows(ordered)
-    return replace(place(numbered, n, t.blocks, t.block_rows, t.trace, t.published), n=t.n)
+    return replace(place(numbered, n, t.blocks, t.block_rows, t.trace, t.published, source=False), n=t.n)
+
 
+def column_count(blocks: int, block_rows: int) -> int:
+    """Columns into which so many blocks are cut: the most (a power of two) that leave each column 2 (columns - 1)^2 rows."""
+    c = 1
+    while 2 * c <= blocks and blocks // (2 * c) * block_rows >= 2 * (2 * c - 1) ** 2:
+        c *= 2
+    return c
 
-def _sort_to(t: SteadyTable, by: list[str], place_of, tasks: int, base, name: str) -> SteadyTable:
-    """Sorts each task, gives sorted slot i of task k the place place_of(base(k) + i), and exchanges by block."""
 
-    def step(x: pa.Table) -> pa.Table:
-        k = base(int(x.column(POS)[0].as_py()))
-        order = _order(x, by)
-        return with_index(x, order, place_of(k + np.arange(len(order))))
+def sort_exchanges(blocks: int, block_rows: int) -> int:
+    """Exchanges of all rows that the column sort takes."""
+    if blocks == 1:
+        return 0
+    c = column_count(blocks, block_rows)
+    return 4 if c == blocks else 2 + 4 * sort_exchanges(blocks // c, block_rows)
 
-    return replace(t, df=map_blocks(t.df, step, t.df.schema))
 
+def _columns(t: SteadyTable, by: list[str], level: str) -> SteadyTable:
+    """One chain of exchanges and task-local sorts; kept once, at its end."""
+    done = _sort_groups(t, by, np.zeros(1, dtype=np.int64), t.blocks, level)
+    return replace(t, df=keep(map_blocks(done.df, lambda x: x, t.df.schema)))
 
-def _columns(t: SteadyTable, by: list[str]) -> SteadyTable:
+
+def _sort_groups(t: SteadyTable, by: list[str], starts: np.ndarray, g: int, level: str) -> SteadyTable:
+    """Sorts groups of ``g`` blocks that begin at the blocks ``starts``; all groups in the same stages, other blocks stay as they are."""
     p, b = t.blocks, t.block_rows
-    n = p * b
-    start = lambda at: at // b * b
-    if p == 1:
-        done = _sort_to(t, by, lambda g: g, 1, start, "")
-        return replace(done, df=keep(done.df))
-    # Slots of sorted columns are dealt round the columns, and back.
-    t = to_blocks(_sort_to(t, by, lambda g: g % p * b + g // p, p, start, ""), "transpose")
-    t = to_blocks(_sort_to(t, by, lambda g: (g % b) * p + g // b, p, start, ""), "untranspose")
-    t = _sort_to(t, by, lambda g: g, p, start, "")
-    half = b // 2
-    shifted = exchange(t.df, p + 1, F.floor((F.col(POS) + half) / b), t.trace, "shift")
-    first = lambda at: max(0, (at + half) // b * b - half)
+    group = np.full(p, -1, dtype=np.int64)
+    for j in range(g):
+        group[starts + j] = np.arange(len(starts))
+
+    def local(then: Callable[[np.ndarray], np.ndarray] | None) -> SteadyTable:
+        """Sorts blocks (of groups of one block, or columns of one), and gives slot i of a group the place ``then(i)``."""
+
+        def step(x: pa.Table) -> pa.Table:
+            j = group[int(x.column(POS)[0].as_py()) // b]
+            if j < 0:
+                return x
+            x = _sorted_task(x, by, level) if g == columns else x
+            if then is None:
+                return x
+            base = starts[j] * b
+            return x.set_column(x.schema.get_field_index(POS), pa.field(POS, pa.int64()), pa.array(then(x.column(POS).to_numpy() - base) + base))
+
+        return replace(t, df=map_blocks(t.df, step, t.df.schema))
+
+    columns = g
+    if g == 1:
+        return local(None)
+    columns = column_count(g, b)
+    r, rows = g // columns, g // columns * b
+    each = (starts[:, None] + r * np.arange(columns)).reshape(-1)
+    for name, then in (("deal", lambda i: i % columns * rows + i // columns), ("undeal", lambda i: i % rows * columns + i // rows)):
+        if r > 1:
+            t = _sort_groups(t, by, each, r, level)
+        t = local(then)
+        t = replace(t, df=exchange(t.df, p, F.floor(F.col(POS) / b), t.trace, name))
+    if r > 1:
+        # Columns shifted by half their length begin at blocks as well; the two outer halves are in place already.
+        t = _sort_groups(t, by, each, r, level)
+        between = (starts[:, None] + r // 2 + r * np.arange(columns - 1)).reshape(-1)
+        return _sort_groups(t, by, between, r, level)
+    outside = np.cumsum(group < 0) - 1 + len(starts) * (g + 1)
+
+    def shift(x: pa.Table) -> pa.Table:
+        block = int(x.column(POS)[0].as_py()) // b
+        j = group[block]
+        if j < 0:
+            return x.append_column("_task", pa.array(np.full(x.num_rows, outside[block]), pa.int32()))
+        x = _sorted_task(x, by, level)
+        task = j * (g + 1) + (x.column(POS).to_numpy() - starts[j] * b + b // 2) // b
+        return x.append_column("_task", pa.array(task, pa.int32()))
+
+    fields = T.StructType([*t.df.schema.fields, T.StructField("_task", T.IntegerType())])
+    shifted = map_blocks(t.df, shift, fields)
+    tasks = len(starts) * (g + 1) + int((group < 0).sum())
+    met = exchange(shifted, tasks, F.col("_task"), t.trace, "shift").drop("_task")
+    within = group
 
     def last(x: pa.Table) -> pa.Table:
-        k = first(int(x.column(POS)[0].as_py()))
-        return with_index(x, _order(x, by), k + np.arange(x.num_rows))
+        return x if within[int(x.column(POS)[0].as_py()) // b] < 0 else _sorted_task(x, by, level)
 
-    done = replace(t, df=map_blocks(shifted, last, t.df.schema))
-    assert n == done.size
-    return to_blocks(done, "unshift")
+    done = map_blocks(met, last, t.df.schema)
+    return replace(t, df=exchange(done, p, F.floor(F.col(POS) / b), t.trace, "unshift"))
 
 
-def _merge_split(t: SteadyTable, by: list[str]) -> SteadyTable:
-    """Bitonic network of blocks: each comparator merges two sorted blocks and parts them low and high."""
+def _merge_split(t: SteadyTable, by: list[str], level: str) -> SteadyTable:
+    """Bitonic network of blocks, each sorted by a network of its own: a comparator merges two sorted blocks and parts them low and high."""
     p, b = t.blocks, t.block_rows
-    start = lambda at: at // b * b
-    t = _sort_to(t, by, lambda g: g, p, start, "")
     t.trace.note("network", schedule_hash("bitonic", p))
+    t = replace(t, df=map_blocks(t.df, lambda x: _network(x, by, bitonic_stages(b), np.arange(b), level), t.df.schema))
+    merge = [(4 * b, b >> k) for k in range(b.bit_length())]
     for stage, gap in bitonic_stages(p):
         block = F.floor(F.col(POS) / b)
         pair = F.floor(block / (2 * gap)) * gap + block % gap
@@ -114,15 +200,18 @@ def _merge_split(t: SteadyTable, by: list[str]) -> SteadyTable:
 
         def part(x: pa.Table, stage=stage, gap=gap) -> pa.Table:
             low = int(x.column(POS)[0].as_py()) // b
-            order = _order(x, by)
+            # One run up, one run down: what a comparator network merges in one stage.
+            facing = x.take(pa.array(np.concatenate([np.arange(b), np.arange(2 * b - 1, b - 1, -1)])))
+            done = _network(facing, by, merge, np.arange(2 * b), level)
             to_low = np.concatenate([np.arange(b) + low * b, np.arange(b) + (low + gap) * b])
-            return with_index(x, order, to_low if not low & stage else np.concatenate([to_low[b:], to_low[:b]]))
+            places = to_low if not low & stage else np.concatenate([to_low[b:], to_low[:b]])
+            return done.set_column(done.schema.get_field_index(POS), pa.field(POS, pa.int64()), pa.array(places))
 
         t = replace(t, df=map_blocks(df, part, t.df.schema))
     return to_blocks(t)
 
 
-def _striped(t: SteadyTable, by: list[str]) -> SteadyTable:
+def _striped(t: SteadyTable, by: list[str], level: str) -> SteadyTable:
     """The network of all slots; levels that link blocks run in stripes, the others in blocks."""
     p, b = t.blocks, t.block_rows
     n = p * b
@@ -130,8 +219,7 @@ def _striped(t: SteadyTable, by: list[str]) -> SteadyTable:
 
     def local(stages):
         def run(x: pa.Table) -> pa.Table:
-            _, (index,) = bitonic_levels(_ranks(x, by), [np.arange(b)], stages, x.column(POS).to_numpy())
-            return with_index(x, index)
+            return _network(x, by, stages, x.column(POS).to_numpy(), level)
 
         return run
 
@@ -142,11 +230,9 @@ def _striped(t: SteadyTable, by: list[str]) -> SteadyTable:
 
         def across(x: pa.Table, _first: int, stage=stage, width=width) -> pa.Table:
             levels = [(stage, gap // b * width) for gap in (stage >> k for k in range(1, stage.bit_length())) if gap >= b]
-            _, (index,) = bitonic_levels(_ranks(x, by), [np.arange(x.num_rows)], levels, x.column(POS).to_numpy())
-            return with_index(x, index)
+            return _network(x, by, levels, x.column(POS).to_numpy(), level)
 
-        t = to_blocks(replace(t, df=through_stripes(t, across, "to_stripes")))
-        gaps = [(stage, b >> k) for k in range(1, b.bit_length())]
-        t = replace(t, df=map_blocks(t.df, local(gaps), t.df.schema))
+        t = replace(t, df=through_stripes(t, across, "to_stripes"))
+        t = to_blocks(t, then=local([(stage, b >> k) for k in range(1, b.bit_length())]))
         stage *= 2
-    return replace(t, df=keep(t.df))
+    return replace(t, df=keep(t.df)) if p == 1 else t

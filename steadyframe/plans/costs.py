@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.nets import pow2
+from ..operators.layout import HOP_TASKS, shape
+from ..operators.sorting import column_count, sort_exchanges
 
 
 def bitonic_comparators(n: int) -> int:
@@ -47,11 +49,10 @@ def cost_model(operator: str, n: int, p: int = 1, c: int = 4) -> float:
 #: Milliseconds of one access to the index structure: improved and earlier form.
 INDEX_ACCESS_MS = {"improved": 47, "earlier": 767}
 
-#: operator: sorts, compactions, spreads, tree scans, linear scans. A spread's own prefix sum is not counted.
-PLAN_COUNTS = {
-    "join_many": (2, 2, 2, 5, 0), "sx_join": (5, 0, 2, 0, 5), "join_fk": (1, 1, 0, 1, 0), "ss_fk_join": (2, 0, 0, 0, 1), "filter": (0, 1, 0, 0, 0), "filter_shuffle": (0, 0, 0, 0, 0),
-    "ss_filter": (1, 0, 0, 0, 0), "group": (1, 1, 0, 1, 0), "group_presorted": (0, 1, 0, 1, 0), "ss_group": (2, 0, 0, 0, 1),
-}
+def plan_counts(steps: list[tuple]) -> tuple[int, int, int, int, int]:
+    """Sorts, compactions, expansions, passes of tree scans and of sequential scans that a recorded run made."""
+    seen = [s[0] if s[0] != "scans" else f"scans {s[1]}" for s in steps]
+    return tuple(seen.count(x) for x in ("sort", "compaction", "expansion", "scans tree", "scans linear"))
 
 
 def network_counts_frame(spark: SparkSession, most: int = 24) -> DataFrame:
@@ -63,25 +64,22 @@ def network_counts_frame(spark: SparkSession, most: int = 24) -> DataFrame:
     )
 
 
-def plan_counts_frame(spark: SparkSession) -> DataFrame:
-    return spark.createDataFrame([(k, *v) for k, v in PLAN_COUNTS.items()], "operator string, sorts int, compactions int, spreads int, tree_scans int, linear_scans int")
+COST_ROWS = [
+    "join_many", "sx_join", "join_fk", "ss_fk_join", "filter", "ss_filter", "group", "ss_group", "oi_join", "oi_fk_join", "oi_filter", "hybrid_join", "hybrid_group", "broker_join", "all_pairs",
+]
 
 
 def cost_frame(spark: SparkSession, p: int = 32, most: int = 24) -> DataFrame:
-    names = ["join_many", "sx_join", "join_fk", "ss_fk_join", "filter", "ss_filter", "group", "ss_group"]
-    return spark.createDataFrame([(o, 1 << k, p, float(round(cost_model(o, 1 << k, p), 3))) for o in names for k in range(10, most + 1, 2)], "operator string, n long, p long, cost double")
-
-
-def explain_scale(rows: int, row_bytes: int, target_block_bytes: int = 16 << 30) -> dict:
-    """Blocks, rows of each, and full-data exchanges of every operator, for a table of this size: a dry run."""
-    blocks = pow2(-(-rows * row_bytes // target_block_bytes))
-    block_rows = pow2(-(-rows // blocks))
-    column = block_rows >= 2 * (blocks - 1) ** 2
-    hops = 2 if blocks > 1 << 14 else 1
-    log = max(1, blocks.bit_length() - 1)
-    sort = 4 if column else 2 * log
+    return spark.createDataFrame([(o, 1 << k, p, float(round(cost_model(o, 1 << k, p), 3))) for o in COST_ROWS for k in range(10, most + 1, 2)], "operator string, n long, p long, cost double")
+
+
+def explain_scale(rows: int, row_bytes: int, parallelism: int = 1 << 12) -> dict:
+    """Blocks, rows of each, and full-data exchanges of every operator, for a table of this size: a dry run of what ``layout.shape`` decides."""
+    blocks, block_rows = shape(rows, parallelism)
+    hops = 2 if blocks > HOP_TASKS else 1
+    sort = sort_exchanges(blocks, block_rows)
     return {
-        "blocks": blocks, "block_rows": block_rows, "sort": "columns" if column else "bitonic_striped",
-        "exchanges": {k: v * hops for k, v in {"sort": sort, "compact": 2, "spread": 2, "filter": 2, "filter_keep_size": 0, "group": 1 + sort + 2, "join_fk": 1 + sort + 2, "join_many": 1 + sort + 4 + 4 + sort}.items()},
-        "shuffle_block_rows": block_rows // blocks,
+        "blocks": blocks, "block_rows": block_rows, "task_bytes": block_rows * row_bytes, "padding": blocks * block_rows / max(rows, 1), "sort_columns": column_count(blocks, block_rows),
+        "exchanges": {k: v * hops for k, v in {"sort": sort, "compact": 2, "spread": 2, "filter": 2, "filter_keep_size": 0, "group": sort + 2, "join_fk": 1 + sort + 2, "join_many": 1 + sort + 4 + 4 + sort + 1}.items()},
+        "cells_of_a_task": 1 << ((blocks - 1).bit_length() + 1) // 2 if hops > 1 else blocks,
     }

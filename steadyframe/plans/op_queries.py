@@ -2,18 +2,23 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions import nets
 from ..functions.padding import pad_ratio, published_size
 from ..operators import baselines, oram
 from ..operators.aggregate import group_agg
 from ..operators.compaction import compact
-from ..operators.expansion import expand_rows, spread
+from ..operators.expansion import expand_rows, spread, spread_plan
 from ..operators.filters import select_rows
 from ..operators.join import aligned_slot, join_fk, join_many
-from ..operators.layout import POS, SteadyTable, load
-from ..operators.segscan import Scan, duplicate, segscan, segscan_many, tag_runs
+from ..operators.layout import POS, SteadyTable, Trace, load
+from ..operators.segscan import LINEAR_ROWS, Scan, duplicate, segscan, segscan_many, tag_runs
 from ..operators.shuffling import apply_permutation, blind_shuffle, prepare_permutation
 from ..operators.sorting import fixed_sort
 from ..sources.io import cents, table
@@ -123,6 +128,30 @@ for _method in ("network", "stride", "native"):
     add(f"op_spread{_name}", _STARTS, lambda s, d, m=_method: (lambda t: t.df.where("_real").select("c_custkey", F.col(POS).alias("slot")))(spread(_customers(s, d), "m", method=m)))
     add(f"op_spread_fill{_name}", _FILL, lambda s, d, m=_method: (lambda t: t.df.where("_real").select(F.col(POS).alias("slot"), "c_custkey"))(expand_rows(_customers(s, d), "m", method=m)))
 
+
+
+def _spread_any(spark: SparkSession, d: str) -> DataFrame:
+    """The network of any length, over all customers as one array of as many slots as there are orders: no padding to a power of two."""
+    planned, total = spread_plan(load(table(spark, d, "customer", "c_custkey").join(table(spark, d, "orders", F.col("o_custkey").alias("c_custkey")).groupBy("c_custkey").agg(F.count("*").alias("m")), "c_custkey"), ["c_custkey"]), "m")
+
+    def run(batches):
+        found = pa.Table.from_batches(list(batches))
+        key, dest = found.column("c_custkey").to_numpy(), found.column("_dest").to_numpy()
+        order = np.argsort(dest)
+        size = max(total, len(key))
+        cols = [np.concatenate([key[order], np.full(size - len(key), -1)])]
+        real = np.arange(size) < len(key)
+        (out,) = nets.spread_any(cols, np.concatenate([dest[order], np.zeros(size - len(key), dtype=np.int64)]), real)
+        at = np.flatnonzero(out >= 0)
+        yield pa.RecordBatch.from_arrays([pa.array(out[at], pa.int64()), pa.array(at, pa.int64())], names=["c_custkey", "slot"])
+
+    if total > LINEAR_ROWS:
+        raise ValueError("the unpadded form takes one task and is refused for tables of this size")
+    return planned.rows().select("c_custkey", "_dest").repartitionById(1, F.lit(0)).mapInArrow(run, "c_custkey long, slot long")
+
+
+add("op_spread_any", _STARTS, _spread_any)
+
 # Sorts and shuffles.
 _FIVE = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "c"]
 _SORTED = "SELECT row_number() OVER (ORDER BY l_orderkey, l_partkey, l_suppkey, l_linenumber, c) - 1 AS pos, * FROM (SELECT l_orderkey, l_partkey, l_suppkey, l_linenumber, CAST(round(l_extendedprice * 100) AS BIGINT) AS c FROM lineitem)"
@@ -140,10 +169,13 @@ for _method in ("columns", "bitonic", "bitonic_striped", "bins", "native"):
     add(f"op_sort_{_method}", _SORTED, _sort(_method))
 
 
+add("op_sort_g2", _SORTED, lambda s, d: fixed_sort(load(table(s, d, "lineitem", *_FIVE[:4], cents("l_extendedprice").alias("c"))), _FIVE, level="G2").rows(real_only=False).select(F.col(POS).alias("pos"), *_FIVE))
+
+
 def _shuffle(method: str):
     def run(spark: SparkSession, d: str) -> DataFrame:
         t = load(table(spark, d, "events", "event_id"))
-        out = apply_permutation(t, prepare_permutation(t, 7)) if method == "offline" else blind_shuffle(t, 7, method)
+        out = apply_permutation(t, prepare_permutation(t)) if method == "offline" else blind_shuffle(t, method=method)
         seen = out.df.agg(F.countDistinct(POS).alias("places"), F.max(POS).alias("last")).first()
         whole = seen["places"] == t.size and seen["last"] == t.size - 1
         return out.df.where("_real").select("event_id", F.lit(whole).alias("is_permutation"))
@@ -172,29 +204,22 @@ add(
 )
 
 
-def _pair(spark: SparkSession, d: str, most: tuple[int, int] | None = None) -> tuple[SteadyTable, SteadyTable]:
-    a = table(spark, d, "supplier", "s_nationkey", "s_suppkey")
-    b = table(spark, d, "customer", F.col("c_nationkey").alias("s_nationkey"), "c_custkey")
-    if most:
-        a, b = a.where(F.col("s_suppkey") <= most[0]), b.where(F.col("c_custkey") <= most[1])
-    return load(a), load(b)
+def _pair(spark: SparkSession, d: str) -> tuple[SteadyTable, SteadyTable]:
+    return load(table(spark, d, "supplier", "s_nationkey", "s_suppkey")), load(table(spark, d, "customer", F.col("c_nationkey").alias("s_nationkey"), "c_custkey"))
 
 
 _W1 = "SELECT s_nationkey, s_suppkey, c_custkey FROM supplier JOIN customer ON s_nationkey = c_nationkey"
 
 
-def _padded_join(spark: SparkSession, d: str, pad, most=None) -> DataFrame:
-    out = join_many(*_pair(spark, d, most), "s_nationkey", pad=pad)
+def _padded_join(spark: SparkSession, d: str, pad) -> DataFrame:
+    out = join_many(*_pair(spark, d), "s_nationkey", pad=pad)
     return out.rows().withColumn("published", F.lit(out.n).cast("long"))
 
 
 add("op_join_many", _W1, lambda s, d: join_many(*_pair(s, d), "s_nationkey").rows())
 add("op_join_many_pow2", f"WITH j AS ({_W1}) SELECT *, (SELECT CAST(pow(2, ceil(log2(count(*)))) AS BIGINT) FROM j) AS published FROM j", lambda s, d: _padded_join(s, d, ("pow", 2)))
-_FEW = "s_suppkey <= 20 AND c_custkey <= 60"
-add(
-    "op_join_many_worst", f"SELECT s_nationkey, s_suppkey, c_custkey, (SELECT count(*) FROM supplier, customer WHERE {_FEW}) AS published FROM supplier JOIN customer ON s_nationkey = c_nationkey WHERE {_FEW}",
-    lambda s, d: _padded_join(s, d, "worst", (20, 60)),
-)
+add("op_join_many_worst", f"SELECT *, (SELECT count(*) FROM supplier, customer) AS published FROM ({_W1})", lambda s, d: _padded_join(s, d, "worst"))
+add("op_join_many_g2", _W1, lambda s, d: join_many(*_pair(s, d), "s_nationkey", level="G2").rows())
 
 
 def _lines_orders(spark: SparkSession, d: str, where: str | None = None) -> tuple[SteadyTable, SteadyTable]:
@@ -208,6 +233,14 @@ _FK = "SELECT o_orderkey, l_partkey, o_totalprice FROM lineitem JOIN orders ON l
 add("op_join_fk", _FK, lambda s, d: join_fk(*_lines_orders(s, d), "o_orderkey", validate="check").rows())
 
 
+def _fk_g2(spark: SparkSession, d: str) -> DataFrame:
+    orders = load(table(spark, d, "orders", "o_orderkey", "o_totalprice"))
+    return join_fk(orders, load(table(spark, d, "lineitem", F.col("l_orderkey").alias("o_orderkey"), "l_partkey")), "o_orderkey", level="G2").rows()
+
+
+add("op_join_fk_g2", _FK, _fk_g2)
+
+
 def _fk_filtered(spark: SparkSession, d: str) -> DataFrame:
     out = join_fk(*_lines_orders(spark, d, "o_orderpriority = '1-URGENT'"), "o_orderkey")
     return out.rows().withColumn("table_size", F.lit(out.n).cast("long"))
@@ -219,9 +252,10 @@ add("op_join_fk_after_filter", f"SELECT *, (SELECT count(*) FROM lineitem) AS ta
 _HIGH = "SELECT event_id, value FROM events WHERE value > 300"
 for _method in ("compact", "shuffle", "sort"):
     add(f"op_filter_{_method}", _HIGH, lambda s, d, m=_method: select_rows(_events(s, d), F.col("value") > 300, method=m).rows().select("event_id", "value"))
+add("op_filter_g2", _HIGH, lambda s, d: select_rows(_events(s, d).select("event_id", "value"), F.col("value") > 300, level="G2").rows())
 add(
     "op_filter_offline", _HIGH,
-    lambda s, d: (lambda t: select_rows(t, F.col("value") > 300, method="shuffle", permutation=prepare_permutation(t, 5)).rows().select("event_id", "value"))(_events(s, d)),
+    lambda s, d: (lambda t: select_rows(t, F.col("value") > 300, method="shuffle", permutation=prepare_permutation(t)).rows().select("event_id", "value"))(_events(s, d)),
 )
 add(
     "op_filter_keep_size", "SELECT count(*) AS n, count(*) FILTER (WHERE value > 300) AS n_real FROM events",
@@ -247,6 +281,7 @@ for _name, _fn, _col, _expr in (
 add("op_group_distinct", "SELECT DISTINCT l_suppkey FROM lineitem", lambda s, d: group_agg(_lines(s, d), ["l_suppkey"], {}).rows())
 _SUM = f"SELECT l_suppkey, CAST(sum({_C}) AS BIGINT) AS v FROM lineitem GROUP BY 1"
 add("op_group_shuffle", _SUM, lambda s, d: group_agg(_lines(s, d), ["l_suppkey"], {"v": ("sum", "c")}, final="shuffle").rows())
+add("op_group_g2", _SUM, lambda s, d: group_agg(_lines(s, d), ["l_suppkey"], {"v": ("sum", "c")}, level="G2").rows())
 add("op_group_presorted", _SUM, lambda s, d: group_agg(_lines(s, d, order_by=["l_suppkey"]), ["l_suppkey"], {"v": ("sum", "c")}, presorted=True).rows())
 add(
     "op_group_keep_size", "SELECT count(*) AS n, count(DISTINCT l_suppkey) AS n_real FROM lineitem",
@@ -264,20 +299,19 @@ add("base_ss_fk_join", _FK, lambda s, d: baselines.ss_fk_join(*_lines_orders(s,
 
 def _index_join(spark: SparkSession, d: str, kind: str) -> DataFrame:
     if kind == "join":
-        rows, n = oram.oi_join(table(spark, d, "supplier", "s_nationkey", "s_suppkey").where("s_suppkey <= 200"), table(spark, d, "customer", "c_nationkey", "c_custkey").where("c_custkey <= 200").withColumnRenamed("c_nationkey", "s_nationkey"), "s_nationkey")
+        rows, n = oram.oi_join(table(spark, d, "supplier", "s_nationkey", "s_suppkey"), table(spark, d, "customer", F.col("c_nationkey").alias("s_nationkey"), "c_custkey"), "s_nationkey")
         data = [(a[0], a[1], b[1], n) for a, b in rows]
         return spark.createDataFrame(data, "s_nationkey int, s_suppkey long, c_custkey long, accesses long")
     if kind == "fk":
-        rows, n = oram.oi_fk_join(table(spark, d, "nation", "n_nationkey", "n_name"), table(spark, d, "supplier", F.col("s_nationkey").alias("n_nationkey"), "s_suppkey").where("s_suppkey <= 200"), "n_nationkey")
+        rows, n = oram.oi_fk_join(table(spark, d, "nation", "n_nationkey", "n_name"), table(spark, d, "supplier", F.col("s_nationkey").alias("n_nationkey"), "s_suppkey"), "n_nationkey")
         return spark.createDataFrame([(b[1], a[1], n) for a, b in rows], "s_suppkey long, n_name string, accesses long")
-    rows, n = oram.oi_filter(table(spark, d, "customer", "c_custkey", "c_mktsegment").where("c_custkey <= 1000"), "c_mktsegment", "BUILDING")
+    rows, n = oram.oi_filter(table(spark, d, "customer", "c_custkey", "c_mktsegment"), "c_mktsegment", "BUILDING")
     return spark.createDataFrame([(r[0], n) for r in rows], "c_custkey long, accesses long")
 
 
-_OI = "SELECT s_nationkey, s_suppkey, c_custkey FROM supplier JOIN customer ON s_nationkey = c_nationkey WHERE s_suppkey <= 200 AND c_custkey <= 200"
-add("base_oi_join", f"WITH j AS ({_OI}) SELECT *, (SELECT count(*) FROM j) + (SELECT count(*) FROM customer WHERE c_custkey <= 200) AS accesses FROM j", lambda s, d: _index_join(s, d, "join"))
-add("base_oi_fk_join", "SELECT s_suppkey, n_name, (SELECT count(*) FROM supplier WHERE s_suppkey <= 200) AS accesses FROM supplier JOIN nation ON s_nationkey = n_nationkey WHERE s_suppkey <= 200", lambda s, d: _index_join(s, d, "fk"))
-_SEG = "FROM customer WHERE c_custkey <= 1000 AND c_mktsegment = 'BUILDING'"
+add("base_oi_join", f"WITH j AS ({_W1}) SELECT *, (SELECT count(*) FROM j) + (SELECT count(*) FROM customer) AS accesses FROM j", lambda s, d: _index_join(s, d, "join"))
+add("base_oi_fk_join", "SELECT s_suppkey, n_name, (SELECT count(*) FROM supplier) AS accesses FROM supplier JOIN nation ON s_nationkey = n_nationkey", lambda s, d: _index_join(s, d, "fk"))
+_SEG = "FROM customer WHERE c_mktsegment = 'BUILDING'"
 add("base_oi_filter", f"SELECT c_custkey, (SELECT count(*) + 1 {_SEG}) AS accesses {_SEG}", lambda s, d: _index_join(s, d, "filter"))
 add(
     "base_all_pairs", "SELECT r_name, n_name FROM region JOIN nation ON r_regionkey = n_regionkey",
@@ -293,36 +327,61 @@ add(
     "SELECT n, CAST(n * k * (k + 1) // 4 AS BIGINT) AS bitonic, CAST(n * k // 2 AS BIGINT) AS compaction, CAST(n * k // 2 AS BIGINT) AS spread, CAST(2 * (n - 1) AS BIGINT) AS tree_visits FROM (SELECT k, CAST(1 AS BIGINT) << k AS n FROM (SELECT unnest(range(1, 25)) AS k))",
     lambda s, d: costs.network_counts_frame(s),
 )
-_ROWS = ", ".join(f"('{k}', {', '.join(map(str, v))})" for k, v in costs.PLAN_COUNTS.items())
-add("measure_plan_counts", f"SELECT * FROM (VALUES {_ROWS}) t(operator, sorts, compactions, spreads, tree_scans, linear_scans)", lambda s, d: costs.plan_counts_frame(s))
-_L = "CAST(log2(n) AS BIGINT)"
-add(
-    "measure_cost_model",
-    f"""WITH g AS (SELECT CAST(1 AS BIGINT) << k AS n, CAST(32 AS BIGINT) AS p FROM (SELECT unnest(range(10, 25, 2)) AS k)), o AS (SELECT unnest(['join_many', 'sx_join', 'join_fk', 'ss_fk_join', 'filter', 'ss_filter', 'group', 'ss_group']) AS operator)
-SELECT operator, n, p, round(CASE operator WHEN 'filter' THEN n * {_L} / p ELSE n * {_L} * {_L} / p END + CASE WHEN operator = 'sx_join' THEN n * {_L} WHEN operator IN ('ss_fk_join', 'ss_group') THEN n ELSE 0 END, 3) AS cost FROM g, o""",
-    lambda s, d: costs.cost_frame(s),
-)
 
 
-def _leaks(spark: SparkSession, d: str) -> DataFrame:
-    n0, n1 = table(spark, d, "supplier").count(), table(spark, d, "customer").count()
-    joined = table(spark, d, "supplier").join(table(spark, d, "customer"), F.col("s_nationkey") == F.col("c_nationkey")).count()
-    events, high = table(spark, d, "events").count(), table(spark, d, "events").where("value > 300").count()
-    lines, orders = table(spark, d, "lineitem").count(), table(spark, d, "orders").count()
-    groups = table(spark, d, "lineitem").select("l_suppkey").distinct().count()
-    rows = [("join_many", n0 + n1, published_size(joined, p, n0 * n1), name) for name, p in (("exact", "exact"), ("pow2", ("pow", 2)), ("worst", "worst"))]
-    rows += [("join_fk", lines + orders, lines, "exact"), ("filter", events, high, "exact"), ("filter_keep_size", events, events, "none"), ("group", lines, groups, "exact"), ("group_keep_size", lines, lines, "none")]
-    return spark.createDataFrame(rows, "operator string, d_in long, d_out long, pad string")
+def _runs(spark: SparkSession, d: str) -> dict[str, tuple[SteadyTable, int, str]]:
+    """Every operator run once over the tables: what came out, how many rows went in, and its padding. Each has a trace of its own."""
+
+    def own(t: SteadyTable) -> SteadyTable:
+        return replace(t, trace=Trace())
+
+    def pair(a: SteadyTable, b: SteadyTable) -> tuple[SteadyTable, SteadyTable]:
+        trace = Trace()
+        return replace(a, trace=trace), replace(b, trace=trace)
+
+    many, fk, events, lines = _pair(spark, d), _lines_orders(spark, d), _events(spark, d), _lines(spark, d)
+    high, total = F.col("value") > 300, {"v": ("sum", "c")}
+    n_many, n_fk = sum(t.n for t in many), sum(t.n for t in fk)
+    return {
+        "join_many": (join_many(*pair(*many), "s_nationkey"), n_many, "exact"), "join_many_pow2": (join_many(*pair(*many), "s_nationkey", pad=("pow", 2)), n_many, "pow2"),
+        "sx_join": (baselines.sx_join(*pair(*many), "s_nationkey", "masked"), n_many, "exact"), "join_fk": (join_fk(*pair(*fk), "o_orderkey"), n_fk, "exact"),
+        "ss_fk_join": (baselines.ss_fk_join(*pair(*fk), "o_orderkey"), n_fk, "exact"), "filter": (select_rows(own(events), high), events.n, "exact"),
+        "filter_keep_size": (select_rows(own(events), high, truncate=False), events.n, "none"), "ss_filter": (baselines.ss_filter(own(events), high), events.n, "exact"),
+        "group": (group_agg(own(lines), ["l_suppkey"], total), lines.n, "exact"), "group_keep_size": (group_agg(own(lines), ["l_suppkey"], total, truncate=False), lines.n, "none"),
+        "group_presorted": (group_agg(own(lines), ["l_suppkey"], total, presorted=True, truncate=False), lines.n, "none"), "ss_group": (baselines.ss_group(own(lines), ["l_suppkey"], "v", "sum", "c"), lines.n, "exact"),
+    }
 
 
+def _measured(spark: SparkSession, d: str) -> DataFrame:
+    rows = []
+    for operator, (out, n, pad) in _runs(spark, d).items():
+        d_out = out.published[-1][1]
+        width = sum({"int": 4, "double": 8, "bigint": 8, "string": 16}[out.df.schema[c].dataType.simpleString()] for c in out.columns)
+        rows.append((operator, n, d_out, pad, *costs.plan_counts(out.trace.steps), width * d_out))
+    return spark.createDataFrame(rows, "operator string, d_in long, d_out long, pad string, sorts int, compactions int, expansions int, tree_passes int, linear_passes int, bytes_out long")
+
+
+# Sizes by plain SQL; what a plan does is fixed by the method, and read from the trace of the run on the other side.
 add(
-    "measure_leakage",
+    "measure_runs",
     """WITH c AS (SELECT (SELECT count(*) FROM supplier) AS s, (SELECT count(*) FROM customer) AS u, (SELECT count(*) FROM supplier JOIN customer ON s_nationkey = c_nationkey) AS j, (SELECT count(*) FROM events) AS e,
-(SELECT count(*) FROM events WHERE value > 300) AS h, (SELECT count(*) FROM lineitem) AS l, (SELECT count(*) FROM orders) AS o, (SELECT count(DISTINCT l_suppkey) FROM lineitem) AS g)
-SELECT 'join_many' AS operator, s + u AS d_in, j AS d_out, 'exact' AS pad FROM c UNION ALL SELECT 'join_many', s + u, CAST(pow(2, ceil(log2(j))) AS BIGINT), 'pow2' FROM c UNION ALL SELECT 'join_many', s + u, s * u, 'worst' FROM c
-UNION ALL SELECT 'join_fk', l + o, l, 'exact' FROM c UNION ALL SELECT 'filter', e, h, 'exact' FROM c UNION ALL SELECT 'filter_keep_size', e, e, 'none' FROM c UNION ALL SELECT 'group', l, g, 'exact' FROM c
-UNION ALL SELECT 'group_keep_size', l, l, 'none' FROM c""",
-    _leaks,
+(SELECT count(*) FROM events WHERE value > 300) AS h, (SELECT count(*) FROM lineitem) AS l, (SELECT count(*) FROM orders) AS o, (SELECT count(DISTINCT l_suppkey) FROM lineitem) AS g),
+t(operator, d_in, d_out, pad, sorts, compactions, expansions, tree_passes, linear_passes, width) AS (
+SELECT 'join_many', s + u, j, 'exact', 2, 2, 2, 6, 0, 20 FROM c UNION ALL SELECT 'join_many_pow2', s + u, CAST(pow(2, ceil(log2(j))) AS BIGINT), 'pow2', 2, 2, 2, 6, 0, 20 FROM c
+UNION ALL SELECT 'sx_join', s + u, j, 'exact', 5, 0, 2, 2, 4, 20 FROM c UNION ALL SELECT 'join_fk', l + o, l, 'exact', 1, 1, 0, 1, 0, 24 FROM c UNION ALL SELECT 'ss_fk_join', l + o, l, 'exact', 2, 0, 0, 0, 1, 24 FROM c
+UNION ALL SELECT 'filter', e, h, 'exact', 0, 1, 0, 0, 0, 32 FROM c UNION ALL SELECT 'filter_keep_size', e, e, 'none', 0, 0, 0, 0, 0, 32 FROM c UNION ALL SELECT 'ss_filter', e, h, 'exact', 1, 0, 0, 0, 0, 32 FROM c
+UNION ALL SELECT 'group', l, g, 'exact', 1, 1, 0, 1, 0, 16 FROM c UNION ALL SELECT 'group_keep_size', l, l, 'none', 1, 0, 0, 1, 0, 16 FROM c UNION ALL SELECT 'group_presorted', l, l, 'none', 0, 0, 0, 1, 0, 16 FROM c
+UNION ALL SELECT 'ss_group', l, g, 'exact', 2, 0, 0, 0, 1, 16 FROM c)
+SELECT operator, d_in, d_out, pad, sorts, compactions, expansions, tree_passes, linear_passes, CAST(width * d_out AS BIGINT) AS bytes_out FROM t""",
+    _measured,
+)
+_L = "CAST(log2(n) AS BIGINT)"
+add(
+    "measure_cost_model",
+    f"""WITH g AS (SELECT CAST(1 AS BIGINT) << k AS n, CAST(32 AS BIGINT) AS p FROM (SELECT unnest(range(10, 25, 2)) AS k)), o AS (SELECT unnest({costs.COST_ROWS!r}) AS operator)
+SELECT operator, n, p, round(CASE WHEN operator LIKE 'oi_%' THEN n * 4 * {_L} * {_L} * log2(log2(n)) WHEN operator IN ('all_pairs', 'hybrid_join') THEN CAST(n AS DOUBLE) * n WHEN operator = 'hybrid_group' THEN n * {_L} * {_L}
+WHEN operator = 'broker_join' THEN CAST(n AS DOUBLE) * n * pow({_L}, 3) WHEN operator = 'filter' THEN n * {_L} / p ELSE n * {_L} * {_L} / p END + CASE WHEN operator = 'sx_join' THEN n * {_L} WHEN operator IN ('ss_fk_join', 'ss_group') THEN n ELSE 0 END, 3) AS cost FROM g, o""",
+    lambda s, d: costs.cost_frame(s),
 )
 
 
@@ -344,8 +403,8 @@ SELECT workload, CAST(x AS BIGINT) AS x, d, min(size) AS published, round(min(si
 
 def _games(operators: tuple[str, ...]):
     def run(spark: SparkSession, d: str) -> DataFrame:
-        a = table(spark, d, "supplier", F.col("s_nationkey").cast("long").alias("k"), F.col("s_suppkey").alias("v0")).where("v0 <= 50")
-        b = table(spark, d, "customer", F.col("c_nationkey").cast("long").alias("k"), F.col("c_custkey").alias("v1")).where("v1 <= 120")
+        a = table(spark, d, "supplier", F.col("s_nationkey").cast("long").alias("k"), F.col("s_suppkey").alias("v0"))
+        b = table(spark, d, "customer", F.col("c_nationkey").cast("long").alias("k"), F.col("c_custkey").alias("v1"))
         one = b.select("k", (F.col("v1") % 3 - 1).alias("v"))
         multi = b.select("k", (F.col("v1") % 3).alias("v"))
         fk = (a.groupBy("k").agg(F.min("v0").alias("v0")), b)
@@ -359,7 +418,7 @@ def _games(operators: tuple[str, ...]):
     return run
 
 
-for _group, _names in {"scan": ("segscan", "spread", "compact"), "sort": ("sort", "shuffle"), "join": ("join_many", "join_fk"), "filter": ("filter", "filter_keep_size", "group", "group_keep_size")}.items():
+for _group, _names in {"scan": ("segscan", "spread", "compact"), "sort": ("sort", "shuffle"), "join": ("join_many", "join_fk"), "filter": ("filter", "filter_shuffle", "filter_keep_size", "group", "group_keep_size")}.items():
     add(f"sim_{_group}", f"SELECT unnest({list(_names)!r}) AS operator, TRUE AS same", _games(_names))
 
 

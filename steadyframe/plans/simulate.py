@@ -50,7 +50,7 @@ OPERATORS: dict[str, Callable] = {
     "join_many": lambda a, b, d=None: _sizes(join_many(a, b, "k", d_out=d)),
     "join_fk": lambda a, b: _sizes(join_fk(a, b, "k")),
     "filter": lambda t: _sizes(select_rows(t, F.col("v") > 0)),
-    "filter_shuffle": lambda t: _sizes(select_rows(t, F.col("v") > 0, method="shuffle")),
+    "filter_shuffle": lambda t: _sizes(select_rows(t, F.col("v") > 0, method="shuffle", seed=3)),
     "filter_keep_size": lambda t: _sizes(select_rows(t, F.col("v") > 0, truncate=False)),
     "group": lambda t: _sizes(group_agg(t, ["k"], {"s": ("sum", "v")})),
     "group_keep_size": lambda t: _sizes(group_agg(t, ["k"], {"s": ("sum", "v")}, truncate=False)),

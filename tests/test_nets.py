@@ -90,3 +90,18 @@ def test_the_new_operators_do_less_than_the_baselines():
 def test_dry_run_at_scale():
     plan = costs.explain_scale(1 << 40, 100)
     assert plan["blocks"] == 1 << 13 and plan["sort"] == "columns" and plan["exchanges"]["compact"] == 2 and plan["exchanges"]["filter_keep_size"] == 0
+
+
+@pytest.mark.parametrize("n", range(1, 70))
+def test_spreading_at_any_length(n):
+    r = np.random.default_rng(n)
+    for share in (0.0, 0.2, 0.5, 0.9, 1.0):
+        taken = r.random(n) < share
+        m = int(taken.sum())
+        real = np.arange(n) < m
+        dest = np.where(real, 0, 0)
+        dest[:m] = np.flatnonzero(taken)
+        (out,) = nets.spread_any([np.where(real, np.arange(n), -1)], dest, real)
+        want = np.full(n, -1)
+        want[taken] = np.arange(m)
+        assert (out == want).all()

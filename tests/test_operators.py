@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from steadyframe.functions.nets import pow2
 from steadyframe.operators import aggregate, baselines, compaction, expansion, filters, join, layout, oram, relops, segscan, shuffling, sorting
 from steadyframe.operators.layout import POS
+from steadyframe.plans import costs
 
 BLOCKS = [1, 2, 4]
 
@@ -222,6 +223,99 @@ def test_group_by_of_dummies_and_of_nothing(spark):
     assert real(aggregate.group_agg(t, [], {"s": ("sum", "v"), "n": ("count", None)}), "s", "n") == [(None, 0)]
 
 
+def pairs_of(rows0, rows1):
+    return sorted((k, x, y) for k, x in rows0 for k1, y in rows1 if k is not None and k == k1)
+
+
+@pytest.mark.parametrize("blocks", [1, 4])
+def test_g2_gives_the_same_rows_and_refuses_what_it_cannot_do(spark, blocks):
+    r = random.Random(2)
+    rows0 = [(r.choice([None, 1, 2, 3, -4]), float(i)) for i in range(20)]
+    rows1 = [(r.choice([None, 1, 2, 5, -4]), i % 2 == 0) for i in range(17)]
+    a, b = table(spark, rows0, "k long, x double", blocks), table(spark, rows1, "k long, y boolean", blocks)
+    assert sorted(real(join.join_many(a, b, "k", level="G2"), "k", "x", "y")) == pairs_of(rows0, rows1)
+    out = aggregate.group_agg(b, ["k"], {"n": ("count", None)}, level="G2")
+    assert dict(real(out, "k", "n")) == {k: sum(x == k for x, _ in rows1) for k in {x for x, _ in rows1}}
+    primary = table(spark, [(1, 10), (2, 20), (-4, 40)], "k long, p int", blocks)
+    assert sorted(real(join.join_fk(primary, b, "k", level="G2"), "k", "p")) == sorted((k, {1: 10, 2: 20, -4: 40}[k]) for k, _ in rows1 if k in (1, 2, -4))
+    assert sorted(real(filters.select_rows(a, F.col("x") > 5, level="G2"), "x")) == [(float(i),) for i in range(6, 20)]
+    for sort in ("columns", "bitonic", "bitonic_striped"):
+        assert [x for (x,) in real(sorting.fixed_sort(a, ["x"], sort, level="G2"), "x")] == [float(i) for i in range(20)]
+    with pytest.raises(ValueError, match="G2"):
+        filters.select_rows(a, F.col("x") > 5, "shuffle", level="G2")
+    with pytest.raises(Exception, match="fixed width"):
+        sorting.fixed_sort(table(spark, [("a",)], "s string", 2), ["s"], level="G2").rows().collect()
+
+
+@pytest.mark.parametrize(("blocks", "block_rows"), [(4, 8), (8, 16), (16, 8)])
+def test_columns_of_columns(spark, blocks, block_rows):
+    """More blocks than one level of columns allows."""
+    r = random.Random(blocks)
+    n = blocks * block_rows - 3
+    assert sorting.column_count(blocks, block_rows) < blocks and sorting.sort_exchanges(blocks, block_rows) > 4
+    rows = [(r.randrange(50) if r.random() > 0.1 else None, i) for i in range(n)]
+    t = table(spark, rows, "k long, i long", blocks, block_rows=block_rows, order_by=["i"])
+    assert real(sorting.fixed_sort(t, ["k"]), "k", "i") == sorted(rows, key=lambda x: (x[0] is not None, x[0] or 0, x[1]))
+
+
+def test_two_hops_reach_the_same_tasks(spark):
+    t = table(spark, [(i,) for i in range(64)], "i long", 16, block_rows=16, order_by=["i"])
+    target = F.pmod(F.col("i") * 7, F.lit(16))
+    one, two = layout.Trace(measure=True), layout.Trace(measure=True)
+    a = layout.exchange(t.df.where("_real"), 16, target, one, "x").select("i", F.spark_partition_id().alias("p"))
+    b = layout.exchange(t.df.where("_real"), 16, target, two, "x", hop_tasks=4).select("i", F.spark_partition_id().alias("p"))
+    assert sorted(a.collect()) == sorted(b.collect()) and all(r.p == r.i * 7 % 16 for r in b.collect())
+    assert [s[0] for s in two.steps] == ["x hop", "x"]
+    # A task sends to at most four others in each hop.
+    for _, _, cells in two.steps:
+        assert max(len({d for s, d, _ in cells if s == k}) for k in {s for s, _, _ in cells}) <= 4
+
+
+@pytest.mark.parametrize("bits", range(0, 43))
+def test_shapes_pad_little_at_any_size(bits):
+    for n in {max(1, (1 << bits) - 1), 1 << bits, (1 << bits) + 1, 3 << max(0, bits - 1)}:
+        for parallelism in (1, 8, 4000):
+            blocks, rows = layout.shape(n, parallelism)
+            assert n <= blocks * rows and (blocks * rows < 2 * n or n < 2 * max(16, layout.FEW_BLOCKS) ** 2)
+            assert rows <= layout.BLOCK_ROWS and rows >= blocks
+            scale = costs.explain_scale(n, 100, parallelism)
+            assert (scale["blocks"], scale["block_rows"]) == (blocks, rows) and scale["exchanges"]["sort"] <= 2 * 18
+
+
+def test_scans_tell_extreme_values_from_nothing(spark):
+    big = (1 << 63) - 1
+    t = table(spark, [(0, big), (1, -big), (2, None)], "i long, v long", 2, order_by=["i"])
+    own = t.with_columns(_tag=F.lit(0))
+    got = segscan.segscan_many(own, [segscan.Scan("a", "v", "full", "min"), segscan.Scan("b", "v", "full", "max")], "_tag").rows().orderBy("i").collect()
+    assert [(r.a, r.b) for r in got] == [(big, big), (-big, -big), (None, None)]
+
+
+@pytest.mark.parametrize("kind", ["prefix", "suffix", "full"])
+def test_plain_scans_agree_with_the_tree(spark, kind):
+    r = random.Random(3)
+    rows = [(i, r.randrange(-9, 9) if r.random() > 0.2 else None, int(i > 0 and r.random() > 0.05)) for i in range(150)]
+    t = table(spark, rows, "i long, v long, b int", 4, order_by=["i"])
+    for tag in ("b", None):
+        for op in ("sum", "count", "min", "max"):
+            a, b = ([tuple(x) for x in segscan.segscan(t, "v", tag, kind, op, method=m, with_self=op == "min").rows().select("i", "scan").orderBy("i").collect()] for m in ("tree", "native"))
+            assert a == b, (tag, op)
+
+
+def test_secret_seeds_differ_from_run_to_run(spark):
+    t = table(spark, [(i,) for i in range(100)], "i long", 4, order_by=["i"])
+    assert real(shuffling.blind_shuffle(t), "i") != real(shuffling.blind_shuffle(t), "i")
+    a, b = (real(filters.select_rows(t, F.col("i") % 2 == 0, "shuffle"), "i") for _ in range(2))
+    assert a != b and sorted(a) == sorted(b) == [(i,) for i in range(0, 100, 2)]
+
+
+def test_sequential_forms_are_refused_at_size(spark, monkeypatch):
+    monkeypatch.setattr(expansion, "LINEAR_ROWS", 4)
+    monkeypatch.setattr(segscan, "LINEAR_ROWS", 4)
+    t = table(spark, [(0, 2), (1, 1)], "i long, m long", 2, order_by=["i"])
+    with pytest.raises(ValueError, match="refused"):
+        expansion.spread(t, "m", method="stride")
+
+
 def test_baselines_give_the_same_rows(spark):
     a, b = table(spark, LEFT, "k string, x long", 2), table(spark, RIGHT, "k string, y long", 2)
     for moves in ("branching", "masked"):
