@@ -137,14 +137,6 @@ def rehashed(words: Words, seed: int) -> np.ndarray:
     return _hash(words.end - words.start, words.lanes, words.first, seed)
 
 
-def joined(parts: list[Words]) -> Words:
-    """Words of several runs as one."""
-    shift = np.cumsum([0, *(len(p.lanes) for p in parts)])
-    first = np.concatenate([*(p.first[:-1] + k for p, k in zip(parts, shift[:-1], strict=True)), shift[-1:]])
-    start, end, row, h, lanes = (np.concatenate([getattr(p, c) for p in parts]) for c in ("start", "end", "row", "hash", "lanes"))
-    return Words(start, end, row, h, lanes, first)
-
-
 def same_words(a: Words, at: np.ndarray, b: Words, of: np.ndarray) -> np.ndarray:
     """Whether a's words ``at`` have the very lower-case bytes of b's words ``of``, one by one."""
     same = (a.end - a.start)[at] == (b.end - b.start)[of]

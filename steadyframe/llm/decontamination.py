@@ -14,7 +14,7 @@ from __future__ import annotations
 import hashlib
 import pickle
 from collections.abc import Iterator
-from dataclasses import dataclass, replace
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .binfiles import Part, read_range
-from .bytewords import ALNUM, Words, joined, rehashed, same_words, text_slices, words_of
+from .bytewords import ALNUM, Words, rehashed, same_words, text_slices, words_of
 from .fm_index import FmIndex
 from .shared import extended, shared_root, tidy
 
@@ -78,22 +78,26 @@ def phrase_blocks(benchmark: DataFrame, item_id: str, text: str, width: int, blo
         yield Phrases.of([(r["item"], r["text"]) for r in block.toLocalIterator()], width)
 
 
-def find_in_shard(words: Words, phrases: Phrases) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(phrase, first word, row) of every occurrence in a shard's words.
-
-    A word has a phrase word's symbol only if hash and bytes agree.
-    """
-    none = np.zeros(0, dtype=np.int64)
-    if not len(phrases.lengths) or not len(words):
-        return none, none, none
-    rows, vocabulary = words.row, phrases.words.hash
+def symbols_of(words: Words, phrases: Phrases) -> np.ndarray:
+    """Symbol of each word, 0 for those that no phrase has. A word has a phrase word's symbol only if hash and bytes agree."""
+    symbol = np.zeros(len(words), dtype=np.int32)
+    vocabulary = phrases.words.hash
+    if not len(vocabulary) or not len(words):
+        return symbol
     hashes = words.hash if not phrases.seed else rehashed(words, phrases.seed)
     at = np.searchsorted(vocabulary, hashes)
     at[at == len(vocabulary)] = 0
     hit = np.flatnonzero(vocabulary[at] == hashes)
     hit = hit[same_words(words, hit, phrases.words, at[hit])]
-    symbol = np.zeros(len(words), dtype=np.int64)
     symbol[hit] = at[hit] + 1
+    return symbol
+
+
+def find_in_shard(symbol: np.ndarray, rows: np.ndarray, phrases: Phrases) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(phrase, first word, row) of every occurrence in a shard's words; rows says which text each word is of."""
+    none = np.zeros(0, dtype=np.int64)
+    if not len(phrases.lengths) or not len(symbol):
+        return none, none, none
     least = int(phrases.lengths.min())
     known = symbol > 0
     head = known.copy()
@@ -111,7 +115,7 @@ def find_in_shard(words: Words, phrases: Phrases) -> tuple[np.ndarray, np.ndarra
     origin = np.full(len(text), -1, dtype=np.int64)
     text[np.arange(len(keep)) + shift] = symbol[keep]
     origin[np.arange(len(keep)) + shift] = keep
-    index = FmIndex(text, len(vocabulary) + 1)
+    index = FmIndex(text, len(phrases.words) + 1)
     which, place = index.locate(*index.search(phrases.symbols, phrases.lengths))
     first = origin[place]
     return which, first, rows[first]
@@ -121,18 +125,19 @@ SPAN = "n_words long, n_hit long, n_items long, items_sha256 string, contaminate
 
 
 def _matcher(blocks: list, shard_words: int):
+    only = len(blocks) == 1
+
     def load(b) -> Phrases:
         return b.value if hasattr(b, "value") else pickle.loads(read_range(*b))
 
     def shard(kept: pa.RecordBatch | pa.Table, parts: list) -> pa.RecordBatch:
         n = kept.num_rows
-        words = joined(parts)
-        start, end, row = words.start, words.end, words.row
-        cover = np.zeros(len(words) + 1, dtype=np.int64)
+        start, end, row = (np.concatenate([p[k] for p in parts]) for k in range(3))
+        cover = np.zeros(len(start) + 1, dtype=np.int32)
         hits: dict[int, set[str]] = {}
         for b in blocks:
             phrases = load(b)
-            which, first, of = find_in_shard(words, phrases)
+            which, first, of = find_in_shard(np.concatenate([p[3] if only else symbols_of(p[3], phrases) for p in parts]), row, phrases)
             np.add.at(cover, first, 1)
             np.add.at(cover, first + phrases.lengths[which], -1)
             if len(which):
@@ -158,11 +163,13 @@ def _matcher(blocks: list, shard_words: int):
 
     def match(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tables, parts, n, words = [], [], 0, 0
+        known = load(blocks[0]) if only else None
         for b in batches:
             for lo, hi, raw, offsets in text_slices(b, "__sf_text"):
                 w = words_of(raw, offsets, ALNUM)
                 base = offsets[w.row]
-                parts.append(replace(w, start=w.start - base, end=w.end - base, row=w.row + n))
+                # Of one block of phrases symbols are all that is held; more blocks need the words themselves.
+                parts.append(((w.start - base).astype(np.int32), (w.end - base).astype(np.int32), (w.row + n).astype(np.int32), symbols_of(w, known) if only else w))
                 tables.append(pa.Table.from_batches([b.slice(lo, hi - lo)]).drop_columns(["__sf_text"]))
                 n, words = n + hi - lo, words + len(w)
                 if words >= shard_words:

@@ -91,7 +91,7 @@ def test_words_of_one_hash_are_told_apart():
     raw = np.frombuffer(b"aa bb cc aa xx cc", dtype=np.uint8)
     words = dc.words_of(raw, np.array([0, len(raw)]), dc.ALNUM)
     words.hash[4] = words.hash[1]
-    which, first, _ = dc.find_in_shard(words, phrases)
+    which, first, _ = dc.find_in_shard(dc.symbols_of(words, phrases), words.row, phrases)
     assert (which.tolist(), first.tolist()) == ([0], [0])
     phrases.seed, phrases.words.hash = 3, dc.rehashed(phrases.words, 3)
     order = np.argsort(phrases.words.hash)
