@@ -183,7 +183,7 @@ def _matcher(blocks: list, shard_words: int):
 
 def contamination(
     docs: DataFrame, benchmark: DataFrame, text: str = "text", keep: tuple[str, ...] = ("doc_id",), item_id: str = "item_id", item_text: str = "text",
-    width: int = 10, shard_words: int = 1 << 20, block_bytes: int = 32 << 20,
+    width: int = 10, shard_words: int = 1 << 19, block_bytes: int = 32 << 20,
 ) -> DataFrame:
     """Columns ``keep`` and, per row: n_words, n_hit, n_items, items_sha256, contaminated, items, spans.
 
