@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .binfiles import Part, read_range
 from .bytewords import ALNUM, Words, rehashed, same_words, text_slices, words_of
 from .fm_index import FmIndex
-from .shared import extended, shared_root, tidy
+from .shared import extended, shared_root, tidy, whole_rows, with_text
 
 
 @dataclass
@@ -124,7 +124,7 @@ def find_in_shard(symbol: np.ndarray, rows: np.ndarray, phrases: Phrases) -> tup
 SPAN = "n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, items array<string>, spans array<struct<start:long,end:long>>"
 
 
-def _matcher(blocks: list, shard_words: int):
+def _matcher(blocks: list, shard_words: int, field: str | None = None):
     only = len(blocks) == 1
 
     def load(b) -> Phrases:
@@ -165,6 +165,7 @@ def _matcher(blocks: list, shard_words: int):
         tables, parts, n, words = [], [], 0, 0
         known = load(blocks[0]) if only else None
         for b in batches:
+            b = with_text(b, field)
             for lo, hi, raw, offsets in text_slices(b, "__sf_text"):
                 w = words_of(raw, offsets, ALNUM)
                 base = offsets[w.row]
@@ -191,7 +192,13 @@ def contamination(
     and texts without words (null and empty ones) match nothing. A null item id counts as the empty text;
     rows of one item id are one item. Repeated document rows each give their row. Empty tables give no rows, or rows without hits. No row is shuffled.
     """
-    spark: SparkSession = docs.sparkSession
+    sent = _sent(docs.sparkSession, benchmark, item_id, item_text, width, block_bytes)
+    rows = docs.select(*keep, F.col(text).cast("string").alias("__sf_text"))
+    return rows.mapInArrow(tidy(_matcher(sent, shard_words)), extended(rows, 1, SPAN))
+
+
+def _sent(spark: SparkSession, benchmark: DataFrame | None, item_id: str, item_text: str, width: int, block_bytes: int) -> list:
+    """What tasks find the blocks of phrases by: one block as a broadcast, more as files."""
     folder, sent, held = shared_root(spark), [], None
     for k, b in enumerate(phrase_blocks(benchmark, item_id, item_text, width, block_bytes) if benchmark is not None else ()):
         data, held = pickle.dumps(b), b if k == 0 else None
@@ -199,16 +206,15 @@ def contamination(
         part.write(data)
         part.close()
         sent.append((part.uri, 0, len(data)))
-    if held is not None:
-        sent = [spark.sparkContext.broadcast(held)]
-    rows = docs.select(*keep, F.col(text).cast("string").alias("__sf_text"))
-    return rows.mapInArrow(tidy(_matcher(sent, shard_words)), extended(rows, 1, SPAN))
+    return sent if held is None else [spark.sparkContext.broadcast(held)]
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, text: str = "text", **how) -> DataFrame:
+def drop_contaminated(
+    docs: DataFrame, benchmark: DataFrame, text: str = "text", item_id: str = "item_id", item_text: str = "text", width: int = 10, shard_words: int = 1 << 19, block_bytes: int = 32 << 20,
+) -> DataFrame:
     """``docs`` without the rows that hold any window of the benchmark; all columns are kept."""
-    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__sf_doc"), F.col(f"`{text}`").alias("__sf_own"))
-    found = contamination(whole, benchmark, text="__sf_own", keep=("__sf_doc",), **how)
+    rows, sent = whole_rows(docs), _sent(docs.sparkSession, benchmark, item_id, item_text, width, block_bytes)
+    found = rows.mapInArrow(tidy(_matcher(sent, shard_words, text)), extended(rows, 0, SPAN))
     return found.where("NOT contaminated").select("__sf_doc.*")
 
 

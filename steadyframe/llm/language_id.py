@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .shared import extended, tidy
+from .shared import extended, tidy, whole_rows, with_text
 
 #: A word: a run of letters.
 WORD = re.compile(r"[^\W\d_]+")
@@ -194,11 +194,13 @@ def fit(
     return Model(languages, *tables, floor, longest)
 
 
-def _predictor(model):
+def _predictor(model, field: str | None = None):
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         score = model.value.scorer()
         for b in batches:
-            found = [score(t) for t in b.column(b.num_columns - 1).to_pylist()]
+            b = with_text(b, field)
+            # One text at a time: a batch of texts is not held twice.
+            found = [score(t.as_py()) for t in b.column(b.num_columns - 1)]
             extra = [pa.array([x[0] for x in found], pa.string()), pa.array([x[1] for x in found], pa.float64())]
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], *extra], names=[*b.schema.names[:-1], "lang_pred", "score"])
 
@@ -224,8 +226,8 @@ def drop_undetermined(docs: DataFrame, model: Model, text: str = "text", lang: s
     """
     if not model.languages:
         return docs.where(F.coalesce(F.col(f"`{text}`").cast("string").rlike(r"\p{L}"), F.lit(False)))
-    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__sf_doc"), F.col(f"`{text}`").alias("__sf_own"))
-    found = predict(whole, model, text="__sf_own", keep=("__sf_doc",)).where(F.col("lang_pred") != UNDETERMINED)
+    rows, sent = whole_rows(docs), docs.sparkSession.sparkContext.broadcast(model)
+    found = rows.mapInArrow(tidy(_predictor(sent, text)), extended(rows, 0, "lang_pred string, score double")).where(F.col("lang_pred") != UNDETERMINED)
     told = lambda c: F.coalesce(F.col(f"__sf_doc.`{c}`"), F.col("lang_pred")) if c == lang else F.col(f"__sf_doc.`{c}`")
     return found.select(*[told(c).alias(c) for c in docs.columns])
 

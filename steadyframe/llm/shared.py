@@ -10,7 +10,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
-
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
@@ -66,6 +66,19 @@ def tidy(function: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]
     return run
 
 
+def whole_rows(df: DataFrame) -> DataFrame:
+    """Each row as one struct ``__sf_doc``: what goes through a function for mapInArrow and comes back with all its columns."""
+    return df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("__sf_doc"))
+
+
+def with_text(batch: pa.RecordBatch, text: str | None) -> pa.RecordBatch:
+    """The batch with the field ``text`` of its struct as last column, without a copy; as it is without such a name."""
+    if text is None:
+        return batch
+    doc = batch.column(0)
+    return pa.RecordBatch.from_arrays([*batch.columns, pc.struct_field(doc, [doc.type.get_field_index(text)]).cast(pa.string())], names=[*batch.schema.names, "__sf_text"])
+
+
 def tasks_for(spark: SparkSession, rows: int, rows_per_task: int, least: int = 1) -> int:
     """Number of partitions so that each holds about ``rows_per_task`` rows."""
     return max(least, -(-int(rows) // int(rows_per_task)))
