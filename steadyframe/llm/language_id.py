@@ -25,6 +25,12 @@ WORD = re.compile(r"[^\W\d_]+")
 UNDETERMINED = "und"
 
 
+def words_in(text: str):
+    """The words of a text; those of a very long one are not held at once."""
+    text = text.lower()
+    return WORD.findall(text) if len(text) < 1 << 20 else (m.group() for m in WORD.finditer(text))
+
+
 @dataclass
 class Model:
     """Per-language log probabilities of words and of n-grams, each table of bounded size."""
@@ -52,34 +58,34 @@ class Model:
             n += 1
         return total / n
 
-    def scorer(self, keep: int = 200_000):
-        """A function from text to (language, confidence); scores of unseen words are kept for reuse."""
-        cache: dict[str, np.ndarray] = {}
+    def scorer(self, keep: int = 1 << 16):
+        """A function from text to (language, confidence); scores of up to ``keep`` unseen words are kept for reuse, as rows behind those of the known words."""
+        known = len(self.words)
         index = {w: i for i, w in enumerate(self.words)}
         grams = {g: i for i, g in enumerate(self.grams)}
-        table = self.word_table
+        table = np.concatenate([self.word_table.reshape(known, len(self.languages)), np.zeros((keep, len(self.languages)), dtype=np.float32)])
+        unseen: list[str] = []
+
+        def row_of(word: str) -> int:
+            index[word] = i = known + len(unseen)
+            unseen.append(word)
+            table[i] = self.gram_score(word, grams)
+            return i
+
+        def summed(words: list[str], times: list[int]) -> np.ndarray:
+            if len(unseen) + len(words) > keep:  # not among them, as their rows are read together
+                for w in unseen:
+                    del index[w]
+                unseen.clear()
+            return np.array(times, dtype=float) @ table[[i if (i := index.get(w)) is not None else row_of(w) for w in words]]
 
         def score(text: str | None) -> tuple[str, float]:
-            counts = Counter(WORD.findall(text.lower())) if text else None
+            counts = Counter(words_in(text)) if text else None
             if not counts or not self.languages or not any(c.isalpha() for w in counts for c in w):
                 return UNDETERMINED, 0.0
-            total, weight, ids, times = np.zeros(len(self.languages)), 0, [], []
-            for w, k in counts.items():
-                i = index.get(w)
-                weight += k
-                if i is not None:
-                    ids.append(i)
-                    times.append(k)
-                    continue
-                s = cache.get(w)
-                if s is None:
-                    s = self.gram_score(w, grams)
-                    if len(cache) >= keep:
-                        cache.clear()
-                    cache[w] = s
-                total = total + k * s
-            if ids:
-                total = total + np.array(times, dtype=float) @ table[ids]
+            words, times = list(counts), list(counts.values())
+            weight = sum(times)
+            total = sum(summed(words[i : i + keep], times[i : i + keep]) for i in range(0, len(words), keep))
             # At most as sure as 20 independent words make it: words of a text are not independent.
             scaled = total * (min(weight, 20) / weight)
             p = np.exp(scaled - scaled.max())
@@ -97,10 +103,9 @@ def _counter(longest: int):
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words: dict[str, Counter] = {}
         for b in batches:
-            for lang, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                if text:
-                    words.setdefault(lang, Counter()).update(WORD.findall(text.lower()))
-            if sum(map(len, words.values())) > 300_000:
+            for lang, text in zip(b.column(0), b.column(1), strict=True):
+                words.setdefault(lang.as_py(), Counter()).update(words_in(text.as_py()))
+            if sum(map(len, words.values())) > 200_000:
                 yield from _rows(words, longest)
                 words = {}
         yield from _rows(words, longest)

@@ -74,7 +74,7 @@ def pack_documents(
     vocabulary = vocabulary or default_vocabulary()
     groups = max(1, -(-docs.count() // group_docs))
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    pieces = rows.mapInArrow(tidy(_cutter(vocabulary, end_id, width, groups, seed)), f"grp long, {PIECE}")
+    pieces = rows.mapInArrow(tidy(_cutter(vocabulary, end_id, width, groups, seed), (vocabulary,)), f"grp long, {PIECE}")
     return pieces.groupBy("grp").applyInPandas(_pack(width), PACKED)
 
 

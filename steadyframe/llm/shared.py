@@ -49,10 +49,19 @@ def extended(df: DataFrame, drop_last: int, ddl: str) -> StructType:
     return StructType([*df.schema.fields[: len(df.schema.fields) - drop_last], *StructType.fromDDL(ddl).fields])
 
 
-def tidy(function: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """The function for mapInArrow, in a worker that gives memory back to the system at the end of each task: workers live on."""
+#: What functions keep in a worker from task to task, by name.
+KEPT: dict[str, object] = {}
+
+
+def tidy(function: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], keeps: tuple[str, ...] = ()) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The function for mapInArrow, in a worker that gives memory back to the system at the end of each task: workers live on.
+
+    What other functions keep goes when it begins; ``keeps`` names what is its own.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for name in [k for k in KEPT if k not in keeps]:
+            del KEPT[name]
         pa.set_memory_pool(pa.system_memory_pool())
         try:
             yield from function(batches)

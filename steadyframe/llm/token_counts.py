@@ -57,8 +57,9 @@ def write_token_files(docs: DataFrame, folder: str, text: str = "text", doc_id:
     empty table writes nothing.
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    write = _writer(folder, vocabulary or default_vocabulary(), end_id, dtype)
-    return materialise(rows.mapInArrow(tidy(write), "doc_id long, file string, ordinal long"), "manifest")
+    vocabulary = vocabulary or default_vocabulary()
+    write = _writer(folder, vocabulary, end_id, dtype)
+    return materialise(rows.mapInArrow(tidy(write, (vocabulary,)), "doc_id long, file string, ordinal long"), "manifest")
 
 
 def _searcher(end_id: int, dtype: str):

@@ -94,8 +94,9 @@ def write_packed(
     empty table writes nothing. Other columns play no part. An id that does not fit ``dtype`` is an error.
     """
     rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    pack = _packer(folder, vocabulary or default_vocabulary(), end_id, pad_id, width, run_tokens, dtype)
-    return materialise(rows.mapInArrow(tidy(pack), INDEX), "index")
+    vocabulary = vocabulary or default_vocabulary()
+    pack = _packer(folder, vocabulary, end_id, pad_id, width, run_tokens, dtype)
+    return materialise(rows.mapInArrow(tidy(pack, (vocabulary,)), INDEX), "index")
 
 
 def _reader(width: int, dtype: str, rows_at_once: int = 256):

@@ -9,6 +9,8 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 
+from .shared import KEPT
+
 #: Characters up to here are classed alike by both tokenizer libraries.
 _PLAIN = re.compile("[^\x00-ɏ]")
 _SPECIAL = "<|endoftext|>"
@@ -51,14 +53,11 @@ class Encoder:
         return np.array(self.fast.encode_ordinary(text), dtype=np.uint32)
 
 
-_KEPT: dict[str, Encoder] = {}
-
-
 def encoder(path: str) -> Encoder:
-    """One encoder per worker process and file."""
-    if path not in _KEPT:
-        _KEPT[path] = Encoder(path)
-    return _KEPT[path]
+    """One encoder per worker process and file, kept under the path."""
+    if path not in KEPT:
+        KEPT[path] = Encoder(path)
+    return KEPT[path]
 
 
 def encoded(texts: Iterable[str | None], path: str) -> Iterator[np.ndarray]:

@@ -101,3 +101,21 @@ def test_whole_long_texts_and_nulls_of_lang(spark):
     docs = spark.createDataFrame([(1, long, None, "x"), (2, "the dog", "fr", "x"), (3, None, None, "x")], "doc_id long, text string, lang string, lang_pred string")
     out = {r.doc_id: r.lang for r in li.drop_undetermined(docs, model, lang="lang").collect()}
     assert out == {1: "de", 2: "fr"}
+
+
+def test_scores_do_not_depend_on_how_many_unseen_words_are_kept():
+    import random
+
+    import numpy as np
+
+    from steadyframe.llm.language_id import Model
+
+    draw = random.Random(3)
+    grams = ["a", "b", "c", "ab", "bc", "ca", " a", "b "]
+    table = np.array([[-1.0 - k, -3.0 + k / 3] for k in range(len(grams))], dtype=np.float32)
+    model = Model(["x", "y"], ["abc", "cab"], np.array([[-1, -2], [-3, -1]], dtype=np.float32), grams, table, np.array([-9.0, -9.0]), 4)
+    texts = [" ".join("".join(draw.choice("abc") for _ in range(draw.randint(1, 5))) for _ in range(draw.randint(1, 40))) for _ in range(60)] + ["", None, "12 34"]
+    many, few = model.scorer(), model.scorer(keep=3)
+    for t in texts + texts:
+        (a, p), (b, q) = many(t), few(t)
+        assert a == b and abs(p - q) < 1e-6
