@@ -115,7 +115,7 @@ def _profile(batches: Iterator[pa.RecordBatch], size: int, bits: int) -> Iterato
             all_hashes.append(h[np.repeat(fresh, counts)])
             held += len(all_hashes[-1])
             docs += int(fresh.sum())
-            if held > 2_000_000:
+            if held > 1_000_000:
                 yield from frequent()
                 all_hashes, held, docs, seen = [], 0, 0, set()
     yield from frequent()
@@ -163,7 +163,7 @@ def _prefixes(rare, key_of: Keys, size: int, t_num: int, t_den: int, blocks: int
                     if any_often[i]:
                         c = often[begin[i] : begin[i + 1]]
                         own = own[np.lexsort((own, c))]
-                    first = own[:most]
+                    first = own[:most].copy()  # a view would hold the whole sets
                     parts.append((first, np.full(len(first), k, dtype=U64), np.full(len(first), n, dtype=np.int64)))
                     held += len(first)
                 if held > 400_000:

@@ -49,6 +49,19 @@ def extended(df: DataFrame, drop_last: int, ddl: str) -> StructType:
     return StructType([*df.schema.fields[: len(df.schema.fields) - drop_last], *StructType.fromDDL(ddl).fields])
 
 
+#: The parameter's number in the C library.
+_MMAP_THRESHOLD = -3
+
+
+def _libc():
+    """The C library where it has these calls, else none: then nothing is given back."""
+    try:
+        found = ctypes.CDLL("libc.so.6")
+        return found if found.mallopt and found.malloc_trim else None
+    except (OSError, AttributeError):
+        return None
+
+
 #: What functions keep in a worker from task to task, by name.
 KEPT: dict[str, object] = {}
 
@@ -63,14 +76,16 @@ def tidy(function: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]
         for name in [k for k in KEPT if k not in keeps]:
             del KEPT[name]
         pa.set_memory_pool(pa.system_memory_pool())
+        libc = _libc()
+        if libc:
+            # Arrays beyond 2 MB are mapped, and so unmapped as soon as they are freed: left alone, the limit grows to 32 MB.
+            libc.mallopt(_MMAP_THRESHOLD, 2 << 20)
         try:
             yield from function(batches)
         finally:
             gc.collect()
-            try:
-                ctypes.CDLL("libc.so.6").malloc_trim(0)
-            except (OSError, AttributeError):  # another C library: nothing to give back
-                pass
+            if libc:
+                libc.malloc_trim(0)
 
     return run
 
