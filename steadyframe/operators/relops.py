@@ -23,6 +23,11 @@ def left_outer(t0: SteadyTable, t1: SteadyTable, on: list[str] | str, pad: str |
     return replace(out, df=out.df.drop("_tid"), sorted_by=()).publish("left_outer", inner.n + alone.n)
 
 
+def right_outer(t0: SteadyTable, t1: SteadyTable, on: str) -> SteadyTable:
+    """Rows of t1 with their partners in t0, or nulls."""
+    return left_outer(t1, t0, on)
+
+
 def full_outer(t0: SteadyTable, t1: SteadyTable, on: list[str] | str, pad: str | tuple[str, int] = "exact") -> SteadyTable:
     left, alone = left_outer(t0, t1, on, pad), semi_or_anti(t1, t0, on, "anti")
     out = stack(left, alone)

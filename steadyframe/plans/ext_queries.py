@@ -239,15 +239,11 @@ def surface(s, d):
 @ext("ext_round_trip", "SELECT CAST(n_nationkey AS BIGINT) AS k, n_name, kind FROM nation, (SELECT unnest(['csv', 'json', 'orc']) AS kind)")
 def round_trip(s, d):
     """Written and read again in other formats."""
-    import tempfile
-    import uuid
-
     from ..sources.io import read_any
 
-    root = s.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}/steadyframe-checkpoints"
-    out = None
+    root, out = batches.stream_folder(s), None
     for kind in ("csv", "json", "orc"):
-        path = f"{root.rstrip('/')}/trip-{uuid.uuid4().hex}/{kind}"
+        path = f"{root}/{kind}"
         table(s, d, "nation", F.col("n_nationkey").cast("long").alias("k"), "n_name").write.format(kind).save(path)
         back = read_any(s, path, kind, "k BIGINT, n_name STRING").withColumn("kind", F.lit(kind))
         out = back if out is None else out.unionByName(back)

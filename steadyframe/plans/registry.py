@@ -4,9 +4,9 @@ from __future__ import annotations
 
 
 def _modules() -> list:
-    from . import ext_queries, op_queries, workloads
+    from . import ext_queries, op_queries, state_queries, workloads
 
-    return [op_queries, workloads, ext_queries]
+    return [op_queries, workloads, ext_queries, state_queries]
 
 
 def queries() -> dict:

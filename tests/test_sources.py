@@ -37,9 +37,14 @@ def test_sql_surface(spark):
         s.sql("SELECT * FROM nope WHERE v > 3")
 
 
-def test_batches_are_cut_at_their_cap(spark):
-    parts = batches.padded_batch(spark.range(10).select(F.col("id").alias("event_id")), 4, "event_id")
-    assert [p.count() for p in parts] == [4, 4, 2]
+def test_batches_are_cut_at_their_cap_and_filled_to_it(spark):
+    rows = spark.range(10).select(F.col("id").alias("event_id"))
+    parts = batches.padded_batch(rows, 4, "event_id")
+    assert [p.rows().count() for p in parts] == [4, 4, 2]
+    assert [p.rows(real_only=False).count() for p in parts] == [4, 4, 4]
+    few, none = (batches.padded_batch(rows.where(F.col("event_id") < k), 64, "event_id") for k in (5, 0))
+    assert [[(p.n, p.blocks, p.block_rows, p.df.count()) for p in x] for x in (few, none)] == [[(64, few[0].blocks, few[0].block_rows, few[0].size)]] * 2
+    assert sorted(r["event_id"] for p in parts for r in p.rows().collect()) == list(range(10))
 
 
 def test_reserved_names_are_refused(spark):
