@@ -88,8 +88,13 @@ def test_the_new_operators_do_less_than_the_baselines():
 
 
 def test_dry_run_at_scale():
+    from steadyframe.operators.layout import BLOCK_ROWS, shape
+
     plan = costs.explain_scale(1 << 40, 100)
-    assert plan["blocks"] == 1 << 13 and plan["sort"] == "columns" and plan["exchanges"]["compact"] == 2 and plan["exchanges"]["filter_keep_size"] == 0
+    assert (plan["blocks"], plan["block_rows"]) == shape(1 << 40, 1 << 12) == (1 << 18, BLOCK_ROWS) and plan["padding"] == 1
+    # More blocks than one hop serves: every exchange is two.
+    assert plan["exchanges"]["sort"] == 2 * 18 and plan["exchanges"]["compact"] == 4 and plan["exchanges"]["filter_keep_size"] == 0
+    assert costs.explain_scale(1 << 33, 100)["exchanges"]["compact"] == 2
 
 
 @pytest.mark.parametrize("n", range(1, 70))
