@@ -346,3 +346,23 @@ def test_surrounding_operators(spark):
     assert real(top, "x") == [(1,), (2,)] and relops.sample(a, 3, 1).n == 3
     with pytest.raises(ValueError):
         sorting.fixed_sort(a, ["k"], "nope")
+
+
+@pytest.mark.parametrize("blocks", BLOCKS)
+@pytest.mark.parametrize("pad", ["exact", ("pow", 2), "worst"])
+def test_blocks_made_on_demand_are_those_of_the_network(spark, blocks, pad):
+    r = random.Random(blocks)
+    left = [(r.choice([None, "a", "b", "c", "x"]), r.choice([1, 2]), i) for i in range(40)]
+    right = [(r.choice([None, "a", "b", "c", "y"]), r.choice([1, 2, 3]), i) for i in range(50)]
+    a, b = table(spark, left, "k string, s int, x long", blocks), table(spark, right, "k string, s int, y long", blocks)
+    net, made = (join.join_many(a, b, ["k", "s"], pad=pad, expand=e) for e in ("network", "blocks"))
+    cols = (POS, "k", "s", "x", "y")
+    assert real(made, *cols) == real(net, *cols) and (made.n, made.published) == (net.n, net.published)
+    assert made.rows(real_only=False).count() == made.n and made.df.count() == made.size
+    for t in (made, made.cut(20), made.select("k", "x", "y").with_columns(z=F.col("x") + 1)):
+        want = net if t.n == net.n else net.cut(20)
+        assert Counter((r.k, r.x, r.y) for r in t.rows().collect()) == Counter((r.k, r.x, r.y) for r in want.rows().collect())
+    none = join.join_many(table(spark, [], "k string, s int, x long", blocks), b, ["k", "s"], expand="blocks")
+    assert none.n == 0 and none.rows().count() == 0
+    with pytest.raises(ValueError, match="G2"):
+        join.join_many(a, b, ["k", "s"], level="G2", expand="blocks")

@@ -92,3 +92,16 @@ def test_plan_audit(spark, small):
 def test_pipeline_refuses_unknown_choices():
     with pytest.raises(ValueError):
         Pipeline("some")
+
+
+def test_blocks_made_on_demand_publish_sizes_only(spark, monkeypatch):
+    from steadyframe.operators import join
+
+    monkeypatch.setattr(join, "by_blocks", lambda n0, n1, size: True)
+    ideal = simulate.simulate(spark, "join_many", 2, (64, 64), 128)
+    assert "made" in {s[0] for s in ideal.steps}
+    for profile in ("pairs", "fours", "tall"):
+        a, b = workloads.synthetic_pair(spark, 64, profile)
+        a, b = a.select(F.col("key").alias("k"), F.col("rid0").alias("v0")), b.select(F.col("key").alias("k"), F.col("rid1").alias("v1"))
+        real, out = simulate.run_real("join_many", 2, a, b)
+        assert out["d"] == 128 and real.digest() == ideal.digest()
