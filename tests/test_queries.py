@@ -53,3 +53,17 @@ def test_surrounding_queries_read_whole_tables(name):
     import re
 
     assert not re.search(r"key\s*(<=?|BETWEEN)\s*\d", registry.sql()[name])
+
+
+@pytest.mark.parametrize("name", ["ext_udtf", "fig2_scan", "fig6_spread", "fig7_join", "measure_cost_model", "measure_network_counts"])
+def test_queries_that_made_their_rows_up_read_a_table(con, name):
+    tables = con.execute("SELECT json_serialize_sql(?)", [registry.sql()[name]]).fetchone()[0]
+    assert any(f'"table_name":"{t}"' in tables for t in TABLES)
+
+
+def test_slots_of_a_run_are_unfolded_in_chunks(spark, small, monkeypatch):
+    from steadyframe.plans import op_queries
+
+    want = sorted(map(tuple, op_queries.QUERIES["op_aligned_slot"](spark, small).collect()))
+    monkeypatch.setattr(op_queries, "SLOT_CHUNK", 3)
+    assert sorted(map(tuple, op_queries.QUERIES["op_aligned_slot"](spark, small).collect())) == want
