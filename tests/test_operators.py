@@ -365,3 +365,29 @@ def test_blocks_made_on_demand_are_those_of_the_network(spark, blocks, pad):
     assert none.n == 0 and none.rows().count() == 0
     with pytest.raises(ValueError, match="G2"):
         join.join_many(a, b, ["k", "s"], level="G2", expand="blocks")
+
+
+def test_index_takes_more_rows_than_a_model_would():
+    store = oram.TreeStore(40_000)
+    for i in range(40_000):
+        store.access(i, i + 1)
+    assert all(store.access(i) == i + 1 for i in range(0, 40_000, 997)) and len(store.stash) < 100
+
+
+def test_index_trees_of_tasks_give_the_pairs_and_accesses_of_one(spark):
+    a, b = spark.createDataFrame(LEFT[:3], "k string, x long"), spark.createDataFrame(RIGHT, "k string, y long")
+    rows, n = oram.oi_join(a, b, "k")
+    spread, m = oram.oi_join_spread(a, b, "k")
+    assert n == m and Counter((x[0], x[1], y[1]) for x, y in rows) == Counter(map(tuple, spread.select("k", "x", "y").collect()))
+
+
+def test_index_filter_has_no_row_limit(spark):
+    t = spark.range(33_000).select("id", (F.col("id") % 3000).alias("k"))
+    rows, n = oram.oi_filter(t, "k", 5)
+    assert sorted(r[0] for r in rows) == list(range(5, 33_000, 3000)) and n == 12
+
+
+def test_index_join_has_no_match_for_null_keys(spark):
+    a, b = spark.createDataFrame([(None, 1), ("a", 2)], "k string, x long"), spark.createDataFrame([(None, 3), ("a", 4)], "k string, y long")
+    rows, n = oram.oi_join(a, b, "k")
+    assert [(x[1], y[1]) for x, y in rows] == [(2, 4)] and n == 3
