@@ -391,3 +391,28 @@ def test_index_join_has_no_match_for_null_keys(spark):
     a, b = spark.createDataFrame([(None, 1), ("a", 2)], "k string, x long"), spark.createDataFrame([(None, 3), ("a", 4)], "k string, y long")
     rows, n = oram.oi_join(a, b, "k")
     assert [(x[1], y[1]) for x, y in rows] == [(2, 4)] and n == 3
+
+
+def test_baselines_go_from_block_to_block_beyond_one_task(spark, monkeypatch):
+    for m in (expansion, segscan, baselines):
+        monkeypatch.setattr(m, "LINEAR_ROWS", 4)
+    a, b = table(spark, LEFT, "k string, x long", 2), table(spark, RIGHT, "k string, y long", 2)
+    assert Counter(real(baselines.sx_join(a, b, "k", "masked"), "k", "x", "y")) == inner(LEFT, RIGHT)
+    rows = [(i % 7, i) for i in range(90)]
+    t = table(spark, rows, "k long, v long", 4)
+    assert sorted(real(baselines.ss_group(t, ["k"], "s", "sum", "v"), "k", "s")) == [(k, sum(range(k, 90, 7))) for k in range(7)]
+    primary = table(spark, [(k, 10 * k) for k in range(5)], "k long, p long", 2)
+    assert sorted(real(baselines.ss_fk_join(primary, t, "k"), "k", "v", "p")) == sorted((k, v, 10 * k) for k, v in rows if k < 5)
+
+
+@pytest.mark.parametrize("blocks", BLOCKS)
+def test_strides_by_blocks_reach_every_slot(spark, monkeypatch, blocks):
+    monkeypatch.setattr(expansion, "LINEAR_ROWS", 4)
+    r = random.Random(blocks)
+    rows = [(i, r.choice([0, 1, 2, 9])) for i in range(60)]
+    got = real(expansion.spread(table(spark, rows, "i long, m long", blocks, order_by=["i"]), "m", method="strides"), POS, "i")
+    want, at = [], 0
+    for i, m in rows:
+        want += [(at, i)] if m else []
+        at += m
+    assert got == want
