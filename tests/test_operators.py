@@ -416,3 +416,37 @@ def test_strides_by_blocks_reach_every_slot(spark, monkeypatch, blocks):
         want += [(at, i)] if m else []
         at += m
     assert got == want
+
+
+def test_large_narrow_tables_are_joined_from_whole_sides_without_a_sort(spark, monkeypatch):
+    monkeypatch.setattr(join, "BLOCK_ROWS", 16)
+    monkeypatch.setattr(join, "SIDE_ROWS", 8)
+    left = [(k, i) for i, k in enumerate([1.0, 0.0, -0.0, float("nan"), None, 1.0] * 6)]
+    right = [(k, i) for i, k in enumerate([-0.0, 1.0, None, float("nan"), 7.0] * 8)]
+    a, b = table(spark, left, "k double, x long", 2), table(spark, right, "k double, y long", 2)
+    assert join.by_blocks(a.n, b.n, a.n * b.n) and join.narrow(a)
+    monkeypatch.setattr(join, "SIDE_RATIO", 2)
+    made = join.join_many(a, b, "k")
+    assert made.made is not None and "sort" not in {s[0] for s in made.trace.steps}
+    net = join.join_many(a, b, "k", expand="network")
+    assert real(made, POS, "x", "y") == real(net, POS, "x", "y") and made.n == net.n == 12 * 8 + 12 * 8
+    assert not join.narrow(table(spark, [("a", 1)], "k string, x long", 1))
+
+
+def test_foreign_keys_are_looked_up_in_a_whole_primary_table(spark, monkeypatch):
+    monkeypatch.setattr(join, "BLOCK_ROWS", 16)
+    r = random.Random(4)
+    primary = [(k, s, f"{k}{s}") for k in (1, 2, None, 5) for s in ("a", "b", None)]
+    foreign = [(r.choice([1, 2, 3, None]), r.choice(["a", "b", "c", None]), i) for i in range(60)]
+    p, f = table(spark, primary, "k int, s string, v string", 1), table(spark, foreign, "k int, s string, i long", 2)
+    p = p.with_columns(_real=F.col("_real") & (F.coalesce("v", F.lit("")) != "2a"))
+    assert join.by_lookup(p, f, ["k", "s"])
+    whole = join.join_fk(p, f, ["k", "s"])
+    assert whole.trace.steps[-1][0] == "to all" and "sort" not in {s[0] for s in whole.trace.steps}
+    net = join.join_fk(p, f, ["k", "s"], method="network")
+    assert sorted(real(whole, "i", "k", "s", "v")) == sorted(real(net, "i", "k", "s", "v")) != []
+    assert (whole.n, whole.published[-1]) == (net.n, net.published[-1]) and whole.rows(real_only=False).count() == 60
+    none = join.join_fk(table(spark, [], "k int, s string, v string", 1), f, ["k", "s"])
+    assert none.rows().count() == 0 and none.n == 60
+    with pytest.raises(ValueError, match="G2"):
+        join.join_fk(p, f, ["k", "s"], level="G2", method="whole")
