@@ -110,3 +110,36 @@ def test_spreading_at_any_length(n):
         want = np.full(n, -1)
         want[taken] = np.arange(m)
         assert (out == want).all()
+
+
+@pytest.mark.parametrize(("n", "run"), [(1, 1), (2, 1), (64, 1), (64, 8), (64, 64), (1 << 12, 1), (1 << 12, 1 << 5), (1 << 12, 1 << 11)])
+@pytest.mark.parametrize("tile", [8, 1 << 14])
+def test_networks_of_packed_rows_sort_and_merge(monkeypatch, tile, n, run):
+    from steadyframe.functions import words
+
+    monkeypatch.setattr(words, "TILE", tile)
+    rng = np.random.default_rng(n + run)
+    rows = np.concatenate([rng.integers(0, 3, (2, n)), rng.permutation(n)[None], rng.integers(0, 9, (1, n))]).astype(np.uint64)
+    for lo in range(0, n, run) if run > 1 else []:
+        part = rows[:, lo : lo + run]
+        rows[:, lo : lo + run] = part[:, np.lexsort(part[2::-1])]
+    want = rows[:, np.lexsort(rows[2::-1])]
+    done = []
+    inner = words._levels
+    monkeypatch.setattr(words, "_levels", lambda tile, keys, levels, spare: (done.append(tile.shape[0] * tile.shape[2] * len(levels)), inner(tile, keys, levels, spare)))
+    assert (words.sort_words(rows.copy(), 3, run) == want).all()
+    # Comparators follow from the length and the runs: those of the stages that merge, and no others.
+    steps = range(run.bit_length(), n.bit_length())
+    assert sum(done) == n * sum(steps)
+
+
+def test_rows_survive_packing():
+    import pyarrow as pa
+
+    from steadyframe.functions.words import pack_columns, unpack_columns
+
+    t = pa.table({
+        "a": pa.array([-(2**63), None, 2**63 - 1], pa.int64()), "b": pa.array([True, False, None]), "c": pa.array([-1.5, None, float("inf")]),
+        "d": pa.array([-7, 7, None], pa.int16()), "e": pa.array([0.5, -0.0, None], pa.float32()), "f": pa.array([None, 1, 255], pa.uint8()),
+    })
+    assert unpack_columns(t, t.column_names, pack_columns(t, t.column_names)).equals(t)
