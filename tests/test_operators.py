@@ -450,3 +450,17 @@ def test_foreign_keys_are_looked_up_in_a_whole_primary_table(spark, monkeypatch)
     assert none.rows().count() == 0 and none.n == 60
     with pytest.raises(ValueError, match="G2"):
         join.join_fk(p, f, ["k", "s"], level="G2", method="whole")
+
+
+@pytest.mark.parametrize("ways", [2, 4, 16])
+def test_bins_of_several_ways_give_the_same_rows(spark, monkeypatch, ways):
+    monkeypatch.setattr(shuffling, "WAYS", ways)
+    monkeypatch.setattr(shuffling, "WAY_ROWS", 16)
+    t = table(spark, [(i * 7919 % 4096,) for i in range(4096)], "i long", 8)
+    assert [layer for layer, _ in shuffling.bin_layers(8, 512)] == {2: [1, 2, 4], 4: [1, 4], 16: [1]}[ways]
+    t.trace.measure = True
+    out = sorting.fixed_sort(t, ["i"], "bins", seed=5)
+    assert [r["i"] for r in out.rows(real_only=False).orderBy("_pos").collect()] == list(range(4096))
+    # Every task sends as much to each of its ways, and rows meet no other exchange before the sort.
+    cells = [s[2] for s in t.trace.steps if str(s[0]).startswith("layer")]
+    assert len(cells) == len(shuffling.bin_layers(8, 512)) and all(len({n for _, _, n in c}) == 1 for c in cells)
