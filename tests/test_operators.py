@@ -464,3 +464,17 @@ def test_bins_of_several_ways_give_the_same_rows(spark, monkeypatch, ways):
     # Every task sends as much to each of its ways, and rows meet no other exchange before the sort.
     cells = [s[2] for s in t.trace.steps if str(s[0]).startswith("layer")]
     assert len(cells) == len(shuffling.bin_layers(8, 512)) and all(len({n for _, _, n in c}) == 1 for c in cells)
+
+
+def test_tasks_hand_rows_on_in_small_batches(spark, monkeypatch):
+    monkeypatch.setattr(layout, "BATCH_ROWS", 8)
+    t = table(spark, [(i,) for i in range(64)], "i long", 1, order_by=["i"])
+    assert [b.num_rows for b in layout.block_batches(layout._in_order(t.df.toArrow()))] == [8] * 8
+
+
+def test_blocks_and_stripes_are_put_in_order():
+    import pyarrow as pa
+
+    for places in ([3, 1, 2, 0], [7, 5, 6], [9, 1, 5], [2, 2, 1], []):
+        x = layout._in_order(pa.table({POS: pa.array(places, pa.int64()), "v": pa.array([10 * p for p in places], pa.int64())}))
+        assert x.column(POS).to_pylist() == sorted(places) and x.column("v").to_pylist() == [10 * p for p in sorted(places)]
