@@ -5,7 +5,7 @@ import pytest
 from hypothesis import given
 from hypothesis import strategies as st
 
-from steadyframe.functions import nets
+from steadyframe.functions import nets, tiles
 from steadyframe.functions.padding import pad_ratio, published_size
 from steadyframe.plans import costs
 
@@ -143,3 +143,24 @@ def test_rows_survive_packing():
         "d": pa.array([-7, 7, None], pa.int16()), "e": pa.array([0.5, -0.0, None], pa.float32()), "f": pa.array([None, 1, 255], pa.uint8()),
     })
     assert unpack_columns(t, t.column_names, pack_columns(t, t.column_names)).equals(t)
+
+
+@given(st.lists(st.tuples(st.integers(0, 5), st.integers(0, 7)), max_size=6), st.integers(3, 7), st.integers(0, 3), st.integers(0, 3))
+def test_tiles_give_each_slot_its_rows(runs, log, loose0, loose1):
+    """Runs of a left and b right rows: slot by slot a left row stays for b slots, and the right rows come again and again."""
+    runs, n = [(a, b) for a, b in runs if a and b], 1 << log
+    slots, begins, own, i, j = [], [], [], 0, 0
+    for a, b in runs:
+        own += [(len(slots), b, a * b, r) for r in range(b)]
+        for c in range(a):
+            begins.append(len(slots))
+            slots += [(i + c, j + r) for r in range(b)]
+        i, j = i + a, j + b
+    rng = np.random.default_rng(len(slots))
+    lefts, rights = (rng.integers(0, 1 << 63, (2, m)).astype(np.uint64) for m in (i + loose0, j + loose1))
+    begins = np.array(begins + [np.iinfo(np.int64).max] * loose0, dtype=np.int64)
+    own = np.array(own + [(0, 0, 0, 0)] * loose1, dtype=np.int64).reshape(-1, 4).T
+    for lo in range(0, len(slots), n):
+        want = np.array(slots[lo : lo + n]).T
+        left, right = tiles.left_slots(lefts, begins, lo, n), tiles.right_slots(rights, own, lo, n, i + loose0)
+        assert (left[:, : want.shape[1]] == lefts[:, want[0]]).all() and (right[:, : want.shape[1]] == rights[:, want[1]]).all()

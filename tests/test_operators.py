@@ -367,6 +367,25 @@ def test_blocks_made_on_demand_are_those_of_the_network(spark, blocks, pad):
         join.join_many(a, b, ["k", "s"], level="G2", expand="blocks")
 
 
+@pytest.mark.parametrize(("blocks", "pad"), [(1, "exact"), (2, ("pow", 2)), (1, "worst")])
+def test_blocks_made_at_g2_are_those_of_the_network(spark, monkeypatch, blocks, pad):
+    monkeypatch.setattr(join, "BLOCK_ROWS", 16)
+    monkeypatch.setattr(join, "SIDE_RATIO", 2)
+    monkeypatch.setattr(join, "BLIND_ROWS", 64)
+    r = random.Random(blocks)
+    left = [(r.choice([None, 1, 2, 3, 8]), r.choice([None, i])) for i in range(40)]
+    right = [(r.choice([None, 1, 2, 3, 9]), i / 2, i % 3 == 0) for i in range(50)]
+    a, b = table(spark, left, "k int, x long", blocks), table(spark, right, "k long, y double, z boolean", blocks)
+    net, made = join.join_many(a, b, "k", pad=pad, level="G2", expand="network"), join.join_many(a, b, "k", pad=pad, level="G2")
+    cols = (POS, "k", "x", "y", "z")
+    assert made.made is not None and made.block_rows <= 64
+    assert real(made, *cols) == real(net, *cols) and (made.n, made.published) == (net.n, net.published)
+    assert made.rows(real_only=False).count() == made.n and made.df.count() == made.size
+    assert Counter(map(tuple, made.rows().collect())) == Counter(map(tuple, net.rows().collect()))
+    none = join.join_many(table(spark, [], "k long, x long", blocks), b, "k", level="G2", expand="blocks")
+    assert none.n == 0 and none.rows().count() == 0 and none.df.count() == none.size
+
+
 def test_index_takes_more_rows_than_a_model_would():
     store = oram.TreeStore(40_000)
     for i in range(40_000):
