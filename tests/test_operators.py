@@ -1,5 +1,6 @@
 import random
 from collections import Counter, defaultdict
+from dataclasses import replace
 
 import pytest
 from pyspark.sql import functions as F
@@ -386,6 +387,13 @@ def test_blocks_made_at_g2_are_those_of_the_network(spark, monkeypatch, blocks,
     assert none.n == 0 and none.rows().count() == 0 and none.df.count() == none.size
 
 
+def test_what_sorts_add_to_rows_is_as_narrow_as_sizes_allow(spark):
+    t = layout.stack(table(spark, [(2, 1)], "k long, x long", 1), table(spark, [(1, 2)], "k long, y long", 1))
+    kinds = [sorting.with_tie(replace(t, blocks=b, block_rows=1 << 22)).df.schema["_tie"].dataType.typeName() for b in (512, 1024)]
+    assert kinds == ["integer", "long"] and t.df.schema["_tid"].dataType.typeName() == "byte"
+    assert real(sorting.fixed_sort(t, ["k", "_tid"], level="G2"), "k", "_tid", "x", "y") == [(1, 1, None, 2), (2, 0, 1, None)]
+
+
 def test_index_takes_more_rows_than_a_model_would():
     store = oram.TreeStore(40_000)
     for i in range(40_000):
